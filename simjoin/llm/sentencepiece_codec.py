@@ -13,6 +13,7 @@ import heapq
 import re
 import struct
 from collections.abc import Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -59,9 +60,9 @@ def _fields(data: bytes) -> Iterator[tuple[int, object]]:
 
 
 class PieceCodec:
-    """Encodes and decodes with one model. ``cache``: most parts that are remembered; it is emptied when full."""
+    """Encodes and decodes with one model. ``cache``: most parts that are remembered; the older half goes when it is full."""
 
-    def __init__(self, model: bytes, cache: int = 500_000, check: bool = True):
+    def __init__(self, model: bytes, cache: int = 700_000, check: bool = True):
         self.pieces: list[tuple[str, float, int]] = []
         norm: dict[int, object] = {}
         trainer: dict[int, object] = {}
@@ -96,13 +97,15 @@ class PieceCodec:
 
     def _pair_table(self) -> None:
         """Arrays for many agendas at once: the id of each character, and rank and id of each pair of pieces that makes a piece."""
-        self.char_id = np.full(0x110000, -1, dtype=np.int64)
+        # a character that is no piece gets a number past the pieces: no pair holds it, so it stays alone
+        self.base = len(self.pieces) + 0x110000
+        self.char_id = np.arange(0x110000, dtype=np.int64) + len(self.pieces)
         for p, (i, _) in self.ids.items():
             if len(p) == 1:
                 self.char_id[ord(p)] = i
         ranks = {s: r for r, s in enumerate(sorted({s for _, s in self.ids.values()}, reverse=True))}
         pairs = [
-            (self.ids[p[:k]][0] * len(self.pieces) + self.ids[p[k:]][0], ranks[s], i)
+            (self.ids[p[:k]][0] * self.base + self.ids[p[k:]][0], ranks[s], i)
             for p, (i, s) in self.ids.items() for k in range(1, len(p)) if p[:k] in self.ids and p[k:] in self.ids
         ]
         self.pair_keys, self.pair_ranks, self.pair_ids = np.array(sorted(pairs), dtype=np.int64).reshape(-1, 3).T.copy()
@@ -111,7 +114,7 @@ class PieceCodec:
         """Ids of many parts. A row of the arrays is the agenda of a part: the rank of the pair that starts at each symbol.
 
         A step takes the best pair of every row, the leftmost among equals, merges it and ranks the two new pairs. Long parts
-        and those with characters outside the vocabulary go through ``merge``.
+        go through ``merge``.
         """
         found: list[list[int] | None] = [None] * len(parts)
         order = sorted(range(len(parts)), key=lambda i: len(parts[i]))
@@ -120,7 +123,7 @@ class PieceCodec:
             lengths = np.array([len(parts[i]) for i in rows])
             codes = self.char_id[np.frombuffer("".join([parts[i] for i in rows]).encode("utf-32-le"), "<u4")]
             starts = np.cumsum(lengths) - lengths
-            plain = (np.minimum.reduceat(codes, starts) >= 0) & (lengths <= 64)
+            plain = lengths <= 64
             for k in np.flatnonzero(~plain):
                 found[rows[k]] = self.merge(parts[rows[k]])
             keep = np.flatnonzero(plain)
@@ -133,12 +136,18 @@ class PieceCodec:
             self._merge_rows(symbols, lengths)
             flat = symbols[symbols >= 0].tolist()
             ends = np.cumsum((symbols >= 0).sum(axis=1)).tolist()
+            outside = ((symbols >= len(self.pieces)).any(axis=1)).tolist()
             begin = 0
-            for k, end in zip(keep.tolist(), ends, strict=True):
-                found[rows[k]] = flat[begin:end]
+            for k, end, odd in zip(keep.tolist(), ends, outside, strict=True):
+                found[rows[k]] = self._spell(flat[begin:end]) if odd else flat[begin:end]
                 begin = end
         return found
 
+    def _spell(self, symbols: list[int]) -> list[int]:
+        """Ids of symbols; a character outside the vocabulary becomes its bytes, or the unknown id."""
+        n = len(self.pieces)
+        return [i for s in symbols for i in ([s] if s < n else [self.bytes_at[b] for b in chr(s - n).encode()] if self.bytes_at else [self.unknown])]
+
     def _merge_rows(self, symbols: np.ndarray, lengths: np.ndarray) -> None:
         """Merge until no row has a pair left; in ``symbols``, a symbol that was merged into the one before it becomes -1."""
         n, width = symbols.shape
@@ -150,7 +159,7 @@ class PieceCodec:
         right1, left1, ranks1, made1 = (a.reshape(-1) for a in (right, left, ranks, made))
 
         def rank(place: np.ndarray, after: np.ndarray) -> None:
-            keys = flat[place] * len(self.pieces) + flat[after]
+            keys = flat[place] * self.base + flat[after]
             at = np.minimum(np.searchsorted(self.pair_keys, keys), len(self.pair_keys) - 1)
             hit = self.pair_keys[at] == keys
             ranks1[place] = np.where(hit, self.pair_ranks[at], none)
@@ -228,8 +237,8 @@ class PieceCodec:
         wanted = set().union(*texts)
         new = list(wanted.difference(self.cache))
         if new and len(self.cache) + len(new) > self.most:
-            self.cache.clear()
-            new = list(wanted)
+            self.cache = dict(islice(self.cache.items(), len(self.cache) // 2, None))  # the half that came last stays
+            new = list(wanted.difference(self.cache))
         if new:
             marked = [SPACE + p for p in new]
             found = self.merge_many(marked)
