@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from . import sentencepiece_codec, sharding, warc
+from . import decontamination, sentencepiece_codec, sharding, simhash, warc
 
 QUERIES = {
+    "op2_decontamination": decontamination.op2_decontamination,
     "op3_sentencepiece": sentencepiece_codec.op3_sentencepiece,
+    "op4_simhash": simhash.op4_simhash,
     "op8_sharding": sharding.op8_sharding,
     "op10_warc": warc.op10_warc,
 }
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL = {"op2_decontamination": decontamination.OP2_SQL}
