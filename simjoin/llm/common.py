@@ -9,10 +9,11 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-#: ASCII lower-casing that leaves every other character alone; Spark's ``translate`` arguments.
-UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+#: For ``bytes.translate``: what is no part of a word becomes a space, A-Z becomes a-z; bytes of other characters stay.
+FOLD = bytes(b if b >= 0x80 or 0x30 <= b <= 0x39 or 0x61 <= b <= 0x7A else b + 32 if 0x41 <= b <= 0x5A else 0x20 for b in range(256))
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -58,3 +59,22 @@ def text_slices(batch: pa.RecordBatch, column: str, most_bytes: int = 4 << 20) -
         held += n
     if len(lengths) > start:
         yield start, len(lengths)
+
+
+def crc_remainder(column: str, modulus: int) -> Column:
+    """crc32 of a number's decimal text, modulo ``modulus``; null for null."""
+    return F.pmod(F.crc32(F.col(column).cast("string").cast("binary")), F.lit(modulus)).cast("int")
+
+
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int, held_out: int, most_rows: int) -> DataFrame:
+    """(text, y) of documents with a label of 0 or 1, outside the held-out fold.
+
+    At most ``most_rows`` labels are taken, those with the least hash of their doc_id, so what is broadcast has a fixed bound
+    and the texts stay where they are. Null labels and ids give nothing.
+    """
+    chosen = (
+        labels.select(F.col("doc_id").alias("__id"), F.col(label).cast("int").alias("y"))
+        .filter(F.col("y").isin(0, 1) & (crc_remainder("__id", modulus) != held_out))
+        .orderBy(F.xxhash64(F.lit(label), "__id"), "y").limit(most_rows)
+    )
+    return docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("__id")).select("text", "y")

@@ -7,7 +7,6 @@ Many stretches of text are scanned in step, one array element each.
 
 from __future__ import annotations
 
-import hashlib
 from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -18,10 +17,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import table, text_slices
+from .common import FOLD, table, text_slices
 
-#: What is no part of a word becomes a space, A-Z becomes a-z; bytes of other characters stay.
-FOLD = bytes(b if b >= 0x80 or 0x30 <= b <= 0x39 or 0x61 <= b <= 0x7A else b + 32 if 0x41 <= b <= 0x5A else 0x20 for b in range(256))
 SEPARATOR = 1  # between texts; no word holds it
 LANE = 2048  # bytes that one array element scans
 #: Pattern bytes of one automaton; more items make more automata, scanned one after the other.

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from . import decontamination, sentencepiece_codec, sharding, simhash, warc
+from . import decontamination, quality, sentencepiece_codec, sharding, simhash, toxicity, warc
 
 QUERIES = {
     "op2_decontamination": decontamination.op2_decontamination,
     "op3_sentencepiece": sentencepiece_codec.op3_sentencepiece,
     "op4_simhash": simhash.op4_simhash,
+    "op5_quality": quality.op5_quality,
+    "op6_toxicity": toxicity.op6_toxicity,
     "op8_sharding": sharding.op8_sharding,
     "op10_warc": warc.op10_warc,
 }
