@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontamination, quality, sentencepiece_codec, sharding, simhash, toxicity, warc
+from . import decontamination, language_model, quality, sentencepiece_codec, sharding, simhash, toxicity, warc
 
 QUERIES = {
     "op2_decontamination": decontamination.op2_decontamination,
@@ -11,6 +11,7 @@ QUERIES = {
     "op5_quality": quality.op5_quality,
     "op6_toxicity": toxicity.op6_toxicity,
     "op8_sharding": sharding.op8_sharding,
+    "op9_language_model": language_model.op9_language_model,
     "op10_warc": warc.op10_warc,
 }
 ORACLE_SQL = {"op2_decontamination": decontamination.OP2_SQL}
