@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontamination, language_model, quality, sentencepiece_codec, sharding, simhash, toxicity, warc
+from . import decontamination, language_model, neighbours, quality, sentencepiece_codec, sharding, simhash, toxicity, warc
 
 QUERIES = {
     "op2_decontamination": decontamination.op2_decontamination,
@@ -10,6 +10,7 @@ QUERIES = {
     "op4_simhash": simhash.op4_simhash,
     "op5_quality": quality.op5_quality,
     "op6_toxicity": toxicity.op6_toxicity,
+    "op7_neighbours": neighbours.op7_neighbours,
     "op8_sharding": sharding.op8_sharding,
     "op9_language_model": language_model.op9_language_model,
     "op10_warc": warc.op10_warc,
