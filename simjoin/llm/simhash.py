@@ -70,29 +70,29 @@ def with_fingerprints(docs: DataFrame, width: int = 4, column: str = "text") ->
     return docs.select(*names, column).mapInArrow(run, T.StructType([*kept, T.StructField("fp", T.LongType())]))
 
 
-def block_bounds(distance: int) -> list[tuple[int, int]]:
+def block_bounds(distance: int, bits: int = BITS) -> list[tuple[int, int]]:
     """Bit ranges (first from the top, width) of the ``distance`` + 1 blocks."""
-    cuts = [b * BITS // (distance + 1) for b in range(distance + 2)]
+    cuts = [b * bits // (distance + 1) for b in range(distance + 2)]
     return [(a, b - a) for a, b in zip(cuts, cuts[1:], strict=False)]
 
 
-def rotated(fps: np.ndarray, by: int) -> np.ndarray:
-    """Unsigned fingerprints rotated to the left."""
-    by %= BITS
-    return fps if not by else (fps << np.uint64(by)) | (fps >> np.uint64(BITS - by))
+def rotated(values: np.ndarray, by: int, bits: int = BITS) -> np.ndarray:
+    """Unsigned values whose top ``bits`` count, rotated to the left within those."""
+    by %= bits
+    return values if not by else (values << np.uint64(by)) | ((values >> np.uint64(64 - by)) << np.uint64(64 - bits))
 
 
-def join_tries(left: np.ndarray, right: np.ndarray, depth: int, distance: int, same: bool, spent: int = 0) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def join_tries(left: np.ndarray, right: np.ndarray, depth: int, distance: int, same: bool, spent: int = 0, bits: int = BITS) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Index pairs (in ``left``, in ``right``) of sorted distinct fingerprints that differ in at most ``distance`` bits.
 
     Both agree on what their first ``depth`` bits are, up to ``spent`` differing bits that are counted already. ``same``: both
     sides are one trie, and each pair is met once.
     """
     root = (np.array([0]), np.array([len(left)]), np.array([0]), np.array([len(right)]), np.array([spent]), depth)
-    yield from walk(left, right, [root], distance, same)
+    yield from walk(left, right, [root], distance, same, bits)
 
 
-def walk(left: np.ndarray, right: np.ndarray, stack: list[tuple], distance: int, same: bool) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def walk(left: np.ndarray, right: np.ndarray, stack: list[tuple], distance: int, same: bool, bits: int = BITS) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Walk pairs of nodes: ranges a0..a1 of ``left`` and b0..b1 of ``right``, the bits they differ in so far, their depth."""
     while stack:
         a0, a1, b0, b1, cost, bit = stack.pop()
@@ -100,7 +100,7 @@ def walk(left: np.ndarray, right: np.ndarray, stack: list[tuple], distance: int,
             half = len(a0) // 2
             stack += [(a0[:half], a1[:half], b0[:half], b1[:half], cost[:half], bit), (a0[half:], a1[half:], b0[half:], b1[half:], cost[half:], bit)]
             continue
-        small = (a1 - a0) * (b1 - b0) <= LEAF_PAIRS if bit < BITS else np.ones(len(a0), bool)
+        small = (a1 - a0) * (b1 - b0) <= LEAF_PAIRS if bit < bits else np.ones(len(a0), bool)
         if small.any():
             na, nb = (a1 - a0)[small], (b1 - b0)[small]
             many = na * nb
@@ -168,24 +168,26 @@ def _groups(keys: list[np.ndarray]) -> Iterator[tuple[int, int]]:
     yield from zip(at[:-1], at[1:], strict=True)
 
 
-def fingerprint_links(fps: DataFrame, distance: int = 4, most_in_group: int = MOST_IN_GROUP) -> DataFrame:
-    """(a, b) pairs of ``fps`` (distinct, column fp) that differ in at most ``distance`` bits and connect all that such pairs do.
+def fingerprint_links(fps: DataFrame, distance: int = 4, bits: int = BITS, forest: bool = True, most_in_group: int = MOST_IN_GROUP) -> DataFrame:
+    """(a, b) pairs of ``fps`` (section int, fp long, id long) whose fps of one section differ in at most ``distance`` of their top ``bits``.
 
-    In a group the pairs are a spanning forest of its links; no link between different fingerprints is lost for connectivity.
-    Group sizes are counted first: (block, value) pairs above ``most_in_group`` are broadcast, at most
-    rows * blocks / ``most_in_group`` of them and never more than the values a block can take, and split by ``SPLIT_BITS`` more bits.
+    Within equal fps of a section every id links to one of them. With ``forest`` the pairs of a group are a spanning forest of
+    its links: nothing is lost for connectivity. Without it all links of different fps are returned, each between one id of
+    either. Group sizes are counted first: (section, block, value) groups above ``most_in_group`` are broadcast, at most
+    rows * blocks / ``most_in_group`` of them, and split by ``SPLIT_BITS`` more bits into pairs of subtries that join apart.
     """
-    blocks = block_bounds(distance)
-    bit = lambda by: F.when(F.lit(by % BITS == 0), F.col("fp")).otherwise(F.shiftleft("fp", by % BITS).bitwiseOR(F.shiftrightunsigned("fp", (BITS - by) % BITS)))
-    turned = F.array(*[F.struct(F.lit(b).alias("block"), bit(at).alias("turned"), F.shiftrightunsigned(bit(at), BITS - width).cast("int").alias("value"), F.lit(width).alias("width")) for b, (at, width) in enumerate(blocks)])
-    dealt = fps.select(F.explode(turned).alias("x")).select("x.*")
-    hot = dealt.groupBy("block", "value").count().filter(F.col("count") > most_in_group).select("block", "value", F.lit(True).alias("hot"))
-    more = F.when(F.col("hot"), F.expr(f"cast(shiftrightunsigned(shiftleft(turned, width), {BITS - SPLIT_BITS}) as int)")).otherwise(F.lit(-1))
+    blocks = block_bounds(distance, bits)
+    turn = lambda by: F.col("fp") if not by else F.shiftleft("fp", by).bitwiseOR(F.shiftleft(F.shiftrightunsigned("fp", 64 - by), 64 - bits))
+    turned = F.array(*[F.struct(F.lit(b).alias("block"), turn(at).alias("turned"), F.shiftrightunsigned(turn(at), 64 - width).cast("int").alias("value"), F.lit(width).alias("width")) for b, (at, width) in enumerate(blocks)])
+    dealt = fps.select("section", "id", F.explode(turned).alias("x")).select("section", "id", "x.*")
+    group = ["section", "block", "value"]
+    hot = dealt.groupBy(*group).count().filter(F.col("count") > most_in_group).select(*group, F.lit(True).alias("hot"))
+    more = F.when(F.col("hot"), F.expr(f"cast(shiftrightunsigned(shiftleft(turned, width), {64 - SPLIT_BITS}) as int)")).otherwise(F.lit(-1))
     others = F.filter(F.sequence(F.lit(0), F.lit((1 << SPLIT_BITS) - 1)), lambda v: F.bit_count(v.bitwiseXOR(F.col("own"))) <= distance)
     cells = (
-        dealt.join(F.broadcast(hot), ["block", "value"], "left").withColumn("own", more)
-        .select("block", "value", "width", "turned", "own", F.explode(F.when(F.col("own") < 0, F.array(F.lit(-1))).otherwise(others)).alias("other"))
-        .select("block", "value", "width", "turned", F.least("own", "other").alias("u"), F.greatest("own", "other").alias("v"), "own")
+        dealt.join(F.broadcast(hot), group, "left").withColumn("own", more)
+        .select(*group, "id", "turned", "own", F.explode(F.when(F.col("own") < 0, F.array(F.lit(-1))).otherwise(others)).alias("other"))
+        .select(*group, "id", "turned", F.least("own", "other").alias("u"), F.greatest("own", "other").alias("v"), "own")
     )
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -193,48 +195,66 @@ def fingerprint_links(fps: DataFrame, distance: int = 4, most_in_group: int = MO
         if not batches:
             return
         rows = pa.Table.from_batches(batches)
-        block, value, width, u, v, own = (rows.column(c).to_numpy() for c in ("block", "value", "width", "u", "v", "own"))
+        section, block, value, u, v, own, ids = (rows.column(c).to_numpy() for c in ("section", "block", "value", "u", "v", "own", "id"))
         fp = rows.column("turned").to_numpy().view(np.uint64)
-        order = np.lexsort((fp, own, v, u, value, block))
-        block, value, width, u, v, own, fp = (x[order] for x in (block, value, width, u, v, own, fp))
-        starts = np.array([b[0] for b in blocks])
-        for b in np.unique(block).tolist():
-            # groups of a block that were not split form one trie whose first bits must agree
-            mine = np.flatnonzero((block == b) & (u < 0))
-            if len(mine):
-                yield from emit(fp[mine], fp[mine], blocks[b][1], True, starts[b], agree=True)
-        split = np.flatnonzero(u >= 0)
-        for i, j in _groups([block[split], value[split], u[split], v[split]]) if len(split) else ():
+        order = np.lexsort((ids, fp, own, v, u, value, block, section))
+        section, block, value, u, v, own, ids, fp = (x[order] for x in (section, block, value, u, v, own, ids, fp))
+        plain, split = np.flatnonzero(u < 0), np.flatnonzero(u >= 0)
+        # groups of a block that were not split form one trie whose first bits must agree
+        for i, j in _groups([section[plain], block[plain]]):
+            part = plain[i:j]
+            yield from emit(_Side(fp[part], ids[part], int(section[part[0]])), None, blocks[int(block[part[0]])][1], agree=True, star=block[part[0]] == 0)
+        for i, j in _groups([section[split], block[split], value[split], u[split], v[split]]):
             part = split[i:j]
-            k, d = int(block[part[0]]), blocks[int(block[part[0]])][1] + SPLIT_BITS
-            first, second = fp[part[own[part] == u[part[0]]]], fp[part[own[part] == v[part[0]]]]
-            if u[part[0]] == v[part[0]]:
-                yield from emit(first, first, d, True, starts[k])
-            elif len(first) and len(second):
-                yield from emit(first, second, d, False, starts[k], spent=int(u[part[0]] ^ v[part[0]]).bit_count())
-
-    def emit(left: np.ndarray, right: np.ndarray, depth: int, same: bool, turn: int, agree: bool = False, spent: int = 0) -> Iterator[pa.RecordBatch]:
-        forest = _Forest(len(left) + (0 if same else len(right)))
-        shift = 0 if same else len(left)
-        found = _agreeing(left, depth, distance) if agree else join_tries(left, right, depth, distance, same, spent)
+            k, x, y = int(block[part[0]]), int(u[part[0]]), int(v[part[0]])
+            sides = [_Side(fp[q], ids[q], int(section[part[0]])) for q in (part[own[part] == x], part[own[part] == y])]
+            depth = min(bits, blocks[k][1] + SPLIT_BITS)
+            if x == y:
+                yield from emit(sides[0], None, depth, star=k == 0)
+            elif len(sides[0].values) and len(sides[1].values):
+                yield from emit(*sides, depth, spent=(x ^ y).bit_count())
+
+    def emit(left: _Side, right: _Side | None, depth: int, agree: bool = False, spent: int = 0, star: bool = False) -> Iterator[pa.RecordBatch]:
+        if star and len(left.copies[0]):
+            yield _pairs(*left.copies)
+        other = right or left
+        shift = len(left.values) if right else 0
+        trees = _Forest(len(left.values) + (len(other.values) if right else 0)) if forest else None
+        found = _agreeing(left.values, depth, distance, bits) if agree else join_tries(left.values, other.values, depth, distance, right is None, spent, bits)
         for i, j in found:
-            new = forest.link(zip(i.tolist(), (j + shift).tolist(), strict=True))
-            if new:
-                a, b = np.array(new).T
-                back = lambda x: rotated(x, BITS - int(turn)).view(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(back(left[a])), pa.array(back(right[b - shift]))], names=["a", "b"])
+            if trees:
+                new = trees.link(zip(i.tolist(), (j + shift).tolist(), strict=True))
+                i, j = (np.array(new).T[0], np.array(new).T[1] - shift) if new else (i[:0], j[:0])
+            if len(i):
+                yield _pairs(left.one[i], other.one[j])
 
-    keyed = cells.repartition("block", "value", "u", "v")
-    return keyed.mapInArrow(join, "a long, b long")
+    return cells.repartition(*group, "u", "v").mapInArrow(join, "a long, b long")
 
 
-def _agreeing(values: np.ndarray, depth: int, distance: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def _pairs(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+
+class _Side:
+    """Distinct values of sorted fingerprints, one id for each, and pairs that link the other ids of a value to it."""
+
+    def __init__(self, fp: np.ndarray, ids: np.ndarray, section: int):
+        rank = (ids.view(np.uint64) + np.uint64(section + 1)) * np.uint64(0x9E3779B97F4A7C15)  # each section links through another id
+        order = np.lexsort((rank ^ (rank >> np.uint64(32)), fp))
+        fp, ids = fp[order], ids[order]
+        first = np.ones(len(fp), bool)
+        first[1:] = fp[1:] != fp[:-1]
+        self.values, self.one = fp[first], ids[first]
+        self.copies = (self.one[np.cumsum(first) - 1][~first], ids[~first])
+
+
+def _agreeing(values: np.ndarray, depth: int, distance: int, bits: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Links among sorted values that agree in their first ``depth`` bits: the walk starts at the nodes of that depth."""
     edges = np.flatnonzero(np.concatenate([[True], np.diff(values >> np.uint64(BITS - depth)) > 0, [True]]))
     lo, hi = edges[:-1], edges[1:]
     many = hi - lo > 1
     zero = np.zeros(int(many.sum()), np.int64)
-    yield from walk(values, values, [(lo[many], hi[many], lo[many], hi[many], zero, depth)], distance, same=True)
+    yield from walk(values, values, [(lo[many], hi[many], lo[many], hi[many], zero, depth)], distance, True, bits)
 
 
 def near_duplicates(docs: DataFrame, width: int = 4, distance: int = 4) -> DataFrame:
@@ -247,7 +267,8 @@ def near_duplicates(docs: DataFrame, width: int = 4, distance: int = 4) -> DataF
     """
     marked = materialize(with_fingerprints(docs.select("doc_id", "text"), width), "fingerprints")
     nodes = marked.groupBy("fp").agg(F.min("doc_id").alias("least"))
-    linked = connected_components(fingerprint_links(nodes.select("fp"), distance), "a", "b").withColumnRenamed("node", "fp")
+    links = fingerprint_links(nodes.select(F.lit(0).alias("section"), "fp", F.col("fp").alias("id")), distance)
+    linked = connected_components(links, "a", "b").withColumnRenamed("node", "fp")
     classes = nodes.join(linked, "fp", "left").select("fp", "least", F.coalesce("component", "fp").alias("component"))
     ids = classes.groupBy("component").agg(F.min("least").alias("component_id"))
     named = classes.join(ids, "component").select("fp", "component_id")
@@ -258,3 +279,129 @@ def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All ``documents``: fingerprints of 4-word shingles, linked at 4 or fewer differing bits."""
     found = near_duplicates(table(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+
+
+#: Chance that a link of two bits' vectors agrees at Jaccard similarity J: 1 - angle / pi, for 0/1 vectors of equal sizes.
+def agreement(similarity: float) -> float:
+    return float(1 - np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+
+
+def section_plan(rows: int, least: float, recall: float = 0.99) -> tuple[int, int]:
+    """Bits of a section and number of sections: a section of log2(rows) + 8 bits links unlike texts rarely, and enough of them,
+    joined at one differing bit, miss a pair of similarity ``least`` with chance 1 - ``recall`` at most."""
+    bits = int(min(60, max(16, np.ceil(np.log2(max(2, rows))) + 8)))
+    q = agreement(least)
+    chance = q**bits + bits * (1 - q) * q ** (bits - 1)
+    return bits, int(np.ceil(np.log(1 - recall) / np.log(1 - chance)))
+
+
+def wide_fingerprint(shingles: np.ndarray, words: int) -> np.ndarray:
+    """SimHash of 64 * ``words`` bits of distinct shingle hashes."""
+    ones = np.zeros(64 * words, np.int64)
+    salts = (np.arange(1, words + 1, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03)) | np.uint64(1)
+    for at in range(0, len(shingles), 1 << 13):
+        x = shingles[at : at + (1 << 13), None] * salts
+        x = (x ^ (x >> np.uint64(32))) * np.uint64(0x9E3779B97F4A7C15)
+        planes = (x ^ (x >> np.uint64(29))).view(np.uint8).reshape(len(x), -1)
+        if len(planes) < 192:
+            ones += np.unpackbits(planes, axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        else:  # count the values of each byte, then spread them over its bits
+            tally = np.bincount((planes + (np.arange(planes.shape[1], dtype=np.int32) << 8)).ravel(), minlength=256 * planes.shape[1])
+            ones += (tally.reshape(-1, 256) @ _BYTE_BITS).ravel()
+    return np.packbits(2 * ones > len(shingles), bitorder="little").view("<u8")
+
+
+_BYTE_BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
+
+
+def _sections(wide: np.ndarray, bits: int, count: int) -> list[int]:
+    """Sections of a wide fingerprint as signed numbers whose top ``bits`` count."""
+    whole = int.from_bytes(wide.tobytes(), "little")
+    mask = (1 << bits) - 1
+    values = np.array([(whole >> (k * bits) & mask) << (64 - bits) for k in range(count)], dtype=np.uint64)
+    return values.view(np.int64).tolist()
+
+
+def similar_classes(docs: DataFrame, width: int = 5, least: float = 0.8) -> DataFrame:
+    """(doc_id, h, digest, component) of every row of ``docs`` (doc_id, text): classes of texts whose sets of ``width``-word
+    shingles have Jaccard similarity ``least`` or more, closed under chains.
+
+    Equal sets are one node (``digest``). Candidates are nodes that agree, but for one bit, in a section of a wide SimHash;
+    trie joins find them. Wide fingerprints drop most candidates, exact similarity of whole sets decides. ``h`` hashes the text;
+    component is the least digest of a class. Texts without words are alike.
+    """
+    bits, sections = section_plan(docs.count(), least)
+    words = -(-bits * sections // 64)
+
+    def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i, j in text_slices(batch, "text"):
+                part = batch.slice(i, j - i)
+                sets = [np.unique(shingle_hashes(t, width)) for t in part.column("text").to_pylist()]
+                digests = [xxhash.xxh64_intdigest(s.tobytes(), 42) for s in sets]
+                wide = [wide_fingerprint(s, words).tobytes() for s in sets]
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("h"), pa.array(np.array(digests, np.uint64).view(np.int64)), pa.array(wide, pa.binary())], names=["doc_id", "h", "digest", "wide"])
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(0, batch.num_rows, 4096):
+                part = batch.slice(i, 4096)
+                own = [_sections(np.frombuffer(w, "<u8"), bits, sections) for w in part.column("wide").to_pylist()]
+                ids = part.column("digest").to_numpy()
+                yield pa.RecordBatch.from_arrays([pa.array(np.tile(np.arange(sections, dtype=np.int32), len(own))), pa.array(np.array(own, np.int64).reshape(-1)), pa.array(np.repeat(ids, sections))], names=["section", "fp", "id"])
+
+    texts = docs.select("doc_id", "text", F.xxhash64("text").alias("h"))
+    marked = materialize(texts.mapInArrow(sketch, "doc_id long, h long, digest long, wide binary"), "wide-fingerprints")
+    nodes = marked.groupBy("digest").agg(F.min("wide").alias("wide"))
+    pairs = fingerprint_links(nodes.mapInArrow(cut, "section int, fp long, id long"), 1, bits, forest=False)
+    pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    # four standard deviations above the bits that texts of least similarity differ in
+    most = int(64 * words * (1 - agreement(least)) + 4 * np.sqrt(64 * words) / 2)
+    differ = _bits_apart(words)
+    near = pairs.join(nodes.select(F.col("digest").alias("a"), F.col("wide").alias("wa")), "a").join(nodes.select(F.col("digest").alias("b"), F.col("wide").alias("wb")), "b")
+    near = materialize(near.mapInArrow(differ(most), "a long, b long"), "near-pairs")
+    ends = near.select(F.col("a").alias("digest")).union(near.select("b")).distinct()
+    # one document of each set that is in a pair, whole
+    chosen = marked.join(ends, "digest", "left_semi").groupBy("digest").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "h")).alias("one")).select("digest", F.col("one.doc_id").alias("doc_id"), F.col("one.h").alias("h"))
+
+    def shingle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i, j in text_slices(batch, "text"):
+                part = batch.slice(i, j - i)
+                sets = [np.unique(shingle_hashes(t, width)).view(np.int64) for t in part.column("text").to_pylist()]
+                yield pa.RecordBatch.from_arrays([part.column("digest"), pa.array(sets, pa.list_(pa.int64()))], names=["digest", "shingles"])
+
+    same = (texts["doc_id"].eqNullSafe(chosen["doc_id"])) & (texts["h"].eqNullSafe(chosen["h"]))
+    sets = materialize(texts.join(chosen, same).select("digest", "text").mapInArrow(shingle, "digest long, shingles array<long>"), "shingle-sets").dropDuplicates(["digest"])
+    both = near.join(sets.select(F.col("digest").alias("a"), F.col("shingles").alias("sa")), "a").join(sets.select(F.col("digest").alias("b"), F.col("shingles").alias("sb")), "b")
+    shared = F.size(F.array_intersect("sa", "sb"))
+    alike = both.filter(shared >= least * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
+    classes = connected_components(alike, "a", "b").withColumnRenamed("node", "digest")
+    return marked.select("doc_id", "h", "digest").join(classes, "digest", "left").withColumn("component", F.coalesce("component", "digest"))
+
+
+def _bits_apart(words: int):
+    def limited(most: int):
+        def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u8").reshape(-1, words) for c in ("wa", "wb"))
+                near = np.bitwise_count(a ^ b).sum(axis=1, dtype=np.int64) <= most
+                yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(near))
+
+        return keep
+
+    return limited
+
+
+def keep_one_of_each(docs: DataFrame, width: int = 5, least: float = 0.8) -> DataFrame:
+    """``docs`` with one row of each class of ``similar_classes``: that with the least doc_id (null last)."""
+    classes = similar_classes(docs, width, least)
+    kept = classes.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "h")).alias("one")).select(F.col("one.doc_id").alias("__id"), F.col("one.h").alias("__text"))
+    marked = docs.withColumn("__h", F.xxhash64("text"))
+    same = marked["doc_id"].eqNullSafe(kept["__id"]) & marked["__h"].eqNullSafe(kept["__text"])
+    return marked.join(kept, same, "left_semi").dropDuplicates(["doc_id", "__h"]).select(*docs.columns)
+
+
+def stage_simhash(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pipeline stage: one document of each class of near-duplicates (five-word shingles, similarity 0.8 or more) stays."""
+    return keep_one_of_each(docs)
