@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import decontamination, language_model, neighbours, quality, sentencepiece_codec, sharding, simhash, toxicity, warc
+from . import decontamination, language_model, licences, neighbours, quality, sentencepiece_codec, sharding, simhash, toxicity, warc
 
 QUERIES = {
+    "op1_licences": licences.op1_licences,
     "op2_decontamination": decontamination.op2_decontamination,
     "op3_sentencepiece": sentencepiece_codec.op3_sentencepiece,
     "op4_simhash": simhash.op4_simhash,
