@@ -102,8 +102,13 @@ def block_width(num: int, den: int, rule: str | int = "tight", universe: int | N
 def universe_blocks(item: ColumnOrName, width: int) -> Column:
     """Blocks of the universe, 1..width, width+1..2*width and so on, met with the set; empty ones are left out."""
     members = col(item)
-    number = lambda x: F.floor((x - 1) / width).cast("int")
-    return F.transform(F.array_distinct(F.transform(members, number)), lambda b: F.struct((b + 1).alias("block"), F.filter(members, lambda x: number(x) == b).alias("members")))
+    if width == 1:
+        return F.transform(members, lambda x: F.struct(x.alias("block"), F.array(x).alias("members")))
+    number = lambda x: ((x - 1 - F.pmod(x - 1, F.lit(width))) / width).cast("int")
+    # members are sorted, so a block is a stretch of ``width`` places at most that begins where the number changes
+    starts = F.filter(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(members))), lambda p: (p == 1) | (number(F.get(members, p - 2)) != number(F.get(members, p - 1))))
+    cut = F.transform(starts, lambda p: F.struct((number(F.get(members, p - 1)) + 1).alias("block"), F.filter(F.slice(members, p, F.lit(width)), lambda x: number(x) == number(F.get(members, p - 1))).alias("members")))
+    return F.when(F.size(members) > 0, cut).otherwise(F.slice(cut, 1, 0))
 
 
 def universe_blocks_long(entries: DataFrame, width: int) -> DataFrame:

@@ -44,6 +44,10 @@ def met_pairs(keyed: DataFrame, spec: JoinSpec, hot_limit: int | None = HOT_LIMI
     """Every meeting of two items under a key, cheap conditions first: (key, id_1, id_2, size_1, size_2, ..)."""
     first, second = with_cells(keyed, hot_limit)
     first, second = (df.select("key", "i", "j", *[F.col(c).alias(f"{c}_{n}") for c in df.columns if c not in ("key", "i", "j")]) for df, n in ((first, 1), (second, 2)))
+    # groups are small in bytes and large in work: a number of partitions that is given is not coalesced
+    spark = keyed.sparkSession
+    n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 2 * spark.sparkContext.defaultParallelism)
+    first, second = (df.repartition(n, "key", "i", "j") for df in (first, second))
     if strategy:
         second = second.hint(strategy)
     once = (F.col("first.i") < F.col("first.j")) | (F.col("id_1") < F.col("id_2"))
@@ -77,10 +81,10 @@ def piece_join(df: DataFrame, spec: JoinSpec, splitter: Splitter, dedup: str = "
         if not verify:
             return pairs
         return spec.result(with_items(pairs, items, items).filter(spec.matches("item_a", "item_b")))
-    met = met_pairs(keyed_items(items, spec, splitter, keys=dedup == "first_key"), spec, hot_limit, strategy)
-    if dedup == "first_key":
+    met = met_pairs(keyed_items(items, spec, splitter, keys=dedup == "first_key"), spec, hot_limit, strategy).filter(spec.matches("item_1", "item_2"))
+    if dedup == "first_key":  # after the comparison, which is cheaper than meeting two arrays of keys
         met = met.filter(F.array_min(F.array_intersect("keys_1", "keys_2")) == F.col("key"))
-    found = spec.result(_turned(met.filter(spec.matches("item_1", "item_2")), "item"))
+    found = spec.result(_turned(met, "item"))
     return found if dedup == "first_key" else found.dropDuplicates(["id_a", "id_b"])
 
 
