@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import costs, joins
+from . import costs, joins, operators
 
-PARTS = (joins, costs)
+PARTS = (joins, costs, operators)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
