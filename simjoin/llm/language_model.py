@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from .common import crc_remainder, materialize, table, text_slices
 
 #: Text bytes in a block; distinct n-grams that one task adds up, roughly.
-BLOCK_BYTES, TASK_GRAMS = 16 << 20, 2_000_000
+BLOCK_BYTES, TASK_GRAMS = 6 << 20, 1_000_000
 #: Remainders of crc32(doc_id) mod 7: never learned from; learned from, but held back while weights are learned.
 FOLDS, HELD_OUT, HELD_BACK = 7, 2, 3
 #: Cells per octave in which likelihood ratios of held-back tokens are counted.
