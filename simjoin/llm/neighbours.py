@@ -15,13 +15,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import materialize, table
 
-#: Vectors that the centroids are fitted on, at most; vectors to a list on average, before boundary copies.
-SAMPLE, LIST_SIZE = 20_000, 300
+#: Vectors that the centroids are fitted on, at most; there are the square root of the number of vectors over ``SHARE`` lists.
+SAMPLE, SHARE = 20_000, 1.5
 #: Lists, at most: what a task holds has a bound.
 MOST_LISTS = 4096
 #: A boundary vector's copies, and how much farther than the nearest list those may be.
@@ -136,7 +137,7 @@ class ListIndex:
 
 def fit_lists(sample: np.ndarray, rows: int, top: float, k: int = 20, queries: int = 256) -> ListIndex:
     """Fit centroids on a sample of ``rows`` vectors and choose the least ratio with which sample queries find ``TARGET`` of their ``k`` nearest in it."""
-    n_lists = int(np.clip(rows // LIST_SIZE, 1, min(MOST_LISTS, max(1, len(sample) // 4))))
+    n_lists = int(np.clip(rows**0.5 / SHARE, 1, min(MOST_LISTS, max(1, len(sample) // 4))))
     plain = ListIndex(None, 1.0, top)
     lifted = plain.lifted(sample, False)
     index = ListIndex(CentroidGraph(balanced_centroids(lifted, n_lists)), RATIOS[-1], top)
@@ -231,19 +232,44 @@ def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20, sample: int = S
     probed = asked.select("vec_id", "v", F.explode("lists").alias("at")).select("*", *shape).select("vec_id", "v", "at", own_of("nq").alias("cq"), all_of("nv").alias("cv"))
 
     def compare(left: pa.Table, right: pa.Table) -> pa.Table:
-        out = []
+        """A row for each query of a cell: its best there, packed."""
+        out = [_packed([], [], [])]
         if left.num_rows and right.num_rows:
             x, ids = _matrix(left.column("v"), dim), left.column("vec_id").to_numpy()
             y, asks = _matrix(right.column("v"), dim), right.column("vec_id").to_numpy()
             for i in range(0, len(y), 256):
                 q, v, s = _best(y[i : i + 256], asks[i : i + 256], x, ids, k)
-                out.append((asks[i : i + 256][q], ids[v], s))
-        q, v, s = (np.concatenate(c) for c in zip(*out, strict=True)) if out else (np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0))
-        return pa.table({"query_id": pa.array(q, pa.int64()), "vec_id": pa.array(v, pa.int64()), "score": pa.array(s, pa.float64())})
+                cuts = np.flatnonzero(np.diff(q, prepend=-1))
+                out.append(_packed(asks[i : i + 256][q[cuts]], np.split(ids[v], cuts[1:]), np.split(s, cuts[1:])))
+        return pa.concat_tables(out)
 
-    found = posted.groupBy("at", "cv", "cq").cogroup(probed.groupBy("at", "cv", "cq")).applyInArrow(compare, "query_id long, vec_id long, score double")
-    best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return found.repartition("query_id").dropDuplicates(["query_id", "vec_id"]).withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """The k best of each query over all its cells; no more than that is held."""
+        held = (np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0))
+        for batch in batches:
+            many = pc.list_value_length(batch.column("ids")).to_numpy(zero_copy_only=False)
+            new = (np.repeat(batch.column("query_id").to_numpy(), many), pc.list_flatten(batch.column("ids")).to_numpy(), pc.list_flatten(batch.column("scores")).to_numpy())
+            held = _ranked(*(np.concatenate(c) for c in zip(held, new, strict=True)), k)
+        rank = np.arange(len(held[0])) - np.searchsorted(held[0], held[0]) + 1
+        yield pa.RecordBatch.from_arrays([pa.array(held[0]), pa.array(rank.astype(np.int32)), pa.array(held[1]), pa.array(held[2])], names=["query_id", "rank", "vec_id", "score"])
+
+    found = posted.groupBy("at", "cv", "cq").cogroup(probed.groupBy("at", "cv", "cq")).applyInArrow(compare, "query_id long, ids array<long>, scores array<double>")
+    return found.repartition("query_id").mapInArrow(merge, "query_id long, rank int, vec_id long, score double")
+
+
+def _packed(queries, ids, scores) -> pa.Table:
+    return pa.table({"query_id": pa.array(queries, pa.int64()), "ids": pa.array(ids, pa.list_(pa.int64())), "scores": pa.array(scores, pa.list_(pa.float64()))})
+
+
+def _ranked(queries: np.ndarray, ids: np.ndarray, scores: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Each query's k best, best first, ties to the smaller id; an id that was met in several lists counts once."""
+    order = np.lexsort((ids, -scores, queries))
+    queries, ids, scores = queries[order], ids[order], scores[order]
+    new = np.ones(len(queries), bool)
+    new[1:] = (queries[1:] != queries[:-1]) | (ids[1:] != ids[:-1])
+    queries, ids, scores = queries[new], ids[new], scores[new]
+    keep = np.arange(len(queries)) - np.searchsorted(queries, queries) < k
+    return queries[keep], ids[keep], scores[keep]
 
 
 def op7_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
