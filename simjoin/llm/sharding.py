@@ -90,7 +90,7 @@ def shuffle_into_shards(
         scattered.mapInArrow(shuffle_bucket, schema)
         .write.partitionBy("shard").option("compression", "zstd").mode("overwrite").parquet(path)
     )
-    return spark.read.schema(schema).parquet(path)
+    return spark.read.schema(schema).parquet(path).select(*names, "shard", "slot")  # Parquet puts folder columns last
 
 
 def op8_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:

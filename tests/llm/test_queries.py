@@ -1,0 +1,52 @@
+import os
+import zlib
+
+import pandas as pd
+import pytest
+
+
+def test_names_and_stages():
+    import __spark_entry__ as entry
+    import corpus_pipeline
+
+    names = entry.queries()
+    assert all(sum(n.startswith(f"op{i}_") for n in names) == 1 for i in range(1, 11)) and "pipeline" in names
+    assert [n for n, _ in corpus_pipeline.STAGES] == ["toxicity", "quality", "simhash", "decontamination", "sentencepiece"]
+
+
+def test_decontamination_equals_sql(spark, sf):
+    duckdb = pytest.importorskip("duckdb")
+    import __spark_entry__ as entry
+
+    con = duckdb.connect()
+    for file in os.listdir(sf):
+        con.execute(f"CREATE VIEW {file.removesuffix('.parquet')} AS SELECT * FROM read_parquet('{sf}/{file}')")
+    got = entry.queries()["op2_decontamination"](spark, sf).toPandas().sort_values("doc_id").reset_index(drop=True)
+    want = con.execute(entry.oracle_sql()["op2_decontamination"]).df().sort_values("doc_id").reset_index(drop=True)
+    pd.testing.assert_frame_equal(got[sorted(got.columns)], want[sorted(want.columns)], check_dtype=False)
+
+
+def test_pipeline_stages_keep_what_they_should(spark, sf):
+    import corpus_pipeline
+    from simjoin.llm.common import materialize
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    labels = spark.read.parquet(f"{sf}/labels.parquet").toPandas().set_index("doc_id")
+    columns, left = docs.columns, [docs.count()]
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        docs = materialize(stage(spark, docs, sf), name)
+        assert docs.columns == columns
+        left.append(docs.count())
+    assert left == sorted(left, reverse=True)
+    kept = {r.doc_id for r in docs.select("doc_id").collect()}
+    known = [i for i in kept if i in labels.index]
+    assert sum(labels.loc[i, "toxic"] == 1 for i in known) <= 0.1 * len(known)
+    coded = corpus_pipeline.STAGES[-1][1](spark, docs, sf)
+    assert coded.count() == left[-1] and set(coded.columns) == {"doc_id", "n_tokens", "ids_sha256", "decoded_sha256"}
+
+
+def test_held_out_folds(spark, sf):
+    from simjoin.llm.quality import op5_quality
+
+    rows = op5_quality(spark, sf).collect()
+    assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1) and r.predicted == int(r.score >= 0.5) for r in rows)
