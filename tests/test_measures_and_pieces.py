@@ -29,7 +29,7 @@ def test_fixed_pieces_of_the_shifted_words_share_none(spark):
     assert len(row.y) == 6 and not first & second
 
 
-@pytest.mark.parametrize("d,sizes,count", zip(range(1, 9), [(15, 16), (10, 10), (7, 8), (5, 6), (4, 5), (3, 4), (3, 4), (2, 3)], [35, 23, 51, 55, 57, 59, 59, 61], strict=True))
+@pytest.mark.parametrize("d,sizes,count", list(zip(range(1, 9), [(15, 16), (10, 10), (7, 8), (5, 6), (4, 5), (3, 4), (3, 4), (2, 3)], [35, 23, 51, 55, 57, 59, 59, 61], strict=True)))
 def test_windows_of_32_characters(spark, d, sizes, count):
     assert P.window_profile(32, d) == (*sizes, count)
     text = "".join(chr(33 + i) for i in range(32))
