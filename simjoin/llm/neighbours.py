@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from .common import materialize, table
 
 #: Vectors that the centroids are fitted on, at most; there are the square root of the number of vectors over ``SHARE`` lists.
-SAMPLE, SHARE = 20_000, 1.5
+SAMPLE, SHARE = 12_000, 1.5
 #: Lists, at most: what a task holds has a bound.
 MOST_LISTS = 4096
 #: A boundary vector's copies, and how much farther than the nearest list those may be.
@@ -197,8 +197,8 @@ def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20, sample: int = S
     dim, rows, top = shapes[0]
     good = good.filter(F.size("x") == dim).select("vec_id", "x")
     ask = usable(queries).filter(F.size("x") == dim).select("vec_id", "x")
-    drawn = good.orderBy(F.xxhash64(F.lit(7), "vec_id"), "vec_id").limit(sample).select("x").collect()
-    index = spark.sparkContext.broadcast(fit_lists(np.array([r.x for r in drawn]), rows, top, k))  # at most MOST_LISTS centroids
+    drawn = good.orderBy(F.xxhash64(F.lit(7), "vec_id"), "vec_id").limit(sample).select("x").toArrow().column("x").combine_chunks()
+    index = spark.sparkContext.broadcast(fit_lists(pc.list_flatten(drawn).to_numpy().reshape(-1, dim), rows, top, k))  # at most MOST_LISTS centroids
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
