@@ -13,6 +13,12 @@ def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """``df`` over as many partitions as tasks run at once, if its scan has fewer (small files of one row group); else as it is."""
+    slots = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(slots) if df.rdd.getNumPartitions() < slots else df
+
+
 def items_from_text(spark: SparkSession, path: str) -> DataFrame:
     """Distinct non-empty lines of text files as items that are their own ids."""
     return spark.read.text(path).select(F.col("value").alias("id"), F.col("value").alias("item")).filter("item <> ''").distinct()

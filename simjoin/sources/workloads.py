@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.components import checkpoint_folder
-from .tables import load_table, sets_from_entries
+from .tables import load_table, sets_from_entries, spread
 
 #: Letters a..z on the five letters of a genome sequence (a fixed value of the workload).
 GENOME = "ACGTAGCCTAGGTNCACTGTCAGTCA"
@@ -15,7 +15,7 @@ STRAND = 32
 
 def words(spark: SparkSession, sf_dir: str, table: str = "documents") -> DataFrame:
     """Distinct lower-cased words of a text column that are wholly a-z and 0-9; a word is its own id."""
-    tokens = load_table(spark, sf_dir, table).select(F.explode(F.split(F.lower("text"), r"[^\p{L}\p{N}]+")).alias("item"))
+    tokens = spread(load_table(spark, sf_dir, table).select("text")).select(F.explode(F.split(F.lower("text"), r"[^\p{L}\p{N}]+")).alias("item"))
     return tokens.filter(F.col("item").rlike("^[a-z0-9]+$")).distinct().select(F.col("item").alias("id"), "item")
 
 
@@ -26,7 +26,7 @@ def strands(spark: SparkSession, sf_dir: str, table: str = "documents", key: str
     rows = load_table(spark, sf_dir, table)
     number = F.col("conv_id") * 100 + F.col("turn") if key == "conv_id" else F.col(key)
     letters = F.translate(F.regexp_replace(F.lower("text"), "[^a-z]", ""), "abcdefghijklmnopqrstuvwxyz", GENOME)
-    cut = rows.select(number.alias("n"), letters.alias("s")).filter(F.length("s") >= STRAND)
+    cut = spread(rows.select(number.alias("n"), "text")).select("n", letters.alias("s")).filter(F.length("s") >= STRAND)
     at = F.explode(F.sequence(F.lit(1), F.floor(F.length("s") / STRAND).cast("int"))).alias("p")
     return cut.select("n", "s", at).select((F.col("n") * 100000 + F.col("p")).alias("id"), F.substring(F.col("s"), (F.col("p") - 1) * STRAND + 1, F.lit(STRAND)).alias("item"))
 
@@ -39,7 +39,7 @@ def hash_sample(items: DataFrame, modulus: int, remainder: int = 0) -> DataFrame
 
 def doc_entries(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(id, token) of each document's distinct lower-cased tokens."""
-    tokens = load_table(spark, sf_dir, "documents").select(F.col("doc_id").alias("id"), F.explode(F.split(F.lower("text"), r"[^\p{L}\p{N}]+")).alias("token"))
+    tokens = spread(load_table(spark, sf_dir, "documents").select("doc_id", "text")).select(F.col("doc_id").alias("id"), F.explode(F.split(F.lower("text"), r"[^\p{L}\p{N}]+")).alias("token"))
     return tokens.filter("token <> ''").distinct()
 
 
