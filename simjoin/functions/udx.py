@@ -7,23 +7,24 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators.triangle import bounded_indel
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())  # types as objects: text would need a session to be read
 def indel_within(a: pd.Series, b: pd.Series, budget: pd.Series) -> pd.Series:
     """Insertions and deletions between sorted sets, -1 above the budget."""
     return pd.Series([None if x is None or y is None else bounded_indel(list(x), list(y), int(n)) for x, y, n in zip(a, b, budget, strict=True)], dtype="Int32")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def largest_similarity(similarity: pd.Series) -> float:
     """The best similarity of a group."""
     return float(similarity.max()) if len(similarity) else float("nan")
 
 
-@F.udtf(returnType="size int, piece string")
+@F.udtf(returnType=T.StructType([T.StructField("size", T.IntegerType()), T.StructField("piece", T.StringType())]))
 class EditWindows:
     """The windows of a string for a number of edits."""
 
@@ -34,7 +35,7 @@ class EditWindows:
                 yield from sorted({(c, item[p : p + c]) for p in range(n - c + 1)} if c else {(0, "")})
 
 
-@F.udtf(returnType="block int, members array<int>")
+@F.udtf(returnType=T.StructType([T.StructField("block", T.IntegerType()), T.StructField("members", T.ArrayType(T.IntegerType()))]))
 class UniverseBlocks:
     """The blocks of a sorted set."""
 
