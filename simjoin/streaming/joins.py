@@ -20,7 +20,8 @@ LATE = "10 minutes"
 def event_stream(spark: SparkSession, sf_dir: str, watermark: str = LATE) -> DataFrame:
     """``events`` as a file stream with an event-time watermark; stored times without zone are taken as UTC."""
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    rows = spark.readStream.schema(schema).parquet(f"{sf_dir}/events.parquet")
+    # as a pattern: a plain path to a single file would be taken for the base folder of partitions, which must be a directory
+    rows = spark.readStream.schema(schema).parquet(f"{sf_dir}/{{events}}.parquet")
     return rows.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark)
 
 
