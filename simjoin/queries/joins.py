@@ -41,10 +41,12 @@ def _chat_strands(s, p):
 ITEM_SQL = {
     "words": R.words("documents"), "benchwords": R.words("benchmark"), "chatwords": R.words("conversations"),
     "strands": R.strands("conversations", "(conv_id * 100 + turn)"), "benchstrands": R.strands("benchmark", "item_id"),
+    "benchreads": R.strands("benchmark", "item_id", 2), "benchreads4": R.strands("benchmark", "item_id", 4),
 }
 ITEMS = {
     "words": W.words, "benchwords": lambda s, p: W.words(s, p, "benchmark"), "chatwords": lambda s, p: W.words(s, p, "conversations"),
     "strands": _chat_strands, "benchstrands": lambda s, p: W.strands(s, p, "benchmark", "item_id"),
+    "benchreads": lambda s, p: W.strands(s, p, "benchmark", "item_id", 2), "benchreads4": lambda s, p: W.strands(s, p, "benchmark", "item_id", 4),
 }
 SETS = {"docs": W.doc_entries, "baskets": W.baskets, "suppliers": W.supplier_entries, "nations": W.nation_entries, "signs": W.sign_entries, "events": W.event_entries}
 
@@ -54,7 +56,7 @@ def sets(kind: str):
 
 
 # Edit distance: which thresholds each workload is swept over by both methods
-for _name, _triangle, _window in (("words", (1,), (1,)), ("benchwords", range(1, 7), range(1, 7)), ("chatwords", (1, 2), (1, 2)), ("strands", range(1, 4), range(1, 4)), ("benchstrands", range(1, 9), range(1, 9))):
+for _name, _triangle, _window in (("words", (1,), (1,)), ("benchwords", range(1, 7), range(1, 7)), ("chatwords", (1, 2), (1, 2)), ("strands", range(1, 4), range(1, 4)), ("benchstrands", range(1, 9), range(1, 9)), ("benchreads", range(4, 7), range(4, 7)), ("benchreads4", (8,), (8,))):
     for _d in sorted({*_triangle, *_window}):
         _sql = R.deletion_pairs(ITEM_SQL[_name], _d) if _name in ("words", "chatwords") and _d <= 2 else R.edit_pairs(ITEM_SQL[_name], _d)
         if _d in _triangle:
@@ -97,18 +99,26 @@ for _kind, _t, _u in (("nations", 80, 25), ("nations", 90, 25), ("suppliers", 50
     add(f"triangle_jaccard_{_kind}_t{_t}", _sql)(lambda s, p, k=_kind, t=_t: triangle.triangle_join(sets(k)(s, p), JoinSpec("jaccard", num=t, den=100), K))
     add(f"block_jaccard_{_kind}_maxsize_t{_t}", _sql)(lambda s, p, k=_kind, t=_t: candidates.universe_block_join(sets(k)(s, p), t, 100, "max_size", dedup="pairs_first")) if _kind == "signs" else None
 add("block_jaccard_events_tight_t30", R.jaccard_pairs(R.ENTRIES["events"], 30, 100))(lambda s, p: candidates.universe_block_join(sets("events")(s, p), 30, 100, dedup="pairs_first"))
+add("block_jaccard_baskets_tight_t8", R.jaccard_pairs(R.ENTRIES["baskets"], 8, 100))(lambda s, p: candidates.universe_block_join(sets("baskets")(s, p), 8, 100, dedup="pairs_first"))
 for _t in (80, 90):
     add(f"sequence_window_jaccard_nations_t{_t}", R.jaccard_pairs(R.ENTRIES["nations"], _t, 100))(lambda s, p, t=_t: candidates.sequence_window_join(sets("nations")(s, p), t, 100, dedup="pairs_first"))
 add("triangle_jaccard_cogroup_nations_t90", R.jaccard_pairs(R.ENTRIES["nations"], 90, 100))(lambda s, p: triangle.triangle_join(sets("nations")(s, p), JoinSpec("jaccard", num=9, den=10), K, physical="cogroup"))
 add("minhash_jaccard_docs_t80")(lambda s, p: (lambda i: baselines.minhash_join(i, 80, 100, W.universe_size(i)))(W.doc_sets(s, p)))
 
 # Hamming distance and substitutions
-for _d in (2, 8, 12):
+for _d in (2, 8, 12, 16):
     _sql = R.edit_pairs(R.SIGNS, _d, "hamming")
     add(f"triangle_hamming_signs_d{_d}", _sql)(lambda s, p, d=_d: triangle.triangle_join(W.sign_bits(s, p), JoinSpec("hamming", d=d), K))
     add(f"fixed_chunk_hamming_signs_d{_d}", _sql)(lambda s, p, d=_d: candidates.fixed_chunk_join(W.sign_bits(s, p), d, "hamming"))
 add("ball_hamming_signs_d2", R.edit_pairs(R.SIGNS, 2, "hamming"))(lambda s, p: baselines.ball_join(W.sign_bits(s, p), 2))
 add("ball_half_hamming_signs_d2", R.edit_pairs(R.SIGNS, 2, "hamming"))(lambda s, p: baselines.ball_join(W.sign_bits(s, p), 2, mode="half"))
+_LETTERS = R.letter_bits(ITEM_SQL["benchwords"])
+for _d in (1, 2, 4):
+    _sql = R.edit_pairs(_LETTERS, _d, "hamming")
+    add(f"triangle_hamming_letters_d{_d}", _sql)(lambda s, p, d=_d: triangle.triangle_join(W.letter_bits(ITEMS["benchwords"](s, p)), JoinSpec("hamming", d=d), K))
+    add(f"fixed_chunk_hamming_letters_d{_d}", _sql)(lambda s, p, d=_d: candidates.fixed_chunk_join(W.letter_bits(ITEMS["benchwords"](s, p)), d, "hamming"))
+for _mode in ("full", "half"):
+    add(f"ball_{_mode}_hamming_letters_d2", R.edit_pairs(_LETTERS, 2, "hamming"))(lambda s, p, m=_mode: baselines.ball_join(W.letter_bits(ITEMS["benchwords"](s, p)), 2, mode=m))
 for _d in range(1, 5):
     add(f"fixed_chunk_substitution_strands_d{_d}", R.edit_pairs(ITEM_SQL["strands"], _d, "hamming"))(lambda s, p, d=_d: candidates.fixed_chunk_join(_chat_strands(s, p), d))
 add("triangle_substitution_strands_d2", R.edit_pairs(ITEM_SQL["strands"], 2, "hamming"))(lambda s, p: triangle.triangle_join(_chat_strands(s, p), JoinSpec("substitution", d=2), K))

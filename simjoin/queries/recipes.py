@@ -11,10 +11,10 @@ def words(table: str) -> str:
     return rf"SELECT DISTINCT w AS id, w AS item FROM (SELECT unnest(regexp_split_to_array(lower(text), '[^\p{{L}}\p{{N}}]+')) AS w FROM {table}) WHERE regexp_full_match(w, '[a-z0-9]+')"
 
 
-def strands(table: str, number: str) -> str:
+def strands(table: str, number: str, step: int = 32) -> str:
     return (
-        f"SELECT n * 100000 + p AS id, substr(s, (p - 1) * 32 + 1, 32) AS item FROM (SELECT n, s, unnest(range(1, length(s) // 32 + 1)) AS p FROM "
-        f"(SELECT {number} AS n, translate(regexp_replace(lower(text), '[^a-z]', '', 'g'), '{LETTERS}', '{GENOME}') AS s FROM {table}))"
+        f"SELECT n * 100000 + p AS id, substr(s, (p - 1) * {step} + 1, 32) AS item FROM (SELECT n, s, unnest(range(1, (length(s) - 32) // {step} + 2)) AS p FROM "
+        f"(SELECT {number} AS n, translate(regexp_replace(lower(text), '[^a-z]', '', 'g'), '{LETTERS}', '{GENOME}') AS s FROM {table}) WHERE length(s) >= 32)"
     )
 
 
@@ -76,6 +76,11 @@ BITS = "SELECT vec_id AS id, list_sum(list_transform(range(1, 65), lambda p: CAS
 SIGNS = "SELECT vec_id AS id, array_to_string(list_transform(embedding, lambda v: CASE WHEN v > 0 THEN '1' ELSE '0' END), '') AS item FROM embeddings"
 
 
+
+def letter_bits(items: str) -> str:
+    return f"SELECT id, array_to_string(list_transform(string_split('{LETTERS}', ''), lambda c: CASE WHEN contains(item, c) THEN '1' ELSE '0' END), '') AS item FROM ({items})"
+
+
 def windows(items: str, d: int, distinct: bool = True) -> str:
     """(id, len, size, piece): the windows of both sizes, the empty one where a size is 0."""
     kind = "DISTINCT" if distinct else ""

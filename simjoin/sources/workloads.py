@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -19,16 +21,17 @@ def words(spark: SparkSession, sf_dir: str, table: str = "documents") -> DataFra
     return tokens.filter(F.col("item").rlike("^[a-z0-9]+$")).distinct().select(F.col("item").alias("id"), "item")
 
 
-def strands(spark: SparkSession, sf_dir: str, table: str = "documents", key: str = "doc_id") -> DataFrame:
-    """Consecutive pieces of 32 letters of each text over a five-letter alphabet; id = key * 100000 + number of the piece.
+def strands(spark: SparkSession, sf_dir: str, table: str = "documents", key: str = "doc_id", step: int = STRAND) -> DataFrame:
+    """Pieces of 32 letters of each text over a five-letter alphabet, one every ``step`` letters; id = key * 100000 + number of the piece.
 
-    Ids of tables whose key repeats (turns of a conversation) take the key * 100 + turn instead."""
+    Consecutive pieces by default; a smaller step gives overlapping reads, of which those ``n`` steps apart are within 2 * n * ``step``
+    edits. Ids of tables whose key repeats (turns of a conversation) take the key * 100 + turn instead."""
     rows = load_table(spark, sf_dir, table)
     number = F.col("conv_id") * 100 + F.col("turn") if key == "conv_id" else F.col(key)
     letters = F.translate(F.regexp_replace(F.lower("text"), "[^a-z]", ""), "abcdefghijklmnopqrstuvwxyz", GENOME)
     cut = spread(rows.select(number.alias("n"), "text")).select("n", letters.alias("s")).filter(F.length("s") >= STRAND)
-    at = F.explode(F.sequence(F.lit(1), F.floor(F.length("s") / STRAND).cast("int"))).alias("p")
-    return cut.select("n", "s", at).select((F.col("n") * 100000 + F.col("p")).alias("id"), F.substring(F.col("s"), (F.col("p") - 1) * STRAND + 1, F.lit(STRAND)).alias("item"))
+    at = F.explode(F.sequence(F.lit(1), F.floor((F.length("s") - STRAND) / step).cast("int") + 1)).alias("p")
+    return cut.select("n", "s", at).select((F.col("n") * 100000 + F.col("p")).alias("id"), F.substring(F.col("s"), (F.col("p") - 1) * step + 1, F.lit(STRAND)).alias("item"))
 
 
 def hash_sample(items: DataFrame, modulus: int, remainder: int = 0) -> DataFrame:
@@ -107,6 +110,12 @@ def sign_bits(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load_table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), bits.alias("item"))
 
 
+def letter_bits(words: DataFrame) -> DataFrame:
+    """Words as 64-bit words: bit n is 1 where the word contains letter n of a-z."""
+    bits = [F.when(F.contains("item", F.lit(letter)), F.lit(1 << n)).otherwise(F.lit(0)).cast("long") for n, letter in enumerate("abcdefghijklmnopqrstuvwxyz")]
+    return words.select("id", reduce(lambda a, b: a.bitwiseOR(b), bits).alias("item"))
+
+
 def event_entries(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(id, x): values k that each user's events carry."""
     k = F.get_json_object("props", "$.k").cast("int") + 1

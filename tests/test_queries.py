@@ -5,10 +5,10 @@ import os
 import pandas as pd
 import pytest
 
-NAMES = """triangle_edit_benchwords_d2 window_edit_benchwords_d3 window_variant_hot_split block_jaccard_nations_t80 prefix_jaccard_docs_t80
+NAMES = """triangle_edit_benchwords_d2 triangle_edit_benchreads_d4 window_edit_benchreads_d4 fixed_chunk_hamming_letters_d2 ball_half_hamming_letters_d2 window_edit_benchwords_d3 window_variant_hot_split block_jaccard_nations_t80 prefix_jaccard_docs_t80
 fixed_chunk_hamming_signs_d8 grid_edit_benchmark_conversations_d1 cost_triangle_k4 cost_cell_load cost_windows_words_d2 cost_blocks_nations_t80
 cost_candidates_benchwords_d2 cost_skyline cost_growth relation_budget window_profile block_width_table ablation_fixed_chunk_recall
-op_join_asof op_join_range op_agg_cube op_window_range_frame op_map_functions op_sql_surface op_udtf_windows op_stream_session op_stream_static_pieces
+op_join_asof op_join_range op_agg_cube op_window_range_frame op_map_functions op_sql_surface op_udtf_windows op_stream_tumbling op_stream_session op_stream_static_pieces op_stream_dedup_pairs
 op_stream_stateful_index app_top_similar""".split()
 
 
