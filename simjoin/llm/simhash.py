@@ -29,6 +29,12 @@ SPLIT_BITS = 6
 FRONTIER = 1 << 18
 #: Node pairs with at most this many pairs of fingerprints are compared directly.
 LEAF_PAIRS = 16
+#: Nodes of a section value, with the values linked to it, that are paired one by one; larger groups are compared in cells of a
+#: grid, whose sides hold about so many nodes and shingles.
+MOST_PAIRED = 16
+CELL_NODES, CELL_SHINGLES = 512, 4 << 20
+#: Shingles that a cell counts at a time.
+SLAB = 4096
 
 
 def shingle_hashes(text: str | None, width: int = 4, seed: int = 42) -> np.ndarray:
@@ -168,13 +174,17 @@ def _groups(keys: list[np.ndarray]) -> Iterator[tuple[int, int]]:
     yield from zip(at[:-1], at[1:], strict=True)
 
 
-def fingerprint_links(fps: DataFrame, distance: int = 4, bits: int = BITS, forest: bool = True, most_in_group: int = MOST_IN_GROUP) -> DataFrame:
+def fingerprint_links(fps: DataFrame, distance: int = 4, bits: int = BITS, forest: bool = True, most_in_group: int = MOST_IN_GROUP, members: int = 0) -> DataFrame:
     """(a, b) pairs of ``fps`` (section int, fp long, id long) whose fps of one section differ in at most ``distance`` of their top ``bits``.
 
     Within equal fps of a section every id links to one of them. With ``forest`` the pairs of a group are a spanning forest of
     its links: nothing is lost for connectivity. Without it all links of different fps are returned, each between one id of
     either. Group sizes are counted first: (section, block, value) groups above ``most_in_group`` are broadcast, at most
     rows * blocks / ``most_in_group`` of them, and split by ``SPLIT_BITS`` more bits into pairs of subtries that join apart.
+
+    With ``members`` every pair of ids counts, not only one id for each fp: ids of equal or linked fps are all paired where an fp
+    and those linked to it have at most so many ids. Of the others come the links of representatives, with large = true: any two
+    ids that should be paired reach each other over such links.
     """
     blocks = block_bounds(distance, bits)
     turn = lambda by: F.col("fp") if not by else F.shiftleft("fp", by).bitwiseOR(F.shiftleft(F.shiftrightunsigned("fp", 64 - by), 64 - bits))
@@ -215,12 +225,15 @@ def fingerprint_links(fps: DataFrame, distance: int = 4, bits: int = BITS, fores
                 yield from emit(*sides, depth, spent=(x ^ y).bit_count())
 
     def emit(left: _Side, right: _Side | None, depth: int, agree: bool = False, spent: int = 0, star: bool = False) -> Iterator[pa.RecordBatch]:
-        if star and len(left.copies[0]):
+        if star and not members and len(left.copies[0]):
             yield _pairs(*left.copies)
         other = right or left
         shift = len(left.values) if right else 0
-        trees = _Forest(len(left.values) + (len(other.values) if right else 0)) if forest else None
+        trees = _Forest(len(left.values) + (len(other.values) if right else 0)) if forest and not members else None
         found = _agreeing(left.values, depth, distance, bits) if agree else join_tries(left.values, other.values, depth, distance, right is None, spent, bits)
+        if members:
+            yield from _member_pairs(left, right, found, members, star)
+            return
         for i, j in found:
             if trees:
                 new = trees.link(zip(i.tolist(), (j + shift).tolist(), strict=True))
@@ -228,10 +241,47 @@ def fingerprint_links(fps: DataFrame, distance: int = 4, bits: int = BITS, fores
             if len(i):
                 yield _pairs(left.one[i], other.one[j])
 
-    return cells.repartition(*group, "u", "v").mapInArrow(join, "a long, b long")
-
-
-def _pairs(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
+    return cells.repartition(*group, "u", "v").mapInArrow(join, "a long, b long, large boolean" if members else "a long, b long")
+
+
+def _member_pairs(left: _Side, right: _Side | None, found: Iterator[tuple[np.ndarray, np.ndarray]], most: int, star: bool) -> Iterator[pa.RecordBatch]:
+    """Pairs of ids for links of values, and with ``star`` for equal values of ``left``; see ``fingerprint_links``."""
+    other = right or left
+    links = list(found)
+    i, j = (np.concatenate([x[k] for x in links] or [np.empty(0, np.int64)]).astype(np.int64) for k in (0, 1))
+    reach = left.sizes + np.bincount(i, other.sizes[j], len(left.values)).astype(np.int64)
+    back = np.bincount(j, left.sizes[i], len(other.values)).astype(np.int64)
+    over_left = reach > most if right else reach + back > most
+    over_right = other.sizes + back > most if right else over_left
+    large = over_left[i] | over_right[j]
+    touched = [np.zeros(len(side.values), bool) for side in (left, other)]
+    touched[0][i[large]] = touched[1][j[large]] = True
+    if right is None:
+        touched[0] |= touched[1] | (over_left & star)
+    for side, those in zip((left, right), touched, strict=True):
+        if side and len(side.copies[0]):  # all ids of a value join the links of its representative
+            mine = those[side.owner]
+            yield _pairs(side.copies[0][mine], side.copies[1][mine], True)
+    yield _pairs(left.one[i[large]], other.one[j[large]], True)
+    i, j = i[~large], j[~large]
+    for at in range(0, len(i), FRONTIER // most):
+        a, b = i[at : at + FRONTIER // most], j[at : at + FRONTIER // most]
+        many = left.sizes[a] * other.sizes[b]
+        link = np.repeat(np.arange(len(many)), many)
+        k = np.arange(len(link)) - np.repeat(np.cumsum(many) - many, many)
+        wide = other.sizes[b][link]
+        yield _pairs(left.ids[left.starts[a][link] + k // wide], other.ids[other.starts[b][link] + k % wide], False)
+    if star:
+        few = np.flatnonzero((left.sizes > 1) & ~touched[0])
+        for n in np.unique(left.sizes[few]).tolist():
+            x, y = np.triu_indices(n, 1)
+            at = left.starts[few[left.sizes[few] == n], None]
+            yield _pairs(left.ids[at + x].ravel(), left.ids[at + y].ravel(), False)
+
+
+def _pairs(a: np.ndarray, b: np.ndarray, large: bool | None = None) -> pa.RecordBatch:
+    if large is not None:
+        return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(np.full(len(a), large))], names=["a", "b", "large"])
     return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
 
@@ -244,8 +294,11 @@ class _Side:
         fp, ids = fp[order], ids[order]
         first = np.ones(len(fp), bool)
         first[1:] = fp[1:] != fp[:-1]
-        self.values, self.one = fp[first], ids[first]
-        self.copies = (self.one[np.cumsum(first) - 1][~first], ids[~first])
+        self.values, self.one, self.ids = fp[first], ids[first], ids
+        self.starts = np.flatnonzero(first)
+        self.sizes = np.diff(np.append(self.starts, len(fp)))
+        self.owner = (np.cumsum(first) - 1)[~first]
+        self.copies = (self.one[self.owner], ids[~first])
 
 
 def _agreeing(values: np.ndarray, depth: int, distance: int, bits: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -326,9 +379,10 @@ def similar_classes(docs: DataFrame, width: int = 5, least: float = 0.8) -> Data
     """(doc_id, h, digest, component) of every row of ``docs`` (doc_id, text): classes of texts whose sets of ``width``-word
     shingles have Jaccard similarity ``least`` or more, closed under chains.
 
-    Equal sets are one node (``digest``). Candidates are nodes that agree, but for one bit, in a section of a wide SimHash;
-    trie joins find them. Wide fingerprints drop most candidates, exact similarity of whole sets decides. ``h`` hashes the text;
-    component is the least digest of a class. Texts without words are alike.
+    Equal sets are one node (``digest``). Candidates are all nodes that agree, but for one bit, in a section of a wide SimHash;
+    trie joins find them. Small groups are paired: wide fingerprints drop most pairs, exact similarity of whole sets decides.
+    Large groups are linked through representatives first; then ``grid_links`` compares their nodes that are still in different
+    classes. ``h`` hashes the text; component is the least digest of a class. Texts without words are alike.
     """
     bits, sections = section_plan(docs.count(), least)
     words = -(-bits * sections // 64)
@@ -353,14 +407,15 @@ def similar_classes(docs: DataFrame, width: int = 5, least: float = 0.8) -> Data
     texts = docs.select("doc_id", "text", F.xxhash64("text").alias("h"))
     marked = materialize(texts.mapInArrow(sketch, "doc_id long, h long, digest long, wide binary"), "wide-fingerprints")
     nodes = marked.groupBy("digest").agg(F.min("wide").alias("wide"))
-    pairs = fingerprint_links(nodes.mapInArrow(cut, "section int, fp long, id long"), 1, bits, forest=False)
-    pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    pairs = fingerprint_links(nodes.mapInArrow(cut, "section int, fp long, id long"), 1, bits, forest=False, members=MOST_PAIRED)
+    pairs = pairs.groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.max("large").alias("large"))
     # four standard deviations above the bits that texts of least similarity differ in
     most = int(64 * words * (1 - agreement(least)) + 4 * np.sqrt(64 * words) / 2)
     differ = _bits_apart(words)
     near = pairs.join(nodes.select(F.col("digest").alias("a"), F.col("wide").alias("wa")), "a").join(nodes.select(F.col("digest").alias("b"), F.col("wide").alias("wb")), "b")
-    near = materialize(near.mapInArrow(differ(most), "a long, b long"), "near-pairs")
-    ends = near.select(F.col("a").alias("digest")).union(near.select("b")).distinct()
+    met = materialize(near.mapInArrow(differ(most), "a long, b long, large boolean, near boolean"), "near-pairs")
+    near, large = met.filter("near").select("a", "b"), met.filter("large").select("a", "b")
+    ends = met.select(F.col("a").alias("digest")).union(met.select("b")).distinct()
     # one document of each set that is in a pair, whole
     chosen = marked.join(ends, "digest", "left_semi").groupBy("digest").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "h")).alias("one")).select("digest", F.col("one.doc_id").alias("doc_id"), F.col("one.h").alias("h"))
 
@@ -377,16 +432,88 @@ def similar_classes(docs: DataFrame, width: int = 5, least: float = 0.8) -> Data
     shared = F.size(F.array_intersect("sa", "sb"))
     alike = both.filter(shared >= least * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
     classes = connected_components(alike, "a", "b").withColumnRenamed("node", "digest")
+    if not large.isEmpty():
+        more = connected_components(grid_links(large, classes, sets, least), "a", "b").select(F.col("node").alias("digest"), F.col("component").alias("merged"))
+        known = ends.join(classes, "digest", "left").select(F.col("digest").alias("node"), F.coalesce("component", "digest").alias("digest"))
+        classes = known.join(more, "digest", "left").select(F.col("node").alias("digest"), F.coalesce("merged", "digest").alias("component"))
     return marked.select("doc_id", "h", "digest").join(classes, "digest", "left").withColumn("component", F.coalesce("component", "digest"))
 
 
+def grid_links(large: DataFrame, classes: DataFrame, sets: DataFrame, least: float, cell: int = CELL_NODES) -> DataFrame:
+    """(a, b) classes that a pair of nodes of similarity ``least`` links, for nodes that reach each other over ``large`` (a, b).
+
+    ``classes`` (digest, component) are links that are known; ``sets`` (digest, shingles) has all nodes. The nodes of a cluster
+    are dealt into chunks of about ``cell`` nodes or ``CELL_SHINGLES`` shingles, a class of half a chunk or more into chunks of
+    its own. Each pair of chunks is a cell that compares all its pairs exactly, other than two chunks of one class; a cell gives
+    a spanning forest of its classes.
+    """
+    clusters = connected_components(large, "a", "b").select(F.col("node").alias("digest"), F.col("component").alias("cluster"))
+    nodes = clusters.join(classes, "digest", "left").select("digest", "cluster", F.coalesce("component", "digest").alias("class"))
+    nodes = materialize(nodes.join(sets, "digest").select("cluster", "class", "digest", F.size("shingles").alias("n"), "shingles"), "large-groups")
+    by_class = nodes.groupBy("cluster", "class").agg(F.count("*").alias("nodes"), F.sum("n").alias("shingles")).withColumn("own", F.col("nodes") * 2 >= cell)
+    by_class = by_class.withColumn("home", F.when(F.col("own"), F.col("class")).otherwise(F.lit(0).cast("long")))
+    homes = by_class.groupBy("cluster", "own", "home").agg(
+        F.ceil(F.greatest(F.sum("nodes") / cell, F.sum("shingles") / CELL_SHINGLES, F.lit(1.0))).cast("long").alias("parts"), F.count("*").alias("classes")
+    )
+    places = by_class.select("cluster", "class", "own", "home").join(homes, ["cluster", "own", "home"])
+    chunk = F.xxhash64("own", "home", "part").alias("chunk")
+    chunks = homes.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1))).select("cluster", "own", "home", "classes", chunk)
+    u, v = (chunks.select("cluster", *[F.col(c).alias(f"{c}_{x}") for c in ("own", "home", "classes", "chunk")]) for x in "uv")
+    told = (F.col("own_u") & F.col("own_v") & (F.col("home_u") == F.col("home_v"))) | ((F.col("chunk_u") == F.col("chunk_v")) & (F.col("classes_u") == 1))
+    cells = u.join(v, "cluster").filter((F.col("chunk_u") <= F.col("chunk_v")) & ~told).select("cluster", F.col("chunk_u").alias("u"), F.col("chunk_v").alias("v"))
+    sides = cells.withColumn("chunk", F.explode(F.array_distinct(F.array("u", "v"))))
+    dealt = nodes.join(places, ["cluster", "class"]).withColumn("part", F.pmod(F.xxhash64("digest"), F.col("parts"))).select("cluster", "class", "shingles", chunk)
+
+    def compare(rows: pa.Table) -> pa.Table:
+        at, u, v = (rows.column(c).to_numpy() for c in ("chunk", "u", "v"))
+        names, of = np.unique(rows.column("class").to_numpy(), return_inverse=True)
+        bags = [np.asarray(x.values) for x in rows.column("shingles")]
+        left, right = np.flatnonzero(at == u), np.flatnonzero(at == v)
+        one = [bags[i] for i in left]
+        shared = shared_shingles(one, one if u[0] == v[0] else [bags[i] for i in right])
+        sizes = np.array([len(x) for x in bags])
+        near = (shared >= least * (sizes[left, None] + sizes[right] - shared)) & (of[left, None] != of[right])
+        i, j = np.nonzero(near)
+        met = np.unique(np.sort(np.stack([of[left[i]], of[right[j]]], axis=1), axis=1), axis=0)
+        new = np.array(_Forest(len(names)).link(map(tuple, met.tolist())), np.int64).reshape(-1, 2)
+        return pa.table({"a": names[new[:, 0]], "b": names[new[:, 1]]}, pa.schema([("a", pa.int64()), ("b", pa.int64())]))
+
+    return dealt.join(sides, ["cluster", "chunk"]).groupBy("cluster", "u", "v").applyInArrow(compare, "a long, b long")
+
+
+def shared_shingles(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """How many shingles each set of ``left`` has in common with each of ``right``."""
+    flat = [np.concatenate(x) for x in (left, right)]
+    rows = [np.repeat(np.arange(len(x)), [len(s) for s in x]) for x in (left, right)]
+    both = np.intersect1d(*flat)
+    marks = []
+    for tokens, row in zip(flat, rows, strict=True):
+        if len(both):
+            column = np.minimum(np.searchsorted(both, tokens), len(both) - 1)
+            kept = both[column] == tokens
+            row, column = row[kept], column[kept]
+            order = np.argsort(column, kind="stable")
+            marks.append((row[order], column[order]))
+    shared = np.zeros((len(left), len(right)), np.int64)
+    for at in range(0, len(both), SLAB):
+        planes = []
+        for (row, column), n in zip(marks, shared.shape, strict=True):
+            lo, hi = np.searchsorted(column, [at, at + SLAB])
+            plane = np.zeros((n, min(SLAB, len(both) - at)), np.float32)
+            plane[row[lo:hi], column[lo:hi] - at] = 1
+            planes.append(plane)
+        shared += (planes[0] @ planes[1].T).astype(np.int64)
+    return shared
+
+
 def _bits_apart(words: int):
     def limited(most: int):
         def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u8").reshape(-1, words) for c in ("wa", "wb"))
                 near = np.bitwise_count(a ^ b).sum(axis=1, dtype=np.int64) <= most
-                yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(near))
+                kept = pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("a", "b", "large")), pa.array(near)], names=["a", "b", "large", "near"])
+                yield kept.filter(pa.array(near | batch.column("large").to_numpy(zero_copy_only=False)))
 
         return keep
 

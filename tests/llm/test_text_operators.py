@@ -154,6 +154,68 @@ def test_one_document_of_each_class_stays(spark, odd):
     assert simhash.keep_one_of_each(frame.limit(0)).count() == 0
 
 
+def test_a_hub_joins_its_copies(spark):
+    r = random.Random(6)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(9))
+    hub = [word() for _ in range(100)]
+    places = [(p, q) for p in range(4, 96) for q in range(p + 5, 96)]
+    docs = [(0, " ".join(hub))]
+    for i, places in enumerate(r.sample(places, 2000)):  # copies are alike to the hub, at 86 of 106 shingles, and not to each other
+        docs.append((1 + i, " ".join(word() if k in places else w for k, w in enumerate(hub))))
+    kept = simhash.keep_one_of_each(spark.createDataFrame(docs, "doc_id long, text string").repartition(4))
+    assert [x.doc_id for x in kept.select("doc_id").collect()] == [0]
+
+
+def test_members_of_groups_equal_brute_force(spark):
+    r = random.Random(8)
+    rows = [(k, r.choice([r.getrandbits(4), r.getrandbits(12)]) << 52, i) for k in range(2) for i in range(300)]
+    rows = [(k, fp - (1 << 64) if fp >> 63 else fp, i) for k, fp, i in rows]
+    want = {(a, b) for k, x, a in rows for m, y, b in rows if k == m and a < b and ((x ^ y) & (2**64 - 1)).bit_count() <= 1}
+    frame = spark.createDataFrame(rows, "section int, fp long, id long")
+    for limit in (20, 10**6):
+        got = simhash.fingerprint_links(frame, 1, 12, forest=False, most_in_group=limit, members=8).collect()
+        paired = {tuple(sorted((x.a, x.b))) for x in got if not x.large}
+        up = list(range(300))
+
+        def root(i):
+            while up[i] != i:
+                i = up[i]
+            return i
+
+        for x in got:
+            assert tuple(sorted((x.a, x.b))) in want
+            if x.large:
+                up[root(x.a)] = root(x.b)
+        assert paired and any(x.large for x in got) and all(p in paired or root(p[0]) == root(p[1]) for p in want)
+
+
+def test_grid_cells_equal_brute_force(spark):
+    r = random.Random(9)
+    sets = [sorted({r.randrange(12) + 20 * (i % 2) for _ in range(r.randrange(1, 10))}) for i in range(150)]
+    alike = lambda x, y: len({*x} & {*y}) >= 0.8 * len({*x} | {*y})
+    up = list(range(150))
+
+    def root(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for a in range(150):
+        for b in range(a):
+            if alike(sets[a], sets[b]):
+                up[max(root(a), root(b))] = min(root(a), root(b))
+    want = {i: root(i) for i in range(150)}
+    known = [(i, want[i]) for i in range(0, 150, 3) if i != want[i]]  # some of the links are known, the others are to be found
+    known = known + [(b, b) for b in {b for _, b in known}]
+    large = spark.createDataFrame([(0, i) for i in range(1, 150)], "a long, b long")
+    frame = spark.createDataFrame(list(enumerate(sets)), "digest long, shingles array<long>")
+    links = simhash.grid_links(large, spark.createDataFrame(known, "digest long, component long"), frame, 0.8, cell=8).collect()
+    up = list(range(150))
+    for a, b in [*known, *((x.a, x.b) for x in links)]:
+        up[max(root(a), root(b))] = min(root(a), root(b))
+    assert {i: root(i) for i in range(150)} == want
+
+
 def test_language_model_equals_brute_force(spark, odd):
     r = random.Random(4)
     follows = {"the": ["cat", "dog"], "cat": ["sat"], "dog": ["ran", "sat"], "sat": ["on"], "on": ["the"], "ran": ["to"], "to": ["the"]}
