@@ -1,8 +1,9 @@
 """Licence scan: TF-IDF cosine to notice templates, and inheritance from the nearest directory that has a licence.
 
-Every line of a file, and the file as a whole, is compared with short notices as sparse TF-IDF vectors. Inverse document
+Every line of a file, and the file as a whole, is compared with short notices as sparse TF-IDF vectors; the whole file is also
+compared with whole licence texts. Inverse document
 frequencies come from all lines of the corpus, for the terms of the templates; a term outside them weighs like one that a
-single line holds. A file whose whole text is a notice is its directory's licence file; files without a notice of their own take
+single line holds. A file whose whole text is a notice or a licence is its directory's licence file; files without a notice of their own take
 the licence of the nearest directory above them that has one.
 """
 
@@ -12,6 +13,7 @@ from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 from math import log, sqrt
+from pathlib import Path
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -20,8 +22,8 @@ from pyspark.sql import types as T
 
 from .common import FOLD, materialize, table, text_slices
 
-#: Cosine that a line or text must reach, and lines longer than this many words are no notices (they are still counted).
-LEAST_COSINE, LONGEST = 0.6, 400
+#: Cosine that a line or text must reach.
+LEAST_COSINE = 0.6
 #: Notices by SPDX name; fixed values that users can replace.
 NOTICES = {
     "Apache-2.0": ["Licensed under the Apache License, Version 2.0.", "Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License.", "SPDX-License-Identifier: Apache-2.0"],
@@ -36,6 +38,8 @@ NOTICES = {
     "CC0-1.0": ["To the extent possible under law, the author has waived all copyright and related rights to this work.", "SPDX-License-Identifier: CC0-1.0"],
     "Proprietary": ["All rights reserved."],
 }
+#: Whole licence texts by SPDX name, a file each; read by the driver.
+TEXTS = {p.stem: [p.read_text(encoding="utf-8")] for p in sorted((Path(__file__).parent / "licence_texts").glob("*.txt"))}
 
 
 def terms_of(text: str) -> list[bytes]:
@@ -98,24 +102,29 @@ def line_statistics(files: DataFrame, notices: dict[str, list[str]]) -> tuple[in
     return found.pop(b"", 0), found
 
 
-def own_licences(files: DataFrame, vectors: NoticeVectors, least: float = LEAST_COSINE) -> DataFrame:
-    """``files`` without text and with own_licence, own_score (null without a notice) and licence_file (is the whole text one)."""
+def own_licences(files: DataFrame, vectors: NoticeVectors, least: float = LEAST_COSINE, texts: NoticeVectors | None = None) -> DataFrame:
+    """``files`` without text and with own_licence, own_score (null without a notice) and licence_file (is the whole text one).
+
+    A file that is one of the licence ``texts`` has that licence, whatever its lines are like; else its best line rules, then
+    the whole text as a notice, as notices can be broken into lines.
+    """
     kept = [f for f in files.schema.fields if f.name not in ("text", "own_licence", "own_score", "licence_file")]
     names = [f.name for f in kept]
     schema = T.StructType([*kept, T.StructField("own_licence", T.StringType()), T.StructField("own_score", T.DoubleType()), T.StructField("licence_file", T.BooleanType())])
-    shared = files.sparkSession.sparkContext.broadcast(vectors)  # a few hundred terms
+    shared = files.sparkSession.sparkContext.broadcast((vectors, texts))  # a few thousand terms
 
     def look(text: str | None) -> tuple[str | None, float | None, bool]:
+        notices, licences = shared.value
         best, whole = None, []
         for line in (text or "").encode().split(b"\n"):
             words = line.translate(FOLD).split()
-            whole.append(words)
-            if words and len(words) <= LONGEST and (found := shared.value.best(words, least)) and (best is None or (-found[0], found[1]) < (-best[0], best[1])):
+            whole += words
+            if words and (found := notices.best(words, least)) and (best is None or (-found[0], found[1]) < (-best[0], best[1])):
                 best = found
-        if best is None:
-            return None, None, False
-        all_words = [w for words in whole for w in words]
-        return best[1], best[0], len(all_words) <= LONGEST and shared.value.best(all_words, least) is not None
+        licence = licences.best(whole, least) if licences else None
+        notice = notices.best(whole, least)
+        ruling = licence or best or notice
+        return (ruling[1], ruling[0], bool(licence or notice)) if ruling else (None, None, False)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -156,14 +165,16 @@ def with_inherited(files: DataFrame) -> DataFrame:
     return joined.withColumns({"licence": F.coalesce("own_licence", "__ruling"), "licence_from": origin}).drop("__dir", "__from", "__ruling")
 
 
-def scan_licences(files: DataFrame, notices: dict[str, list[str]] | None = None, least: float = LEAST_COSINE) -> DataFrame:
+def scan_licences(files: DataFrame, notices: dict[str, list[str]] | None = None, least: float = LEAST_COSINE, texts: dict[str, list[str]] | None = None) -> DataFrame:
     """Licences of ``files`` (path, text, ..): see ``own_licences`` and ``with_inherited``.
 
     Null and empty texts have no notice; repeated rows are files each; an empty table gives no rows; whole texts of any length
-    are read line by line.
+    are read line by line. ``texts`` are whole licence texts by name (``TEXTS``, or none where only ``notices`` are given).
     """
+    texts = (TEXTS if notices is None else {}) if texts is None else texts
     notices = notices or NOTICES
-    own = own_licences(files, NoticeVectors.of(notices, *line_statistics(files, notices)), least)
+    lines, frequency = line_statistics(files, {name: [*notices.get(name, []), *texts.get(name, [])] for name in {*notices, *texts}})
+    own = own_licences(files, NoticeVectors.of(notices, lines, frequency), least, NoticeVectors.of(texts, lines, frequency) if texts else None)
     return with_inherited(materialize(own, "own-licences"))  # three joins read it; the texts are read once
 
 

@@ -324,6 +324,25 @@ def test_licences_and_inheritance(spark):
     assert licences.scan_licences(root.limit(0)).count() == 0
 
 
+def test_whole_licence_texts_rule_their_directories(spark):
+    r = random.Random(5)
+    mit = licences.TEXTS["MIT"][0].replace("(c)", "(c) 2019 Jane Q. Example and contributors")
+    long = {name: licences.TEXTS[name][0] for name in ("Apache-2.0", "GPL-3.0", "LGPL-2.1", "MPL-2.0", "CC0-1.0")}
+    prose = lambda: " ".join(r.choice("the of a work which person software calm river notes music stone under any".split()) for _ in range(600))
+    files = [("mit/LICENSE", mit), ("mit/src/x.c", "int x;"), ("bsd/COPYING", licences.TEXTS["BSD-3-Clause"][0]), ("bsd/y.c", "int y;"), ("own/z.txt", prose())]
+    files += [(f"{name}/LICENSE", "Project Q\n" + text) for name, text in long.items()] + [(f"{name}/a/b.c", "int b;") for name in long]
+    files += [(f"prose/{i}.txt", prose()) for i in range(20)]
+    frame = spark.createDataFrame(files, "path string, text string")
+    got = {x.path: (x.licence, x.licence_from, x.licence_file) for x in licences.scan_licences(frame).collect()}
+    want = {"mit/LICENSE": ("MIT", "own", True), "mit/src/x.c": ("MIT", "mit", False), "bsd/COPYING": ("BSD-3-Clause", "own", True), "bsd/y.c": ("BSD-3-Clause", "bsd", False)}
+    for name in long:
+        want |= {f"{name}/LICENSE": (name, "own", True), f"{name}/a/b.c": (name, name, False)}
+    assert all(len(t.split()) > 400 for t in long.values())
+    assert got == {p: want.get(p, (None, None, False)) for p, _ in files}
+    given = {x.path: x.licence for x in licences.scan_licences(frame, {"Mine": [long["Apache-2.0"]]}).collect()}  # a whole text among the notices
+    assert given["Apache-2.0/LICENSE"] == given["Apache-2.0/a/b.c"] == "Mine" and given["own/z.txt"] is None
+
+
 def test_licence_cosine_equals_brute_force():
     frequency = {b"licensed": 5, b"under": 40, b"the": 900, b"license": 9}
     v = licences.NoticeVectors.of(licences.NOTICES, 1000, frequency)
