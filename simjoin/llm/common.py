@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -21,11 +22,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``, or a fresh temporary one where it is unset."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``. Where it is unset a temporary one is used in local
+    mode; on a cluster, whose machines would not see it, that is an error."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
     if not spark.sparkContext.getCheckpointDir():
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="corpus-checkpoint-"))
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
@@ -69,12 +73,28 @@ def crc_remainder(column: str, modulus: int) -> Column:
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int, held_out: int, most_rows: int) -> DataFrame:
     """(text, y) of documents with a label of 0 or 1, outside the held-out fold.
 
-    At most ``most_rows`` labels are taken, those with the least hash of their doc_id, so what is broadcast has a fixed bound
-    and the texts stay where they are. Null labels and ids give nothing.
+    At most ``most_rows`` labels are taken, those with the least hash of their doc_id, and at most as many different texts of
+    those ids, each once with its least label: rows that repeat multiply nothing. What is broadcast has a fixed bound, and the
+    texts stay where they are until chosen. Null labels and ids give nothing.
     """
+    order = F.xxhash64(F.lit(label), "__id")
     chosen = (
         labels.select(F.col("doc_id").alias("__id"), F.col(label).cast("int").alias("y"))
-        .filter(F.col("y").isin(0, 1) & (crc_remainder("__id", modulus) != held_out))
-        .orderBy(F.xxhash64(F.lit(label), "__id"), "y").limit(most_rows)
+        .filter(F.col("y").isin(0, 1) & (crc_remainder("__id", modulus) != held_out)).orderBy(order, "y").limit(most_rows)
     )
-    return docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("__id")).select("text", "y")
+    texts = docs.select(F.col("doc_id").alias("__id"), "text", F.xxhash64("text").alias("__h"))
+    rows = texts.select("__id", "__h").join(F.broadcast(chosen), "__id").groupBy("__id", "__h").agg(F.min("y").alias("y")).orderBy(order, "__h").limit(most_rows)
+    return texts.join(F.broadcast(rows), ["__id", "__h"]).groupBy("__id", "__h").agg(F.first("text").alias("text"), F.first("y").alias("y")).select("text", "y")
+
+
+#: Keys that count as hot, at most: what ``hot_groups`` broadcasts.
+MOST_HOT = 10_000
+
+
+def hot_groups(groups: DataFrame, count: str, total: int, most: int = MOST_HOT) -> DataFrame:
+    """The rows of ``groups`` (one a key, with its number of rows in ``count``) with more than ``total`` / ``most`` rows each.
+
+    There are fewer than ``most`` of them, however the ``total`` rows are spread, so they can be broadcast; every other key has
+    at most one in ``most`` of all rows, which no task notices.
+    """
+    return groups.filter(F.col(count) > max(1, total // most))

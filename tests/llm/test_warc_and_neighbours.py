@@ -67,6 +67,40 @@ def test_neighbours_have_exact_scores_and_high_recall(spark):
     assert nn.nearest(frame.limit(0), frame, 20).count() == 0
 
 
+def test_an_id_counts_once_however_often_it_occurs(spark):
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(40, 4))
+    rows = [(i, v.tolist()) for i, v in enumerate(x) for _ in range(3)] + [(5, (x[5] * 2).tolist())] + [(7, x[7].tolist())] * 500
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = {}
+    for r in nn.nearest(frame.repartition(7), frame.filter("vec_id % 20 = 0"), 20).collect():
+        got.setdefault(r.query_id, []).append((r.rank, r.vec_id, r.score))
+    assert sorted(got) == [0, 20]
+    for q, found in got.items():
+        score = np.zeros(40)
+        for j in range(4):
+            score += x[:, j] * x[q, j]
+        score[5] = max(score[5], 2 * score[5])
+        score[q] = -np.inf
+        want = np.lexsort((np.arange(40), -score))[:20]
+        assert [v for _, v, _ in sorted(found)] == want.tolist() and [s for _, _, s in sorted(found)] == pytest.approx(score[want].tolist(), rel=1e-15)
+    columns = nn._ranked(np.array([1, 1, 1]), np.array([5, 6, 5]), np.array([0.9, 0.8, 0.7]), k=3)
+    assert columns[1].tolist() == [5, 6]
+
+
+def test_the_query_over_embeddings_reaches_its_recall(spark, sf):
+    rows = spark.read.parquet(f"{sf}/embeddings.parquet").select("vec_id", "embedding").collect()
+    ids, x = np.array([r.vec_id for r in rows]), np.array([r.embedding for r in rows], dtype=np.float64)
+    got, right = nn.op7_neighbours(spark, sf).collect(), 0
+    asked = ids[ids % 20 == 0]
+    assert len(got) == len(asked) * min(20, len(ids) - 1)
+    for q in asked.tolist():
+        score = x @ x[ids == q][0]
+        score[ids == q] = -np.inf
+        right += len({r.vec_id for r in got if r.query_id == q} & set(ids[np.lexsort((ids, -score))[:20]].tolist()))
+    assert right / len(got) >= 0.9
+
+
 def test_graph_search_reaches_the_nearest_lists():
     rng = np.random.default_rng(2)
     graph = nn.CentroidGraph(rng.normal(size=(300, 8)))
