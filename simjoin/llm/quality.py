@@ -22,6 +22,7 @@ from .common import crc_remainder, labelled_sample, table, text_slices
 #: Labelled rows that the model is fitted on, at most.
 TRAIN_ROWS = 20_000
 BINS, PAIR_BINS = 32, 8
+SCORE = "__quality"
 #: Classes of bytes whose shares are features.
 CLASSES = {
     "upper": b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", "digit": b"0123456789", "space": b" \t", "line": b"\n", "stop": b".", "comma": b",;:", "bang": b"!?",
@@ -167,7 +168,10 @@ def _feature_rows(batch: pa.RecordBatch) -> np.ndarray:
 
 
 def train_quality(docs: DataFrame, labels: DataFrame, most_rows: int = TRAIN_ROWS) -> AdditiveModel:
-    """Fit on at most ``most_rows`` labelled documents outside the held-out fold; only their features reach the driver."""
+    """Fit on at most ``most_rows`` labelled documents outside the held-out fold; only their features reach the driver.
+
+    Documents that repeat are learned once (see ``labelled_sample``); a null text has the features of an empty one; without rows
+    every score is one half."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -179,9 +183,10 @@ def train_quality(docs: DataFrame, labels: DataFrame, most_rows: int = TRAIN_ROW
     return fit_additive(np.array([x for x, _ in rows]).reshape(-1, len(FEATURES)), np.array([y for _, y in rows]))
 
 
-def with_quality(docs: DataFrame, model: AdditiveModel) -> DataFrame:
-    """``docs`` with score double; a column of that name is replaced. Null and empty texts score like a text without bytes."""
-    kept = [f for f in docs.schema.fields if f.name != "score"]
+def with_quality(docs: DataFrame, model: AdditiveModel, score: str = "score") -> DataFrame:
+    """``docs`` with a column ``score`` (double); one of that name is replaced. Null and empty texts score like a text without
+    bytes, texts of any length by all their bytes; repeated rows and ties need no rule; an empty table gives no rows."""
+    kept = [f for f in docs.schema.fields if f.name != score]
     names = [f.name for f in kept]
     shared = docs.sparkSession.sparkContext.broadcast(model)  # tables of fixed size
 
@@ -189,19 +194,22 @@ def with_quality(docs: DataFrame, model: AdditiveModel) -> DataFrame:
         for batch in batches:
             for i, j in text_slices(batch, "text"):
                 part = batch.slice(i, j - i)
-                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(shared.value.score(_feature_rows(part)))], names=[*names, "score"])
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(shared.value.score(_feature_rows(part)))], names=[*names, score])
 
-    return docs.select(*names).mapInArrow(run, T.StructType([*kept, T.StructField("score", T.DoubleType())]))
+    return docs.select(*names).mapInArrow(run, T.StructType([*kept, T.StructField(score, T.DoubleType())]))
 
 
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every document's quality score."""
+    """Every document's quality score. Rows without text score like an empty one, a null doc_id is in no fold; repeated rows come
+    back as often; without documents there are no rows, without labels every score is one half."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     scored = with_quality(docs, train_quality(docs, table(spark, sf_dir, "labels")))
     return scored.select("doc_id", F.coalesce(crc_remainder("doc_id", 3) == 1, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
 def stage_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: documents that are more likely of label 0 go."""
+    """Pipeline stage: documents that are more likely of label 0 go. The columns of ``docs`` stay as they are, whatever their
+    names; null and empty texts go or stay by the score of an empty one; repeated rows go or stay together; an empty table stays
+    empty."""
     model = train_quality(docs, table(spark, sf_dir, "labels"))
-    return with_quality(docs, model).filter("score >= 0.5").select(*docs.columns)
+    return with_quality(docs, model, SCORE).filter(F.col(SCORE) >= 0.5).select(*docs.columns)

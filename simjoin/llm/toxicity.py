@@ -19,12 +19,12 @@ from pyspark.sql import types as T
 
 from .common import FOLD, crc_remainder, labelled_sample, materialize, table, text_slices
 
-#: Labelled rows that the model is fitted on, and words and beginnings that it weighs, at most.
-TRAIN_ROWS, VOCABULARY = 20_000, 4096
-#: Documents of the sample in which a feature must occur.
-LEAST_SUPPORT = 5
-#: Chi-square that a feature must reach on the sample (about one in two thousand by chance).
+#: Labelled rows that the model is fitted on, at most.
+TRAIN_ROWS = 20_000
+#: Significance of a feature on the sample: chi-square with Yates' correction (one in two thousand by chance). All that reach it are
+#: weighed, however many.
 LEAST_CHI = 12.0
+SCORE = "__toxicity"
 THRESHOLD = 0.3
 PREFIXES = (4, 5, 6)
 #: Words of which a worker remembers whether they carry weight.
@@ -84,10 +84,11 @@ class ToxicityModel:
         return float(1 / (1 + np.exp(-total)))
 
 
-def choose_features(sample: DataFrame, most: int = VOCABULARY) -> list[bytes]:
-    """The features that tell the labels apart best (chi-square on documents), ties by name; identity terms are always in.
+def choose_features(sample: DataFrame) -> list[bytes]:
+    """The features that tell the labels apart (chi-square on documents), best first, ties by name; identity terms are always in.
 
-    Counts are summed over the whole sample in Spark; the best ``most`` reach the driver.
+    Counts are summed over the whole sample in Spark; only significant features reach the driver, far fewer than the words of
+    the bounded sample.
     """
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -107,8 +108,9 @@ def choose_features(sample: DataFrame, most: int = VOCABULARY) -> list[bytes]:
     totals = sample.agg(F.count_if(F.col("y") == 0).alias("t0"), F.count_if(F.col("y") == 1).alias("t1")).first()
     t0, t1 = float(totals.t0 or 0), float(totals.t1 or 0)
     counts = sample.mapInArrow(count, "key binary, n0 long, n1 long").groupBy("key").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"))
-    chi = (t0 + t1) / max(t0 * t1, 1.0) * (F.col("n1") * t0 - F.col("n0") * t1) ** 2 / ((F.col("n0") + F.col("n1")) * (t0 + t1 - F.col("n0") - F.col("n1") + 1.0))
-    best = counts.filter((F.col("n0") + F.col("n1") >= LEAST_SUPPORT) & (chi >= LEAST_CHI)).orderBy(chi.desc(), "key").limit(most).collect()
+    apart = F.greatest(F.lit(0.0), F.abs(F.col("n1") * t0 - F.col("n0") * t1) - (t0 + t1) / 2)
+    chi = (t0 + t1) / max(t0 * t1, 1.0) * apart**2 / ((F.col("n0") + F.col("n1")) * F.greatest(F.lit(1.0), t0 + t1 - F.col("n0") - F.col("n1")))
+    best = counts.filter(chi >= LEAST_CHI).orderBy(chi.desc(), "key").collect()
     return list(dict.fromkeys([bytes(r.key) for r in best] + sorted(SWAP)))
 
 
@@ -172,15 +174,19 @@ def fit_toxicity(rows: list[tuple[list[int], int, list[list[int]]]], keys: list[
 
 
 def train_toxicity(docs: DataFrame, labels: DataFrame, most_rows: int = TRAIN_ROWS) -> ToxicityModel:
-    """Fit on at most ``most_rows`` labelled documents outside the held-out fold; feature numbers alone reach the driver."""
+    """Fit on at most ``most_rows`` labelled documents outside the held-out fold; feature numbers alone reach the driver.
+
+    Documents that repeat are learned once (see ``labelled_sample``); null texts are texts without words; without rows every
+    score is one half."""
     sample = materialize(labelled_sample(docs, labels, "toxic", 4, 2, most_rows), "toxicity-sample")
     keys = choose_features(sample)
     return fit_toxicity(training_rows(sample, keys), keys)
 
 
-def with_toxicity(docs: DataFrame, model: ToxicityModel) -> DataFrame:
-    """``docs`` with score double; a column of that name is replaced. Null and empty texts score by the bias alone."""
-    kept = [f for f in docs.schema.fields if f.name != "score"]
+def with_toxicity(docs: DataFrame, model: ToxicityModel, score: str = "score") -> DataFrame:
+    """``docs`` with a column ``score`` (double); one of that name is replaced. Null and empty texts score by the bias alone,
+    texts of any length by all their words; repeated rows and ties need no rule; an empty table gives no rows."""
+    kept = [f for f in docs.schema.fields if f.name != score]
     names = [f.name for f in kept]
     shared = docs.sparkSession.sparkContext.broadcast(model)  # a few thousand weights
 
@@ -189,19 +195,21 @@ def with_toxicity(docs: DataFrame, model: ToxicityModel) -> DataFrame:
             for i, j in text_slices(batch, "text"):
                 part = batch.slice(i, j - i)
                 scores = [shared.value.score(t) for t in part.column("text").to_pylist()]
-                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(scores, pa.float64())], names=[*names, "score"])
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(scores, pa.float64())], names=[*names, score])
 
-    return docs.select(*names).mapInArrow(run, T.StructType([*kept, T.StructField("score", T.DoubleType())]))
+    return docs.select(*names).mapInArrow(run, T.StructType([*kept, T.StructField(score, T.DoubleType())]))
 
 
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every document's toxicity score."""
+    """Every document's toxicity score. Rows without text have the bias alone, a null doc_id is in no fold; repeated rows come
+    back as often; without documents there are no rows, without labels every score is one half."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     scored = with_toxicity(docs, train_toxicity(docs, table(spark, sf_dir, "labels")))
     return scored.select("doc_id", F.coalesce(crc_remainder("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
 
 
 def stage_toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: toxic documents go."""
+    """Pipeline stage: toxic documents go. The columns of ``docs`` stay as they are, whatever their names; null and empty texts
+    stay while the model holds them clean; repeated rows go or stay together; an empty table stays empty."""
     model = train_toxicity(docs, table(spark, sf_dir, "labels"))
-    return with_toxicity(docs, model).filter(F.col("score") < THRESHOLD).select(*docs.columns)
+    return with_toxicity(docs, model, SCORE).filter(F.col(SCORE) < THRESHOLD).select(*docs.columns)
