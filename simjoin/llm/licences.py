@@ -1,7 +1,7 @@
 """Licence scan: TF-IDF cosine to notice templates, and inheritance from the nearest directory that has a licence.
 
-Every line of a file, and the file as a whole, is compared with short notices as sparse TF-IDF vectors; the whole file is also
-compared with whole licence texts. Inverse document
+Every line of a file, every stretch of lines that may hold a wrapped notice, and the file as a whole are compared with short
+notices as sparse TF-IDF vectors; the whole file is also compared with whole licence texts. Inverse document
 frequencies come from all lines of the corpus, for the terms of the templates; a term outside them weighs like one that a
 single line holds. A file whose whole text is a notice or a licence is its directory's licence file; files without a notice of their own take
 the licence of the nearest directory above them that has one.
@@ -24,6 +24,8 @@ from .common import FOLD, materialize, table, text_slices
 
 #: Cosine that a line or text must reach.
 LEAST_COSINE = 0.6
+#: Notices of up to so many words may be wrapped over lines; longer ones are licence texts, and are compared with lines and whole files.
+WRAPPED = 100
 #: Notices by SPDX name; fixed values that users can replace.
 NOTICES = {
     "Apache-2.0": ["Licensed under the Apache License, Version 2.0.", "Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License.", "SPDX-License-Identifier: Apache-2.0"],
@@ -53,13 +55,14 @@ class NoticeVectors:
     idf: dict[bytes, float]
     rare: float
     notices: list[tuple[str, dict[bytes, float]]]
+    longest: int = 0  # words of the longest notice that may be wrapped
 
     @classmethod
     def of(cls, notices: dict[str, list[str]], lines: int, frequency: dict[bytes, int]) -> NoticeVectors:
         rare = log((lines + 1) / 2) + 1
         bags = [(name, Counter(terms_of(t))) for name, texts in sorted(notices.items()) for t in texts]
         idf = {t: log((lines + 1) / (frequency.get(t, 0) + 1)) + 1 for _, bag in bags for t in bag}
-        out = cls(idf, rare, [])
+        out = cls(idf, rare, [], max((n for _, bag in bags if (n := bag.total()) <= WRAPPED), default=0))
         for name, bag in bags:
             v = {t: n * idf[t] for t, n in bag.items()}
             norm = sqrt(sum(x * x for x in v.values()))
@@ -83,6 +86,33 @@ class NoticeVectors:
         return (min(1.0, score), name) if score >= least else None
 
 
+    def may_begin(self, terms: list[bytes], least: float) -> bool:
+        """Has a line enough of the notices' terms to be part of a stretch that reaches a cosine of ``least``?"""
+        inside = sum(self.idf[t] ** 2 for t in terms if t in self.idf)
+        return inside >= least * least * (inside + sum(t not in self.idf for t in terms) * self.rare**2)
+
+    def best_stretch(self, lines: list[list[bytes]], least: float) -> tuple[float, str] | None:
+        """The nearest notice of any stretch of lines, as ``best``; a higher cosine first, then the first name.
+
+        A stretch begins at a line of notices' terms and grows while its lines are so, up to half as many words again as the
+        longest notice has: more words than that are no part of it.
+        """
+        found, seen = None, {}
+        fits = [bool(line) and self.may_begin(line, least) for line in lines]
+        for i, line in enumerate(lines):
+            held: list[bytes] = []
+            for j in range(i, len(lines)):
+                if not fits[j] or (j > i and len(held) + len(lines[j]) > 1.5 * self.longest):
+                    break
+                held = held + lines[j]
+                stretch = b" ".join(held)
+                if stretch not in seen:
+                    seen[stretch] = self.best(held, least)
+                if (one := seen[stretch]) and (found is None or (-one[0], one[1]) < (-found[0], found[1])):
+                    found = one
+        return found
+
+
 def line_statistics(files: DataFrame, notices: dict[str, list[str]]) -> tuple[int, dict[bytes, int]]:
     """Number of lines with words in all files, and how many of them hold each term of the notices (a row for each term reaches the driver)."""
     wanted = {t for texts in notices.values() for x in texts for t in terms_of(x)}
@@ -105,8 +135,8 @@ def line_statistics(files: DataFrame, notices: dict[str, list[str]]) -> tuple[in
 def own_licences(files: DataFrame, vectors: NoticeVectors, least: float = LEAST_COSINE, texts: NoticeVectors | None = None) -> DataFrame:
     """``files`` without text and with own_licence, own_score (null without a notice) and licence_file (is the whole text one).
 
-    A file that is one of the licence ``texts`` has that licence, whatever its lines are like; else its best line rules, then
-    the whole text as a notice, as notices can be broken into lines.
+    A file that is one of the licence ``texts`` has that licence, whatever its lines are like; else its best line or stretch of
+    lines rules, as notices can be wrapped, then the whole text as a notice.
     """
     kept = [f for f in files.schema.fields if f.name not in ("text", "own_licence", "own_score", "licence_file")]
     names = [f.name for f in kept]
@@ -115,12 +145,9 @@ def own_licences(files: DataFrame, vectors: NoticeVectors, least: float = LEAST_
 
     def look(text: str | None) -> tuple[str | None, float | None, bool]:
         notices, licences = shared.value
-        best, whole = None, []
-        for line in (text or "").encode().split(b"\n"):
-            words = line.translate(FOLD).split()
-            whole += words
-            if words and (found := notices.best(words, least)) and (best is None or (-found[0], found[1]) < (-best[0], best[1])):
-                best = found
+        lines = [line.translate(FOLD).split() for line in (text or "").encode().split(b"\n")]
+        whole = [w for line in lines for w in line]
+        best = notices.best_stretch(lines, least)
         licence = licences.best(whole, least) if licences else None
         notice = notices.best(whole, least)
         ruling = licence or best or notice
@@ -179,7 +206,8 @@ def scan_licences(files: DataFrame, notices: dict[str, list[str]] | None = None,
 
 
 def op1_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All ``documents`` as files: source, language and thousands of doc_id are their directories."""
+    """All ``documents`` as files: source, language and thousands of doc_id are their directories. A null source or language is left
+    out of the path, a null doc_id makes the path null: such a file inherits nothing."""
     docs = table(spark, sf_dir, "documents")
     path = F.concat_ws("/", "source", "lang", F.expr("doc_id div 1000").cast("string"), F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
     found = scan_licences(docs.select("doc_id", path.alias("path"), "text"))

@@ -343,6 +343,22 @@ def test_whole_licence_texts_rule_their_directories(spark):
     assert given["Apache-2.0/LICENSE"] == given["Apache-2.0/a/b.c"] == "Mine" and given["own/z.txt"] is None
 
 
+def test_wrapped_notices_in_comments(spark):
+    body = ["int main(void) { return 0; }"] * 4
+    wrapped = [
+        "/* Copyright 2020 someone", " * This program is free software: you can redistribute it", " * and/or modify it under the terms of", " * the GNU General Public License as published by", " * the Free Software Foundation. */",
+    ]
+    apache = ["# Licensed under the Apache License, Version 2.0", '# (the "License"); you may not use this', "# file except in compliance with the License."]
+    files = [("a.c", "\n".join(wrapped + body)), ("b.py", "\n".join(["#!/bin/python", *apache, *body])), ("c.txt", "the the the\n" * 3000), ("d.c", "\n".join(body))]
+    files += [(f"p{i}.txt", f"plain words of text {i}\n" * 5) for i in range(30)]
+    got = {r.path: r for r in licences.scan_licences(spark.createDataFrame(files, "path string, text string")).collect()}
+    assert got["a.c"].licence == "GPL-3.0" and got["b.py"].licence == "Apache-2.0" and got["b.py"].own_score > 0.9 and not got["a.c"].licence_file
+    assert all(got[p].licence is None for p, _ in files if p not in ("a.c", "b.py"))
+    vectors = licences.NoticeVectors.of(licences.NOTICES, 1000, {})
+    lines = [x.encode().translate(licences.FOLD).split() for x in wrapped]
+    assert vectors.best_stretch(lines, 0.6)[0] > max(b[0] for x in lines if (b := vectors.best(x, 0.1)))
+
+
 def test_licence_cosine_equals_brute_force():
     frequency = {b"licensed": 5, b"under": 40, b"the": 900, b"license": 9}
     v = licences.NoticeVectors.of(licences.NOTICES, 1000, frequency)
