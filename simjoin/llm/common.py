@@ -47,11 +47,6 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def plan_bytes(df: DataFrame) -> int:
-    """Catalyst's own estimate of the size of ``df`` (file sizes for a scan); costs no job."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-
-
 def text_slices(batch: pa.RecordBatch, column: str, most_bytes: int = 4 << 20) -> Iterator[tuple[int, int]]:
     """Row ranges of ``batch`` whose texts take at most ``most_bytes`` together, or a single longer row."""
     lengths = pc.binary_length(batch.column(column)).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
@@ -98,3 +93,13 @@ def hot_groups(groups: DataFrame, count: str, total: int, most: int = MOST_HOT)
     at most one in ``most`` of all rows, which no task notices.
     """
     return groups.filter(F.col(count) > max(1, total // most))
+
+
+def join_by_groups(rows: DataFrame, groups: DataFrame, key: str, count: str, total: int) -> DataFrame:
+    """``rows`` joined with ``groups`` (one row a ``key``, not null, with its number of ``rows`` in ``count``) on ``key``.
+
+    The values of hot keys (``hot_groups``) are broadcast, so their rows stay where they are; only others are shuffled. Both
+    inputs are read twice, so they should be written tables.
+    """
+    hot = F.broadcast(hot_groups(groups, count, total))
+    return rows.join(hot, key).unionByName(rows.join(hot.select(key), key, "left_anti").join(groups, key))

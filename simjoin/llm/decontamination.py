@@ -10,6 +10,7 @@ from __future__ import annotations
 from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -17,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import FOLD, table, text_slices
+from .common import FOLD, materialize, table, text_slices
 
 SEPARATOR = 1  # between texts; no word holds it
 LANE = 2048  # bytes that one array element scans
@@ -163,39 +164,52 @@ def find_windows(docs: DataFrame, items: DataFrame, size: int = 10) -> DataFrame
 
     Returns the columns of ``docs`` and n_words long, hit_ranges array<int> (first word and end, in turn, of each hit stretch)
     and hit_items array<string> (sorted); columns of those names are replaced. A null text has no words; items that are null or
-    have no words are never hit; repeated items and documents are found each on its own; without items nothing is hit.
-    Documents stay where they are: the searches are broadcast, each for a bounded number of pattern bytes, and follow each
-    other in the same stage.
+    have no words are never hit; repeated items and documents are found each on its own; without items nothing is hit, without
+    documents there are no rows. Items of up to ``AUTOMATON_BYTES`` make one search, which is broadcast to the documents where
+    they are. Of more items the driver holds and broadcasts one search at a time: the numbered documents are written once, each
+    search leaves the rows it hits, and those are joined at the end.
     """
-    sc = docs.sparkSession.sparkContext
-    fields = [f for f in docs.schema.fields if f.name not in ("n_words", "hit_ranges", "hit_items")]
-    names = [f.name for f in fields]
-    added = [T.StructField("n_words", T.LongType()), T.StructField("hit_ranges", T.ArrayType(T.IntegerType())), T.StructField("hit_items", T.ArrayType(T.StringType()))]
-    schema = T.StructType([*fields, *added])
-    out = docs.select(*names)
-    searches = list(automata(items.select("item_id", "text"), size)) or [WindowSearch([], size)]
-    for k, search in enumerate(searches):
-        out = out.mapInArrow(_scanner(sc.broadcast(search), names, first=k == 0), schema)
-    return out
+    fields = [f for f in docs.schema.fields if f.name not in FOUND]
+    docs = docs.select(*[f.name for f in fields])
+    searches = automata(items.select("item_id", "text"), size)
+    first, second = next(searches, None) or WindowSearch([], size), next(searches, None)
+    if second is None:
+        return _scanned(docs, first, [f.name for f in fields])
+    numbered = materialize(docs.withColumn(ROW, F.monotonically_increasing_id()), "numbered-documents")
+    hits = None
+    for search in chain([first, second], searches):
+        own = _scanned(numbered.select(ROW, "text"), search, [ROW])
+        own = materialize(own if hits is None else own.filter(F.size("hit_items") > 0), "window-hits")
+        hits = own if hits is None else hits.unionByName(own)
+    many = hits.groupBy(ROW).agg(F.max("n_words").alias("n_words"), F.flatten(F.collect_list("hit_ranges")).alias("hit_ranges"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("hit_items")))).alias("hit_items"))
+
+    def join_ranges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ranges = [merged(list(zip(r[::2], r[1::2], strict=True))) for r in batch.column("hit_ranges").to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(ROW), batch.column("n_words"), pa.array(ranges, pa.list_(pa.int32())), batch.column("hit_items")], names=[ROW, *FOUND])
+
+    return numbered.join(many.mapInArrow(join_ranges, T.StructType([T.StructField(ROW, T.LongType()), *ADDED])), ROW).select(*[f.name for f in fields], *FOUND)
+
+
+FOUND = ("n_words", "hit_ranges", "hit_items")
+ADDED = [T.StructField("n_words", T.LongType()), T.StructField("hit_ranges", T.ArrayType(T.IntegerType())), T.StructField("hit_items", T.ArrayType(T.StringType()))]
+ROW = "__row"
+
 
+def _scanned(docs: DataFrame, search: WindowSearch, names: list[str]) -> DataFrame:
+    shared = docs.sparkSession.sparkContext.broadcast(search)
 
-def _scanner(shared, names: list[str], first: bool):
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i, j in text_slices(batch, "text"):
                 part = batch.slice(i, j - i)
                 counts, ranges, items = shared.value.search(part.column("text").to_pylist())
-                if not first:
-                    for r, old in zip(ranges, part.column("hit_ranges").to_pylist(), strict=True):
-                        r += zip(old[::2], old[1::2], strict=True)
-                    for s, old in zip(items, part.column("hit_items").to_pylist(), strict=True):
-                        s.update(old)
                 yield pa.RecordBatch.from_arrays(
                     [*(part.column(c) for c in names), pa.array(counts, pa.int64()), pa.array([merged(r) for r in ranges], pa.list_(pa.int32())), pa.array([sorted(map(str, s)) for s in items], pa.list_(pa.string()))],
-                    names=[*names, "n_words", "hit_ranges", "hit_items"],
+                    names=[*names, *FOUND],
                 )
 
-    return scan
+    return docs.mapInArrow(scan, T.StructType([*[f for f in docs.schema.fields if f.name in names], *ADDED]))
 
 
 def words_hit(column: str = "hit_ranges") -> F.Column:
@@ -204,7 +218,7 @@ def words_hit(column: str = "hit_ranges") -> F.Column:
 
 
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All ``documents`` against all ``benchmark`` items, windows of 10 words."""
+    """All ``documents`` against all ``benchmark`` items, windows of 10 words; null texts have no words and are clean."""
     found = find_windows(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark"))
     return found.select(
         "doc_id", "n_words", words_hit().alias("n_hit"), F.size("hit_items").cast("long").alias("n_items"),
@@ -213,8 +227,11 @@ def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: documents with a benchmark window go."""
-    return find_windows(docs, table(spark, sf_dir, "benchmark")).filter(F.size("hit_items") == 0).select(*docs.columns)
+    """Pipeline stage: documents with a benchmark window go. The columns of ``docs`` stay as they are, whatever their names; null and
+    empty texts stay; repeated rows go or stay together; an empty table stays empty."""
+    hidden = {c: f"__own_{c}" for c in FOUND if c in docs.columns}
+    found = find_windows(docs.withColumnsRenamed(hidden), table(spark, sf_dir, "benchmark")).filter(F.size("hit_items") == 0)
+    return found.drop(*FOUND).withColumnsRenamed({v: k for k, v in hidden.items()}).select(*docs.columns)
 
 
 OP2_SQL = r"""
