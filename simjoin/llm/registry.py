@@ -16,4 +16,4 @@ QUERIES = {
     "op9_language_model": language_model.op9_language_model,
     "op10_warc": warc.op10_warc,
 }
-ORACLE_SQL = {"op2_decontamination": decontamination.OP2_SQL}
+ORACLE_SQL = {"op2_decontamination": decontamination.OP2_SQL, "op10_warc": warc.OP10_SQL}

@@ -20,7 +20,7 @@ from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fresh_path, materialize, table
+from .common import fresh_path, join_by_groups, materialize, table
 
 #: Fixed values of the WARC 1.1 format.
 VERSION = b"WARC/1.1"
@@ -139,8 +139,9 @@ def write_archives(pages: DataFrame, path: str, level: int = 2, block: int = 256
     A partition first becomes one whole-file gzip stream, as crawlers leave them, and is then normalised into
     ``<name>.warc.gz`` and its index ``<name>.idx`` (offset, length, type, record id; tab-separated). Returns a row for every
     ``block`` members: archive string, begin long, end long (byte range), records int. Names hold a fresh id for every attempt
-    of a task, and only rows of committed attempts name their files, so a lost executor leaves no mixed archive. ``path`` is a
-    URI that pyarrow opens (file, hdfs, s3, gs).
+    of a task, and only rows of committed attempts name their files, so a lost executor leaves no mixed archive; what it leaves
+    is removed by ``remove_orphans``. ``path`` is a URI that pyarrow opens (file, hdfs, s3, gs). Null texts are empty payloads, a
+    null page_id or url is written as such; an empty table writes nothing.
     """
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -158,28 +159,45 @@ def write_archives(pages: DataFrame, path: str, level: int = 2, block: int = 256
                 page_id, url, html, digest, refers_to = (c[i].as_py() for c in columns)
                 stream.write(whole.compress(record_bytes(page_id, url, (html or "").encode(), digest, refers_to)))
 
-        with store.open_output_stream(f"{name}.mono", compression=None) as stream:
-            put(first)
-            for batch in batches:
-                put(batch)
-            stream.write(whole.flush())
-        blocks, held = [], []
-        with store.open_input_stream(f"{name}.mono", compression=None) as source, store.open_output_stream(f"{name}.warc.gz", compression=None) as sink, store.open_output_stream(f"{name}.idx", compression=None) as index:
-            for entry in normalise(source, sink, level):
-                index.write(("%d\t%d\t%s\t%s\n" % entry).encode())
-                held.append(entry)
-                if len(held) == block:
-                    blocks.append((held[0][0], entry[0] + entry[1], len(held)))
-                    held = []
-        if held:
-            blocks.append((held[0][0], held[-1][0] + held[-1][1], len(held)))
-        store.delete_file(f"{name}.mono")
+        try:
+            with store.open_output_stream(f"{name}.mono", compression=None) as stream:
+                put(first)
+                for batch in batches:
+                    put(batch)
+                stream.write(whole.flush())
+            blocks, held = [], []
+            with store.open_input_stream(f"{name}.mono", compression=None) as source, store.open_output_stream(f"{name}.warc.gz", compression=None) as sink, store.open_output_stream(f"{name}.idx", compression=None) as index:
+                for entry in normalise(source, sink, level):
+                    index.write(("%d\t%d\t%s\t%s\n" % entry).encode())
+                    held.append(entry)
+                    if len(held) == block:
+                        blocks.append((held[0][0], entry[0] + entry[1], len(held)))
+                        held = []
+            if held:
+                blocks.append((held[0][0], held[-1][0] + held[-1][1], len(held)))
+        finally:
+            if store.get_file_info(f"{name}.mono").type != fs.FileType.NotFound:
+                store.delete_file(f"{name}.mono")
         begin, end, records = zip(*blocks, strict=True)
         yield pa.RecordBatch.from_arrays([pa.array([f"{path}/{posixpath.basename(name)}.warc.gz"] * len(blocks)), pa.array(begin, pa.int64()), pa.array(end, pa.int64()), pa.array(records, pa.int32())], names=["archive", "begin", "end", "records"])
 
     return pages.select("page_id", "url", "html", "payload_digest", "refers_to").mapInArrow(write, "archive string, begin long, end long, records int")
 
 
+def remove_orphans(blocks: DataFrame, path: str) -> int:
+    """Delete the files below ``path`` that attempts without a row in ``blocks`` left; returns their number.
+
+    Names are one for each partition that was written.
+    """
+    store, folder = _place(path)
+    kept = {posixpath.basename(r.archive).split(".")[0] for r in blocks.select("archive").distinct().toLocalIterator()}
+    found = store.get_file_info(fs.FileSelector(folder, allow_not_found=True))
+    lost = [f.path for f in found if f.base_name.split(".")[0] not in kept]
+    for name in lost:
+        store.delete_file(name)
+    return len(lost)
+
+
 RECORD_SCHEMA = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long"
 
 
@@ -221,23 +239,31 @@ def mark_revisits(pages: DataFrame, least: int = LEAST_REVISIT) -> DataFrame:
     """``pages`` (page_id, url, html) with payload_digest and refers_to.
 
     Of pages with equal payloads of ``least`` bytes or more, those with the largest page_id are stored, others refer to it; a
-    null html is an empty payload. Rows that repeat the largest page_id are all stored, as are groups without any page_id.
+    null html is an empty payload. Rows that repeat the largest page_id are all stored, as are groups without any page_id; an empty
+    table gives none, other columns are not looked at, and texts may be of any length.
     """
     html = F.coalesce(F.col("html"), F.lit(""))
     pages = pages.select("page_id", "url", html.alias("html"), F.sha1(html.cast("binary")).alias("payload_digest"), F.octet_length(html).alias("__n"))
-    stored = (
-        pages.filter(F.col("__n") >= least).groupBy(F.col("payload_digest").alias("__key"))
-        .agg(F.max("page_id").alias("__stored"), F.count("*").alias("__many")).filter("__many > 1").select("__key", "__stored")
-    )
-    # small payloads never match: each takes a key of its own, so that none of them makes a hot one
-    key = F.when(F.col("__n") >= least, F.col("payload_digest")).otherwise(F.concat_ws(":", F.lit("small"), "page_id", "url"))
-    return pages.withColumn("__key", key).join(stored, "__key", "left").select(
-        "page_id", "url", "html", "payload_digest", F.when(~F.col("__stored").eqNullSafe(F.col("page_id")), F.col("__stored")).alias("refers_to")
-    )
+    # digests travel alone; a text is moved by its own page and payload, so that a popular payload is no hot key
+    marks = pages.filter(F.col("__n") >= least).select("page_id", "payload_digest")
+    groups = materialize(marks.groupBy("payload_digest").agg(F.max("page_id").alias("__stored"), F.count("*").alias("__many")).filter("__many > 1 AND __stored IS NOT NULL"), "payloads")
+    known = join_by_groups(marks, groups, "payload_digest", "__many", groups.agg(F.coalesce(F.sum("__many"), F.lit(0))).first()[0])
+    others = known.filter(~F.col("__stored").eqNullSafe(F.col("page_id"))).distinct().select(F.col("page_id").alias("__page"), F.col("payload_digest").alias("__digest"), F.col("__stored").alias("refers_to"))
+    same = pages["page_id"].eqNullSafe(F.col("__page")) & (pages["payload_digest"] == F.col("__digest"))
+    return pages.join(others, same, "left").select("page_id", "url", "html", "payload_digest", "refers_to")
 
 
 def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All ``pages`` written as whole-file gzip WARCs, normalised, and read back member by member."""
     path = fresh_path(spark, "warc")
     blocks = materialize(write_archives(mark_revisits(table(spark, sf_dir, "pages")), path), "warc-blocks")
+    remove_orphans(blocks, path)
     return read_archives(blocks.repartition(spark.sparkContext.defaultParallelism * 4, "archive", "begin"))
+
+
+OP10_SQL = f"""
+WITH p AS (SELECT page_id, coalesce(html, '') AS html FROM pages),
+d AS (SELECT page_id, CAST(strlen(html) AS BIGINT) AS payload_bytes, sha1(html) AS payload_digest FROM p),
+g AS (SELECT *, CASE WHEN payload_bytes >= {LEAST_REVISIT} THEN max(page_id) OVER (PARTITION BY payload_digest, payload_bytes >= {LEAST_REVISIT}) END AS stored FROM d)
+SELECT page_id, payload_bytes, payload_digest, CASE WHEN stored <> page_id THEN 'revisit' ELSE 'response' END AS record_type, CASE WHEN stored <> page_id THEN stored END AS refers_to FROM g
+"""

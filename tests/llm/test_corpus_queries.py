@@ -50,3 +50,33 @@ def test_held_out_folds(spark, sf):
 
     rows = op5_quality(spark, sf).collect()
     assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1) and r.predicted == int(r.score >= 0.5) for r in rows)
+
+
+def test_revisits_equal_sql(spark, sf, tmp_path):
+    duckdb = pytest.importorskip("duckdb")
+    import __spark_entry__ as entry
+    from pyspark.sql import functions as F
+
+    pages = spark.read.parquet(f"{sf}/pages.parquet")
+    copies = pages.filter("page_id % 3 = 0").withColumn("page_id", F.col("page_id") + 1000).union(pages.filter("page_id % 9 = 0").withColumn("page_id", -F.col("page_id") - 1))
+    pages.union(copies).coalesce(1).write.parquet(str(tmp_path / "pages.parquet"))
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW pages AS SELECT * FROM read_parquet('{tmp_path}/pages.parquet/*.parquet')")
+    got = entry.queries()["op10_warc"](spark, str(tmp_path)).toPandas().sort_values("page_id").reset_index(drop=True)
+    want = con.execute(entry.oracle_sql()["op10_warc"]).df().sort_values("page_id").reset_index(drop=True)
+    pd.testing.assert_frame_equal(got[sorted(got.columns)], want[sorted(want.columns)], check_dtype=False)
+    assert (got.record_type == "revisit").any()
+
+
+def test_stages_keep_columns_of_any_name(spark, sf):
+    import corpus_pipeline
+    from pyspark.sql import functions as F
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    clashing = docs.withColumns({"score": F.col("doc_id") * 0.5, "n_words": F.lit(77), "hit_items": F.lit("x"), "hit_ranges": F.lit(1.5), "fp": F.lit("f"), "h": F.lit(2), "digest": F.lit(3), "component": F.lit("c")})
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        kept = stage(spark, clashing, sf)
+        assert kept.columns == clashing.columns, name
+        assert kept.filter("score <> doc_id * 0.5").count() == 0
+        assert {tuple(r) for r in kept.select("n_words", "hit_items", "hit_ranges", "fp", "h", "digest", "component").distinct().collect()} == {(77, "x", 1.5, "f", 2, 3, "c")}
+        assert stage(spark, clashing.limit(0), sf).count() == 0
