@@ -8,6 +8,8 @@ order is one random permutation and shards are equal cuts of it: their record co
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
+from operator import add
 
 import numpy as np
 import pyarrow as pa
@@ -16,10 +18,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import fresh_path, plan_bytes, table
+from .common import fresh_path, table
 
-#: Text that a decoded row may take per byte of compressed input; only the number of buckets depends on it.
-EXPANSION = 3
 #: Most buckets, and so most (bucket, count) rows that reach the driver: 16 MB.
 MOST_BUCKETS = 1 << 20
 
@@ -39,24 +39,30 @@ def cut_points(total: int, n_shards: int) -> np.ndarray:
     return np.array([s * total // n_shards for s in range(n_shards + 1)], dtype=np.int64)
 
 
+def record_bytes(records: DataFrame) -> int:
+    """Bytes of all records: text and binary columns as they are, eight for each other one."""
+    sizes = [F.coalesce(F.octet_length(n), F.lit(0)).cast("long") if t in ("string", "binary") else F.lit(8).cast("long") for n, t in records.dtypes]
+    return records.agg(F.coalesce(F.sum(reduce(add, sizes)), F.lit(0))).first()[0] if sizes else 0
+
+
 def bucket_of(columns: list[str], n_buckets: int, seed: int) -> Column:
     return F.pmod(F.xxhash64(F.lit(seed), *columns), F.lit(n_buckets)).cast("int")
 
 
 def shuffle_into_shards(
-    records: DataFrame, path: str, n_shards: int = 24, seed: int = 20, bucket_bytes: int = 48 << 20, key: tuple[str, ...] = ("doc_id", "text"), n_buckets: int | None = None
+    records: DataFrame, path: str, n_shards: int = 24, seed: int = 20, bucket_bytes: int = 32 << 20, key: tuple[str, ...] = ("doc_id", "text"), n_buckets: int | None = None
 ) -> DataFrame:
     """Write ``records`` to ``path`` as Parquet folders ``shard=0`` .. ``shard=n_shards-1`` and return the written table.
 
     The table has the columns of ``records`` and ``shard`` int, ``slot`` long (0, 1, .. without gaps in each shard; files keep
     that order). Columns of ``records`` that are named shard or slot are replaced. ``key``: columns that scatter the records;
     rows that agree in them meet in one bucket, so take all that tell records apart. Null keys, null texts and repeated rows
-    are records like any other; an empty input gives an empty table. ``bucket_bytes`` is the memory that a bucket takes.
-    The number of rows in each bucket (at most ``MOST_BUCKETS`` pairs) is all that reaches the driver.
+    are records like any other; an empty input gives an empty table. A bucket takes ``bucket_bytes`` of text on average: their
+    number follows from the records alone, so equal records are shuffled alike whatever files hold them. The number of rows in each bucket (at most ``MOST_BUCKETS`` pairs) is all that reaches the driver.
     """
     spark = records.sparkSession
     records = records.drop("shard", "slot", "__bucket", "__order")
-    n_buckets = n_buckets or int(min(MOST_BUCKETS, max(n_shards // 2, plan_bytes(records) * EXPANSION // bucket_bytes + 1)))
+    n_buckets = n_buckets or min(MOST_BUCKETS, record_bytes(records) // bucket_bytes + 1)
     bucket = bucket_of(list(key), n_buckets, seed)
     counts = np.zeros(n_buckets + 1, dtype=np.int64)
     for b, n in records.groupBy(bucket.alias("b")).count().collect():
