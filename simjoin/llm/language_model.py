@@ -1,16 +1,20 @@
 """Language-model scores by deleted interpolation.
 
-Maximum-likelihood estimates of n-grams of each order and a uniform share are mixed with weights that depend on how often the
-longest known context occurs. The weights come from expectation-maximisation on training documents that are held back from
-the counts.
-
-Texts are numbered in blocks of a few megabytes. A block asks for each of its distinct n-grams once, by hash; the task that
-owns a range of hashes adds up the counts of all blocks and answers each. No key has more rows than there are blocks, so
-frequent words and pairs make no hot task, and what is shuffled is packed arrays.
+The estimate of a token after its context is a mixture of the maximum-likelihood estimate there and the estimate after a context
+that is one word shorter; below words lies a uniform share. The weight of a mixture depends on how often the context occurs
+(a bucket for each octave), and is learned by expectation-maximisation on training documents that are held back from the counts.
+
+Texts are numbered in blocks of a few megabytes. A block asks for each of its distinct n-grams once, by hash; the task that owns
+a range of hashes adds up the counts of all blocks and answers each. No key has more rows than there are blocks, so frequent
+words and pairs make no hot task, and what is shuffled is packed arrays. There are ``MOST_OWNERS`` owners at most: the rows of
+this exchange grow with the blocks alone, and an owner of many n-grams goes through its range in slices that lie on scratch disk.
+From triples of words on, a block asks only for those whose both parts are in other blocks too: a part that is nowhere else makes
+the count of the whole a matter of the block.
 """
 
 from __future__ import annotations
 
+import tempfile
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -24,12 +28,14 @@ from pyspark.sql import functions as F
 
 from .common import crc_remainder, materialize, table, text_slices
 
-#: Text bytes in a block; distinct n-grams that one task adds up, roughly.
-BLOCK_BYTES, TASK_GRAMS = 6 << 20, 1_000_000
+#: Text bytes in a block; distinct n-grams that an owner adds up at once, roughly; owners; bytes that a slice keeps in memory.
+BLOCK_BYTES, TASK_GRAMS, MOST_OWNERS, IN_MEMORY = 5 << 20, 1_000_000, 512, 32 << 20
 #: Remainders of crc32(doc_id) mod 7: never learned from; learned from, but held back while weights are learned.
 FOLDS, HELD_OUT, HELD_BACK = 7, 2, 3
+#: Words of the longest n-grams.
+ORDER = 3
 #: Cells per octave in which likelihood ratios of held-back tokens are counted.
-CELLS = 8
+CELLS = 64
 _START = np.uint64(0x9AE16A3B2F90404F)  # hash of the place before a text
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 
@@ -137,58 +143,142 @@ def _owner_cuts(hashes: np.ndarray, n: int) -> np.ndarray:
     return np.concatenate([[0], np.searchsorted(hashes, bounds), [len(hashes)]])
 
 
-def count_grams(blocks: DataFrame, order: int, owners: int) -> DataFrame:
-    """Answers to blocks: (block, level, owner, every binary, kept binary) with the training counts of the n-grams that the block
-    holds in the owner's range, in their order; kept (for held-back blocks) leaves held-back documents out. A row with block
-    null carries the number of distinct training n-grams of the level in ``distinct``."""
+class _Slice:
+    """Arrays of one kind, one after the other: in memory, or in a scratch file of the task once they are large."""
+
+    def __init__(self, dtype: str):
+        self.dtype, self.file, self.n = np.dtype(dtype), tempfile.SpooledTemporaryFile(max_size=IN_MEMORY), 0
+
+    def add(self, a: np.ndarray) -> None:
+        self.file.write(a.astype(self.dtype, copy=False).tobytes())
+        self.n += len(a)
+
+    def read(self, start: int = 0, stop: int | None = None) -> np.ndarray:
+        stop = self.n if stop is None else stop
+        self.file.seek(start * self.dtype.itemsize)
+        return np.frombuffer(self.file.read((stop - start) * self.dtype.itemsize), self.dtype)
+
+
+PACKET_SCHEMA = "owner int, block long, held_back boolean, level int, keys binary, counts binary"
+ANSWER_SCHEMA = "block long, level int, owner int, every binary, kept binary, distinct long"
+
+
+def _packets(block: int, held_back: bool, level: int, keys: np.ndarray, counts: np.ndarray, owners: int) -> pa.RecordBatch:
+    """What a block asks of each owner: sorted keys and the block's own training counts."""
+    cuts = _owner_cuts(keys, owners)
+    spans = [(k, int(i), int(j)) for k, (i, j) in enumerate(zip(cuts, cuts[1:], strict=False)) if i < j]
+    return pa.RecordBatch.from_arrays(
+        [pa.array([k for k, _, _ in spans], pa.int32()), pa.array([block] * len(spans), pa.int64()), pa.array([held_back] * len(spans), pa.bool_()), pa.array([level] * len(spans), pa.int32()),
+         pa.array([pack_sorted(keys[i:j]) for _, i, j in spans], pa.binary()), pa.array([pack(counts[i:j].astype("<u4")) for _, i, j in spans], pa.binary())],
+        names=["owner", "block", "held_back", "level", "keys", "counts"],
+    )
+
+
+def first_packets(blocks: DataFrame, order: int, owners: int) -> DataFrame:
+    """Packets of all words and word pairs of the blocks."""
 
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in batch.to_pylist():
-                grams, sizes, folds = _read_block(row, order)
-                learned = np.repeat(folds != HELD_OUT, sizes)
-                for level in range(order):
-                    counts = np.bincount(grams.at[level][learned], minlength=len(grams.hashes[level])).astype("<u4")
-                    cuts = _owner_cuts(grams.hashes[level], owners)
-                    spans = [(k, int(i), int(j)) for k, (i, j) in enumerate(zip(cuts, cuts[1:], strict=False)) if i < j]
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array([k for k, _, _ in spans], pa.int32()), pa.array([row["block"]] * len(spans)), pa.array([row["held_back"]] * len(spans)), pa.array([level] * len(spans), pa.int32()),
-                         pa.array([pack_sorted(grams.hashes[level][i:j]) for _, i, j in spans], pa.binary()), pa.array([pack(counts[i:j]) for _, i, j in spans], pa.binary())],
-                        names=["owner", "block", "held_back", "level", "keys", "counts"],
-                    )
+                grams, sizes, folds = _read_block(row, min(order, 2))
+                for level, own in enumerate(_own_counts(grams, sizes, folds)):
+                    yield _packets(row["block"], row["held_back"], level, grams.hashes[level], own, owners)
+
+    return blocks.mapInArrow(ask, PACKET_SCHEMA)
+
+
+def answer_packets(packets: DataFrame, owners: int, slices: int) -> DataFrame:
+    """Answers to blocks (``ANSWER_SCHEMA``): the training counts of a packet's n-grams, in their order, doubled, and one more for
+    those that several blocks hold; kept (for held-back blocks) are the counts without held-back documents. A row with block null carries the number of distinct training n-grams of a level.
+
+    An owner deals its packets into ``slices`` ranges of hashes and adds up one range at a time.
+    """
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        by_level: dict[int, list[dict]] = {}
+        asked: dict[int, list[tuple[int, bool]]] = {}
+        ends: dict[int, list[list[int]]] = {}
+        held: dict[int, list[tuple[_Slice, _Slice]]] = {}
+        owner = None
         for batch in batches:
             for row in batch.to_pylist():
-                by_level.setdefault(row["level"], []).append(row)
-        for level in sorted(by_level):
-            rows = by_level.pop(level)
-            keys = [unpack_sorted(r.pop("keys")) for r in rows]
-            ends = np.cumsum([len(k) for k in keys])
-            grams, where = np.unique(np.concatenate(keys), return_inverse=True)
-            del keys
-            every, back = np.zeros(len(grams), np.int64), np.zeros(len(grams), np.int64)
-            spans = list(zip([0, *ends[:-1].tolist()], ends.tolist(), strict=True))
-            for r, (i, j) in zip(rows, spans, strict=True):
-                counts = unpack(r["counts"], "<u4")
-                every[where[i:j]] += counts
-                if r["held_back"]:
-                    back[where[i:j]] += counts
-            for r, (i, j) in zip(rows, spans, strict=True):
-                own = where[i:j]
-                kept = pack((every[own] - back[own]).astype("<i8")) if r["held_back"] else None
-                yield out([r["block"]], level, r["owner"], pack(every[own].astype("<i8")), kept, None)
-            yield out([None], level, rows[0]["owner"], None, None, int((every > 0).sum()))
-
-    def out(block: list, level: int, owner: int, every: bytes | None, kept: bytes | None, distinct: int | None) -> pa.RecordBatch:
+                owner, level = row["owner"], row["level"]
+                asked.setdefault(level, []).append((row["block"], row["held_back"]))
+                parts = held.setdefault(level, [(_Slice("<u8"), _Slice("<u4")) for _ in range(slices)])
+                keys, counts = unpack_sorted(row["keys"]), unpack(row["counts"], "<u4")
+                low, high = (owner << 64) // owners, ((owner + 1) << 64) // owners
+                bounds = np.array([low + (high - low) * i // slices for i in range(1, slices)], dtype=np.uint64)
+                cuts = [0, *np.searchsorted(keys, bounds).tolist(), len(keys)]
+                for (k, c), i, j in zip(parts, cuts, cuts[1:], strict=False):
+                    k.add(keys[i:j])
+                    c.add(counts[i:j])
+                ends.setdefault(level, []).append([k.n for k, _ in parts])
+        for level in sorted(asked):
+            back = np.array([b for _, b in asked[level]])
+            stops = np.array(ends[level])
+            totals, distinct = [], 0
+            for i, (k, c) in enumerate(held.pop(level)):
+                sizes = np.diff(stops[:, i], prepend=0)
+                grams, where = np.unique(k.read(), return_inverse=True)
+                own = c.read().astype(np.float64)
+                every = np.bincount(where, own, len(grams)).astype(np.int64)
+                kept = every - np.bincount(where, own * np.repeat(back, sizes), len(grams)).astype(np.int64)
+                distinct += int((every > 0).sum())
+                totals.append((_Slice("<i8"), _Slice("<i8")))
+                totals[-1][0].add((2 * every + (np.bincount(where) > 1))[where])
+                totals[-1][1].add(kept[where])
+            for n, (block, held_back) in enumerate(asked[level]):
+                spans = [(int(stops[n - 1, i]) if n else 0, int(stops[n, i])) for i in range(slices)]
+                both = [pack(np.concatenate([t[x].read(*span) for t, span in zip(totals, spans, strict=True)])) for x in range(1 + held_back)]
+                yield out(block, level, owner, both[0], both[1] if held_back else None, None)
+            yield out(None, level, owner, None, None, distinct)
+
+    def out(block: int | None, level: int, owner: int, every: bytes | None, kept: bytes | None, distinct: int | None) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays(
-            [pa.array(block, pa.int64()), pa.array([level], pa.int32()), pa.array([owner], pa.int32()), pa.array([every], pa.binary()), pa.array([kept], pa.binary()), pa.array([distinct], pa.int64())],
+            [pa.array([block], pa.int64()), pa.array([level], pa.int32()), pa.array([owner], pa.int32()), pa.array([every], pa.binary()), pa.array([kept], pa.binary()), pa.array([distinct], pa.int64())],
             names=["block", "level", "owner", "every", "kept", "distinct"],
         )
 
-    asked = blocks.mapInArrow(ask, "owner int, block long, held_back boolean, level int, keys binary, counts binary")
-    return asked.repartitionById(owners, "owner").mapInArrow(answer, "block long, level int, owner int, every binary, kept binary, distinct long")
+    return packets.repartitionById(owners, "owner").mapInArrow(answer, ANSWER_SCHEMA)
+
+
+def _own_counts(grams: Grams, sizes: np.ndarray, folds: np.ndarray) -> list[np.ndarray]:
+    """The block's training counts of the n-grams of each order."""
+    learned = np.repeat(folds != HELD_OUT, sizes)
+    return [np.bincount(at[learned], minlength=len(h)) for at, h in zip(grams.at, grams.hashes, strict=True)]
+
+
+def _asked(grams: Grams, level: int, shared: np.ndarray) -> np.ndarray:
+    """Which n-grams of a level above word pairs a block asks for: those whose first and last parts, n-grams of the level below,
+    are in other blocks too (``shared``). The first n-gram of a text is that of the level below."""
+    part = grams.at[level - 1]
+    both = np.zeros(len(part), bool)
+    both[1:] = shared[part[:-1]] & shared[part[1:]]
+    both[grams.first] = False
+    out = np.zeros(len(grams.hashes[level]), bool)
+    out[grams.at[level][both]] = True
+    return out
+
+
+def _resolved(grams: Grams, sizes: np.ndarray, folds: np.ndarray, answers: list[dict]) -> tuple[list[np.ndarray], list[np.ndarray], list[np.ndarray]]:
+    """For all n-grams of a block: training counts, those without held-back documents (of held-back blocks), and whether other
+    blocks hold them."""
+    every, kept, shared = [], [], []
+    for level, own in enumerate(_own_counts(grams, sizes, folds)):
+        total, rest, others = own.astype(np.int64), np.zeros(len(own), np.int64), np.zeros(len(own), bool)
+        wanted = np.ones(len(own), bool) if level < 2 else _asked(grams, level, shared[-1])
+        if level > 1:
+            here, below = (grams.at[x][grams.first] for x in (level, level - 1))
+            for target, source in ((total, every), (rest, kept), (others, shared)):
+                target[here] = source[-1][below]
+        mine = sorted((r for r in answers if r["level"] == level), key=lambda r: r["owner"])
+        if wanted.any():
+            coded = np.concatenate([unpack(r["every"], "<i8") for r in mine])
+            total[wanted], others[wanted] = coded >> 1, coded & 1 == 1
+            if mine[0]["kept"] is not None:
+                rest[wanted] = np.concatenate([unpack(r["kept"], "<i8") for r in mine])
+        for target, source in ((every, total), (kept, rest), (shared, others)):
+            target.append(source)
+    return every, kept, shared
 
 
 @dataclass
@@ -200,80 +290,59 @@ class Corpus:
     kept_texts: int
 
 
-def _estimates(grams: Grams, counts: list[np.ndarray], tokens: int, texts: int, vocabulary: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """For each distinct longest n-gram by token: likelihoods (uniform, order 1, order 2, ..), level and count of its longest known context."""
+def _estimates(grams: Grams, counts: list[np.ndarray], tokens: int, texts: int) -> tuple[np.ndarray, np.ndarray]:
+    """For each token and order: the maximum-likelihood estimate after its context, and how often that occurs (0: unknown)."""
     n = len(grams.first)
-    shares = np.zeros((n, len(counts) + 1))
-    shares[:, 0] = 1 / (vocabulary + 1)
-    shares[:, 1] = counts[0][grams.at[0]] / max(1, tokens)
-    level, context = np.zeros(n, np.int64), np.full(n, tokens, dtype=np.int64)
+    likely, context = np.zeros((len(counts), n)), np.zeros((len(counts), n), np.int64)
+    context[0] = tokens
     for k in range(1, len(counts)):
-        before = np.empty(n, np.int64)
-        before[1:] = counts[k - 1][grams.at[k - 1][:-1]]
-        before[grams.first] = texts
-        known = before > 0
-        shares[known, k + 1] = counts[k][grams.at[k]][known] / before[known]
-        level[known], context[known] = k, before[known]
-    return shares, level, context
+        context[k, 1:] = counts[k - 1][grams.at[k - 1][:-1]]
+        context[k, grams.first] = texts
+    for k, own in enumerate(counts):
+        np.divide(own[grams.at[k]], context[k], out=likely[k], where=context[k] > 0)
+    return likely, context
 
 
-def _buckets(level: np.ndarray, context: np.ndarray) -> np.ndarray:
-    """Bucket of a context: its level and the octave of its count."""
-    return level * 64 + np.log2(np.maximum(context, 1)).astype(np.int64)
+def _buckets(context: np.ndarray) -> np.ndarray:
+    """The octave of a context's count; those of unknown contexts mean nothing."""
+    return np.log2(np.maximum(context, 1)).astype(np.int64)
 
 
-def learn_weights(cells: list[tuple[int, list[float], int]], order: int, rounds: int = 60) -> dict[int, np.ndarray]:
-    """Mixture weights of each bucket by expectation-maximisation over cells (bucket, likelihood ratios to the uniform share, tokens).
+def mixed(likely: np.ndarray, context: np.ndarray, weights: list[np.ndarray], vocabulary: int) -> np.ndarray:
+    """Each token's likelihood by as many orders as there are ``weights`` (by bucket), above the uniform share."""
+    out = np.full(likely.shape[1], 1 / (vocabulary + 1))
+    for k, table_ in enumerate(weights):
+        w = np.where(context[k] > 0, table_[_buckets(context[k])], 0.0)
+        out = w * likely[k] + (1 - w) * out
+    return out
 
-    Components above a bucket's level have no weight. Half a token for each component keeps every weight above 0.
-    """
-    weights: dict[int, np.ndarray] = {}
+
+def learn_weights(cells: list[tuple[int, float, int]], rounds: int = 60) -> np.ndarray:
+    """Weights of a mixture by bucket, by expectation-maximisation over cells (bucket, ratio of its likelihood to that of the
+    shorter context, tokens). Half a token for either side keeps a weight inside 0 and 1; a bucket without tokens takes the
+    weight of the nearest one (ties to the smaller), or one half."""
+    found: dict[int, float] = {}
     for bucket in sorted({c[0] for c in cells}):
-        own = [c for c in cells if c[0] == bucket]
-        ratios, n = np.array([c[1] for c in own]), np.array([c[2] for c in own], dtype=np.float64)
-        open_ = np.arange(order + 1) <= bucket // 64 + 1
-        w = open_ / open_.sum()
+        ratio, n = np.array([(c[1], c[2]) for c in cells if c[0] == bucket], dtype=np.float64).T
+        w = 0.5
         for _ in range(rounds):
-            mixed = ratios * w
-            w = np.where(open_, (n[:, None] * mixed / mixed.sum(axis=1, keepdims=True)).sum(axis=0) + 0.5, 0)
-            w /= w.sum()
-        weights[bucket] = w
-    return weights
-
-
-def weight_table(weights: dict[int, np.ndarray], order: int) -> np.ndarray:
-    """Weights by bucket number; a bucket without held-back tokens takes those of the nearest one of its level, or equal ones."""
-    table_ = np.zeros((order * 64, order + 1))
-    for b in range(order * 64):
-        near = min((k for k in weights if k // 64 == b // 64), key=lambda k: (abs(k - b), k), default=None)
-        open_ = np.arange(order + 1) <= b // 64 + 1
-        table_[b] = weights[near] if near is not None else open_ / open_.sum()
-    return table_
-
-
-def _gather(rows: list[dict], order: int, column: str) -> tuple[dict, Grams, np.ndarray, np.ndarray, list[np.ndarray]]:
-    """A block's row, its n-grams, text sizes and folds, and the answered counts of each level."""
-    block = next(r for r in rows if r["words"] is not None)
-    grams, sizes, folds = _read_block(block, order)
-    counts = []
-    for level in range(order):
-        parts = [unpack(r[column], "<i8") for r in sorted((r for r in rows if r["words"] is None and r["level"] == level), key=lambda r: r["owner"])]
-        counts.append(np.concatenate(parts) if parts else np.empty(0, np.int64))
-        if len(counts[-1]) != len(grams.hashes[level]):
-            raise ValueError(f"block {block['block']}: {len(counts[-1])} counts for {len(grams.hashes[level])} n-grams")
-    return block, grams, sizes, folds, counts
-
-
-def _with_answers(blocks: DataFrame, answers: DataFrame, back: bool | None) -> DataFrame:
-    """Blocks and their answers under one grouping column; ``back``: held-back blocks alone."""
-    own = blocks.select("block", "held_back", "docs", "words", "hashes")
-    got = answers.filter("block is not null").select("block", "level", "owner", "every", "kept")
+            w = float(((n * w * ratio / (w * ratio + 1 - w)).sum() + 0.5) / (n.sum() + 1))
+        found[bucket] = w
+    return np.array([found[min(found, key=lambda k: (abs(k - b), k))] if found else 0.5 for b in range(64)])
+
+
+ZERO = -(1 << 20)  # the cell of a likelihood of 0
+
+
+def _with_answers(blocks: DataFrame, answers: DataFrame, back: bool = False):
+    """Blocks and their answers, grouped together; ``back``: held-back blocks alone."""
+    got = answers.filter("block IS NOT NULL").select("block", "level", "owner", "every", "kept")
     if back:
-        own, got = own.filter("held_back"), got.filter("kept is not null")
-    return own.unionByName(got, allowMissingColumns=True)
+        blocks, got = blocks.filter("held_back"), got.filter("kept IS NOT NULL")
+    return blocks.groupBy("block").cogroup(got.groupBy("block"))
 
 
-def score_texts(docs: DataFrame, order: int = 2, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def score_texts(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """Scores of all ``docs`` (doc_id, text) by a model of those outside the held-out fold.
 
     Returns doc_id, held_out boolean, n_tokens, n_known, train_tokens long, base_score, score double: ``base_score`` is add-one
@@ -287,30 +356,54 @@ def score_texts(docs: DataFrame, order: int = 2, block_bytes: int = BLOCK_BYTES)
     sizes = blocks.select("n_tokens", F.explode("docs").alias("d")).select("d.size", "d.fold")
     learned, kept = F.col("fold") != HELD_OUT, ~F.col("fold").isin(HELD_OUT, HELD_BACK)
     totals = sizes.agg(*[F.coalesce(F.sum(F.when(w, x)), F.lit(0)).alias(n) for w, x, n in ((learned, F.col("size"), "tokens"), (learned, F.lit(1), "texts"), (kept, F.col("size"), "kept_tokens"), (kept, F.lit(1), "kept_texts"), (F.lit(True), F.col("size"), "all"))]).first()
-    owners = max(8, -(-totals["all"] // TASK_GRAMS))
-    answers = materialize(count_grams(blocks, order, owners), "lm-counts")
-    vocabulary = answers.filter("block is null and level = 0").agg(F.sum("distinct")).first()[0] or 0
+    owners = int(min(MOST_OWNERS, max(8, -(-totals["all"] // TASK_GRAMS))))
+    slices = max(1, -(-totals["all"] // (owners * TASK_GRAMS)))
+    answers = materialize(answer_packets(first_packets(blocks, order, owners), owners, slices), "lm-counts")
+    vocabulary = answers.filter("block IS NULL AND level = 0").agg(F.sum("distinct")).first()[0] or 0
     corpus = Corpus(totals.tokens, totals.texts, vocabulary, totals.kept_tokens, totals.kept_texts)
 
-    def cells(table_: pa.Table) -> pa.Table:
-        _, grams, _, _, counts = _gather(table_.to_pylist(), order, "kept")
-        shares, level, context = _estimates(grams, counts, corpus.kept_tokens, corpus.kept_texts, corpus.vocabulary)
-        with np.errstate(divide="ignore"):
-            octaves = np.log2(shares[:, 1:] / shares[:, :1])
-        coded = np.where(np.isinf(octaves), -(1 << 20), np.round(octaves * CELLS)).astype(np.int64)
-        unique, n = np.unique(np.column_stack([_buckets(level, context), coded]), axis=0, return_counts=True)
-        return pa.table({"bucket": pa.array(unique[:, 0]), "ratios": pa.array(list(unique[:, 1:]), pa.list_(pa.int64())), "n": pa.array(n.astype(np.int64))})
-
-    counted = _with_answers(blocks, answers, True).groupBy("block").applyInArrow(cells, "bucket long, ratios array<long>, n long").groupBy("bucket", "ratios").agg(F.sum("n").alias("n"))
-    # cells are ratios in eighths of an octave: their number has a bound that texts do not move
-    rows = [(r.bucket, [1.0, *(0.0 if x == -(1 << 20) else 2.0 ** (x / CELLS) for x in r.ratios)], r.n) for r in counted.collect()]
-    mixing = spark.sparkContext.broadcast(weight_table(learn_weights(sorted(rows), order), order))
-
-    def score(table_: pa.Table) -> pa.Table:
-        block, grams, sizes_, folds, counts = _gather(table_.to_pylist(), order, "every")
-        shares, level, context = _estimates(grams, counts, corpus.tokens, corpus.texts, corpus.vocabulary)
+    def more(level: int):
+        def ask(left: pa.Table, right: pa.Table) -> pa.Table:
+            row = left.to_pylist()[0]
+            grams, sizes_, folds = _read_block(row, level + 1)
+            below = Grams(grams.hashes[:-1], grams.at[:-1], grams.first)
+            wanted = _asked(grams, level, _resolved(below, sizes_, folds, right.to_pylist())[2][-1])
+            own = _own_counts(grams, sizes_, folds)[level]
+            return pa.Table.from_batches([_packets(row["block"], row["held_back"], level, grams.hashes[level][wanted], own[wanted], owners)])
+
+        return ask
+
+    for level in range(2, order):
+        packets = _with_answers(blocks, answers).applyInArrow(more(level), PACKET_SCHEMA)
+        answers = answers.unionByName(materialize(answer_packets(packets, owners, slices), "lm-counts"))
+
+    def cells(weights: list[np.ndarray]):
+        def count(left: pa.Table, right: pa.Table) -> pa.Table:
+            grams, sizes_, folds = _read_block(left.to_pylist()[0], order)
+            _, counts, _ = _resolved(grams, sizes_, folds, right.to_pylist())
+            likely, context = _estimates(grams, counts, corpus.kept_tokens, corpus.kept_texts)
+            known, level = context[len(weights)] > 0, len(weights)
+            shorter = mixed(likely, context, weights, corpus.vocabulary)[known]
+            with np.errstate(divide="ignore"):
+                octaves = np.log2(likely[level][known] / shorter)
+            coded = np.where(np.isinf(octaves), ZERO, np.round(octaves * CELLS)).astype(np.int64)
+            unique, n = np.unique(np.column_stack([_buckets(context[level][known]), coded]), axis=0, return_counts=True)
+            return pa.table({"bucket": pa.array(unique[:, 0]), "cell": pa.array(unique[:, 1]), "n": pa.array(n.astype(np.int64))})
+
+        return count
+
+    weights: list[np.ndarray] = []
+    for _ in range(order):
+        # a cell is a sixty-fourth of an octave: their number has a bound that texts do not move
+        counted = _with_answers(blocks, answers, True).applyInArrow(cells(list(weights)), "bucket long, cell long, n long").groupBy("bucket", "cell").agg(F.sum("n").alias("n"))
+        weights.append(learn_weights(sorted((r.bucket, 0.0 if r.cell == ZERO else 2.0 ** (r.cell / CELLS), r.n) for r in counted.collect())))
+
+    def score(left: pa.Table, right: pa.Table) -> pa.Table:
+        block = left.to_pylist()[0]
+        grams, sizes_, folds = _read_block(block, order)
+        counts, _, _ = _resolved(grams, sizes_, folds, right.to_pylist())
         words = counts[0][grams.at[0]]
-        logs = np.log10((shares * mixing.value[_buckets(level, context)]).sum(axis=1))
+        logs = np.log10(mixed(*_estimates(grams, counts, corpus.tokens, corpus.texts), weights, corpus.vocabulary))
         base = np.log10((words + 1.0) / (corpus.tokens + corpus.vocabulary + 1))
         starts = np.cumsum(sizes_) - sizes_
         add = lambda x: pa.array(np.add.reduceat(x, starts))
@@ -319,9 +412,10 @@ def score_texts(docs: DataFrame, order: int = 2, block_bytes: int = BLOCK_BYTES)
              "train_tokens": pa.array([corpus.tokens] * len(sizes_), pa.int64()), "base_score": add(base), "score": add(logs)}
         )
 
-    return _with_answers(blocks, answers, None).groupBy("block").applyInArrow(score, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    return _with_answers(blocks, answers).applyInArrow(score, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
 
 
 def op9_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All ``documents`` scored by deleted interpolation of words and word pairs."""
+    """All ``documents`` scored by deleted interpolation of words, word pairs and triples; null texts are empty ones, repeated rows
+    count and come back as often, an empty table gives no rows."""
     return score_texts(table(spark, sf_dir, "documents"))

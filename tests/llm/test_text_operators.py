@@ -216,7 +216,7 @@ def test_grid_cells_equal_brute_force(spark):
     assert {i: root(i) for i in range(150)} == want
 
 
-def test_language_model_equals_brute_force(spark, odd):
+def test_language_model_equals_brute_force(spark, odd, monkeypatch):
     r = random.Random(4)
     follows = {"the": ["cat", "dog"], "cat": ["sat"], "dog": ["ran", "sat"], "sat": ["on"], "on": ["the"], "ran": ["to"], "to": ["the"]}
 
@@ -242,25 +242,88 @@ def test_language_model_equals_brute_force(spark, odd):
         assert x.base_score == pytest.approx(base, rel=1e-9) and x.score < 0
     held = [x for x in got if x.held_out and x.doc_id >= 10]
     assert sum(x.score for x in held) > sum(x.base_score for x in held)  # likelier than add-one smoothing
-    # blocks and orders change nothing but the model
-    other = {(x.doc_id, x.n_tokens): x.score for x in lm.score_texts(frame, block_bytes=1 << 20).collect()}
-    assert all(other[x.doc_id, x.n_tokens] == pytest.approx(x.score, rel=1e-9) for x in got)
-    assert lm.score_texts(frame, order=3).count() == len(every)
+    want = {(i, len(tokens(t))): s for (i, t), s in zip(every, brute_interpolation(every, fold, tokens, 3), strict=True)}
+    assert all(want[x.doc_id, x.n_tokens] == pytest.approx(x.score, rel=2e-3) for x in got)
+    # blocks, owners and slices change nothing
+    monkeypatch.setattr(lm, "TASK_GRAMS", 300)
+    monkeypatch.setattr(lm, "MOST_OWNERS", 5)
+    monkeypatch.setattr(lm, "IN_MEMORY", 1000)
+    for size in (1 << 20, 700):
+        other = {(x.doc_id, x.n_tokens): x.score for x in lm.score_texts(frame, block_bytes=size).collect()}
+        assert all(other[x.doc_id, x.n_tokens] == pytest.approx(x.score, rel=1e-9) for x in got)
+    two = {(i, len(tokens(t))): s for (i, t), s in zip(every, brute_interpolation(every, fold, tokens, 2), strict=True)}
+    assert all(two[x.doc_id, x.n_tokens] == pytest.approx(x.score, rel=2e-3) for x in lm.score_texts(frame, order=2).collect())
+    assert lm.score_texts(frame, order=1).count() == len(every)
     assert lm.score_texts(frame.limit(0)).count() == 0
 
 
+def brute_interpolation(docs, fold, tokens, order):
+    """log10 probability of every text, with counts in dictionaries and exact ratios in expectation-maximisation."""
+
+    def counts(rows):
+        c, texts = collections.Counter(), 0
+        for t in rows:
+            w = [None] * (order - 1) + tokens(t)
+            texts += 1
+            for j in range(order - 1, len(w)):
+                for k in range(1, order + 1):
+                    c[k, tuple(w[j - k + 1 : j + 1])] += 1
+        return c, sum(n for (k, _), n in c.items() if k == 1), texts
+
+    def likely(model, w, j, k):
+        c, total, texts = model
+        context = tuple(w[j - k + 1 : j])
+        n = total if k == 1 else texts if context[-1] is None else c[k - 1, context]
+        return (c[k, tuple(w[j - k + 1 : j + 1])] / n, n) if n else (0.0, 0)
+
+    def mixed(model, w, j, weights):
+        p = 1 / (vocabulary + 1)
+        for k, own in enumerate(weights, 1):
+            q, n = likely(model, w, j, k)
+            if n:
+                x = own[n.bit_length() - 1]
+                p = x * q + (1 - x) * p
+        return p
+
+    every = counts([t for i, t in docs if fold(i) != 2])
+    kept = counts([t for i, t in docs if fold(i) not in (2, 3)])
+    vocabulary = sum(1 for k, _ in every[0] if k == 1)
+    weights = []
+    for k in range(1, order + 1):
+        by = collections.defaultdict(list)
+        for i, t in docs:
+            if fold(i) == 3:
+                w = [None] * (order - 1) + tokens(t)
+                for j in range(order - 1, len(w)):
+                    q, n = likely(kept, w, j, k)
+                    if n:
+                        by[n.bit_length() - 1].append(q / mixed(kept, w, j, weights))
+        own = {}
+        for b, ratios in by.items():
+            x = 0.5
+            for _ in range(60):
+                x = (sum(x * r / (x * r + 1 - x) for r in ratios) + 0.5) / (len(ratios) + 1)
+            own[b] = x
+        weights.append([own[min(own, key=lambda z: (abs(z - b), z))] if own else 0.5 for b in range(64)])
+    out = []
+    for _, t in docs:
+        w = [None] * (order - 1) + tokens(t)
+        out.append(sum(math.log10(mixed(every, w, j, weights)) for j in range(order - 1, len(w))))
+    return out
+
+
 def test_interpolated_likelihoods_sum_to_one():
-    sizes, order = np.array([5, 4]), 2
+    sizes, order = np.array([5, 4]), 3
     words = np.array([0, 1, 2, 1, 3, 2, 2, 0, 3])
     grams = lm.Grams.of(np.array([5, 6, 7, 8], np.uint64), words, sizes, order)
     counts = [np.bincount(a, minlength=len(h)) for a, h in zip(grams.at, grams.hashes, strict=True)]
-    shares, level, context = lm._estimates(grams, counts, 9, 2, 4)
-    assert (level == 1).all() and context[0] == 2  # texts that begin
+    likely, context = lm._estimates(grams, counts, 9, 2)
+    assert context[1, 0] == context[2, 0] == 2 and (context > 0).all()  # texts that begin
     after_two = np.flatnonzero(np.concatenate([[False], words[:-1] == 2]) & ~grams.first)
-    assert {int(context[i]) for i in after_two} == {3}
-    assert sum(shares[i, 2] for i in {int(grams.at[1][i]): i for i in after_two}.values()) == pytest.approx(1)
-    weights = lm.learn_weights([(64, [1.0, 2.0, 8.0], 50), (64, [1.0, 4.0, 0.0], 10), (0, [1.0, 3.0, 0.0], 5)], 2)
-    assert all(w.sum() == pytest.approx(1) for w in weights.values()) and weights[0][2] == 0 and weights[64][2] > weights[64][0]
+    assert {int(context[1, i]) for i in after_two} == {3}
+    assert sum(likely[1, i] for i in {int(grams.at[1][i]): i for i in after_two}.values()) == pytest.approx(1)
+    weights = lm.learn_weights([(1, 8.0, 50), (1, 0.0, 10), (4, 0.5, 20)])
+    assert 0.5 < weights[1] < 1 and weights[0] == weights[1] == weights[2] and 0 < weights[4] < 0.1 and weights[60] == weights[4]
 
 
 def test_quality_learns_tables_and_pairs(spark, odd):
