@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from random import Random
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import pieces as P
+from .candidates import HOT_LIMIT, MOST_BROADCAST, met_pairs, piece_join
+from .components import written
 from .spec import JoinSpec, validate_items
 
 
@@ -17,9 +21,23 @@ def brute_force_join(df: DataFrame, spec: JoinSpec) -> DataFrame:
 
 
 def exact_join(df: DataFrame) -> DataFrame:
-    """Pairs of equal items: what a fuzzy join is at distance 0 or similarity 1."""
-    a, b = (df.select(F.col("id").alias(f"id_{n}"), F.col("item").alias("item")) for n in "ab")
-    return a.join(b, "item").filter("id_a < id_b").select("id_a", "id_b")
+    """Pairs of equal items: what a fuzzy join is at distance 0 or similarity 1. Items that occur very often are split into cells;
+    for data with many copies ``exact_classes`` gives the same in a row an item. Nulls match nothing."""
+    keyed = df.filter("id IS NOT NULL AND item IS NOT NULL").select(F.xxhash64("item").alias("key"), "id", F.lit(0).alias("size"), "item")
+    met = met_pairs(keyed, JoinSpec("hamming", d=0)).filter(F.col("item_1") == F.col("item_2"))
+    return met.select(F.least("id_1", "id_2").alias("id_a"), F.greatest("id_1", "id_2").alias("id_b"))
+
+
+def exact_classes(df: DataFrame) -> DataFrame:
+    """(id, class_id, links) of every row with an id and an item: the least id with an equal item, and how many other rows have one."""
+    rows = written(df.filter("id IS NOT NULL AND item IS NOT NULL").select("id", F.xxhash64("item").alias("key"), "item"), "items")
+    classes = rows.groupBy("key", "item").agg(F.min("id").alias("class_id"), (F.count("*") - 1).alias("links"))
+    # most items are alone in their class: only classes of several are joined, the largest by broadcast
+    several = written(classes.filter("links > 0"), "classes")
+    hot = F.broadcast(several.filter(F.col("links") >= HOT_LIMIT).orderBy(F.desc("links"), "class_id").limit(MOST_BROADCAST))
+    first = rows.join(hot, ["key", "item"], "left")
+    rest = first.filter("class_id IS NULL").select("key", "item", "id").join(several, ["key", "item"], "left")
+    return first.filter("class_id IS NOT NULL").select("id", "class_id", "links").unionByName(rest.select("id", F.coalesce("class_id", "id").alias("class_id"), F.coalesce("links", F.lit(0)).alias("links")))
 
 
 def ball_join(df: DataFrame, d: int, bits: int = 64, mode: str = "full", max_keys: int = 5000) -> DataFrame:
@@ -42,16 +60,22 @@ def ball_join(df: DataFrame, d: int, bits: int = 64, mode: str = "full", max_key
     return spec.result(met.filter(spec.matches("item_a", "item_b"))).dropDuplicates(["id_a", "id_b"])
 
 
-def minhash_join(df: DataFrame, num: int, den: int, universe: int, tables: int = 8, seed: int = 1) -> DataFrame:
-    """Spark's own MinHash join of position sets: approximate; its recall is measured against the exact joins."""
-    from pyspark.ml.feature import MinHashLSH
-    from pyspark.ml.linalg import SparseVector, VectorUDT
-    from pyspark.sql.functions import udf
+#: The prime below which MinHash values lie (a fixed value).
+MINHASH_PRIME = 2038074743
+
+
+def minhash_coefficients(tables: int, seed: int = 1) -> list[tuple[int, int]]:
+    """Multiplier and offset of each hash table's function."""
+    draw = Random(seed)
+    return [(draw.randrange(1, MINHASH_PRIME), draw.randrange(MINHASH_PRIME)) for _ in range(tables)]
+
+
+def minhash_join(df: DataFrame, num: int, den: int, tables: int = 8, seed: int = 1, **how) -> DataFrame:
+    """MinHash join of position sets: sets that agree in one of ``tables`` minimum hashes are compared exactly, so every pair is
+    right and some are missed; a pair of similarity s is found with chance 1 - (1 - s) ** ``tables``."""
+    coefficients = minhash_coefficients(tables, seed)
+
+    def minima(item: str) -> Column:
+        return F.array(*[F.struct(F.lit(n).alias("table"), F.array_min(F.transform(item, lambda x, a=a, b=b: F.pmod((x.cast("long") + 1) * a + b, F.lit(MINHASH_PRIME)))).alias("least")) for n, (a, b) in enumerate(coefficients)])
 
-    to_vector = udf(lambda xs: SparseVector(universe + 1, xs, [1.0] * len(xs)), VectorUDT())
-    spec = JoinSpec("jaccard", num=num, den=den)
-    items = validate_items(df, spec).withColumn("features", to_vector("item"))
-    model = MinHashLSH(inputCol="features", outputCol="hashes", numHashTables=tables, seed=seed).fit(items)
-    met = model.approxSimilarityJoin(items, items, 1.0 - num / den + 1e-9).filter("datasetA.id < datasetB.id")
-    pairs = met.select(F.col("datasetA.id").alias("id_a"), F.col("datasetB.id").alias("id_b"), F.col("datasetA.item").alias("item_a"), F.col("datasetB.item").alias("item_b"))
-    return spec.result(pairs.filter(spec.matches("item_a", "item_b")))
+    return piece_join(df, JoinSpec("jaccard", num=num, den=den), minima, **how)

@@ -12,41 +12,58 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import pieces as P
+from .components import written
 from .spec import JoinSpec, validate_items
 
 Splitter = Callable[[str], Column]
 #: Items under a key that one task compares with each other before the key is split.
 HOT_LIMIT = 2000
+#: Hot keys that are broadcast, at most (16 bytes each); more of them are joined by a shuffle.
+MOST_BROADCAST = 200_000
 
 
-def keyed_items(df: DataFrame, spec: JoinSpec, splitter: Splitter, item: bool = True, keys: bool = False) -> DataFrame:
-    """(key, id, size[, item][, keys]): a row for each distinct piece of each item."""
+def keyed_items(df: DataFrame, spec: JoinSpec, splitter: Splitter, item: bool = True) -> DataFrame:
+    """(key, id, size[, item]): a row for each distinct piece of each item."""
     cut = validate_items(df, spec).withColumn("keys", P.piece_keys(splitter("item")))
-    more = [*(["item"] if item else []), *([F.array_sort("keys").alias("keys")] if keys else [])]
-    return cut.select(F.explode("keys").alias("key"), "id", spec.size("item").alias("size"), *more)
+    return cut.select(F.explode("keys").alias("key"), "id", spec.size("item").alias("size"), *(["item"] if item else []))
 
 
-def with_cells(keyed: DataFrame, hot_limit: int | None) -> tuple[DataFrame, DataFrame]:
-    """Both roles of each keyed item: (key, i, j, ..). A key that is not hot has the one cell (0, 0).
+def hot_keys(sizes: DataFrame, limit: int, **groups: str) -> DataFrame:
+    """(key, columns of group numbers) of the keys with more than ``limit`` items in one of the count columns of ``groups``.
 
-    Hot keys are broadcast; there are at most rows / ``hot_limit`` of them.
+    Their number has no bound but rows / ``limit``, so it is counted: a hint to broadcast is given up to ``MOST_BROADCAST``.
     """
+    many = [F.ceil(F.col(count) / limit).cast("int").alias(name) for name, count in groups.items()]
+    hot = written(sizes.filter(F.greatest(F.lit(0), *groups.values()) > limit).select("key", *many), "hot-keys")
+    return F.broadcast(hot) if hot.count() <= MOST_BROADCAST else hot
+
+
+def with_cells(keyed: DataFrame, hot_limit: int | None) -> tuple[DataFrame, DataFrame]:
+    """Both roles of each keyed item: (key, i, j, ..). A key that is not hot has the one cell (0, 0)."""
     if hot_limit is None:
         return tuple(keyed.withColumns({"i": F.lit(0), "j": F.lit(0)}) for _ in range(2))
-    hot = keyed.groupBy("key").count().filter(F.col("count") > hot_limit).select("key", F.ceil(F.col("count") / hot_limit).cast("int").alias("groups"))
-    marked = keyed.join(F.broadcast(hot), "key", "left").withColumn("groups", F.coalesce("groups", F.lit(1))).withColumn("g", F.pmod(F.xxhash64("id"), F.col("groups")).cast("int"))
+    hot = hot_keys(keyed.groupBy("key").count(), hot_limit, groups="count")
+    marked = keyed.join(hot, "key", "left").withColumn("groups", F.coalesce("groups", F.lit(1))).withColumn("g", F.pmod(F.xxhash64("id"), F.col("groups")).cast("int"))
     first = marked.withColumn("j", F.explode(F.sequence("g", F.col("groups") - 1))).withColumnRenamed("g", "i").drop("groups")
     second = marked.withColumn("i", F.explode(F.sequence(F.lit(0), "g"))).withColumnRenamed("g", "j").drop("groups")
     return first, second
 
 
+def task_count(df: DataFrame) -> int:
+    """Partitions for groups that are small in bytes and large in work: a number that is given is not coalesced."""
+    spark = df.sparkSession
+    return max(int(spark.conf.get("spark.sql.shuffle.partitions")), 2 * spark.sparkContext.defaultParallelism)
+
+
 def met_pairs(keyed: DataFrame, spec: JoinSpec, hot_limit: int | None = HOT_LIMIT, strategy: str | None = None) -> DataFrame:
-    """Every meeting of two items under a key, cheap conditions first: (key, id_1, id_2, size_1, size_2, ..)."""
+    """Every meeting of two items under a key, cheap conditions first: (key, id_1, id_2, size_1, size_2, ..).
+
+    ``keyed`` is read for the hot keys and for either role, so it is written once.
+    """
+    keyed = written(keyed, "keyed-items")
     first, second = with_cells(keyed, hot_limit)
     first, second = (df.select("key", "i", "j", *[F.col(c).alias(f"{c}_{n}") for c in df.columns if c not in ("key", "i", "j")]) for df, n in ((first, 1), (second, 2)))
-    # groups are small in bytes and large in work: a number of partitions that is given is not coalesced
-    spark = keyed.sparkSession
-    n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 2 * spark.sparkContext.defaultParallelism)
+    n = task_count(keyed)
     first, second = (df.repartition(n, "key", "i", "j") for df in (first, second))
     if strategy:
         second = second.hint(strategy)
@@ -67,27 +84,30 @@ def piece_join(df: DataFrame, spec: JoinSpec, splitter: Splitter, dedup: str = "
     """Pairs of items (id, item) that share a piece and are within the threshold, each once.
 
     dedup "verify_first": verify wherever a pair meets, then make the results distinct. "pairs_first": distinct pairs, then
-    verify. "first_key": a pair counts only under the least key that both have, so pairs are never shuffled. payload "copy": the
-    item travels with each key; "id": ids and sizes travel, items are joined to the candidates ("pairs_first" always).
-    ``verify=False`` returns the distinct candidates.
+    verify; all met pairs are shuffled. "first_key": a pair that is within the threshold counts only under the least key that
+    both have, found from the two items, so neither pairs nor lists of keys are shuffled. payload "copy": the item travels with
+    each key; "id": ids and sizes travel, and items are joined to distinct pairs. ``verify=False`` returns the distinct
+    candidates. Equal items are a pair like others; null ids and items and empty sets match nothing; rows that repeat an id are
+    one item as far as pairs go; an empty table gives no pairs; other columns are not looked at.
     """
     items = validate_items(df, spec)
     if not verify or payload == "id" or dedup == "pairs_first":
-        keyed = keyed_items(items, spec, splitter, item=False, keys=dedup == "first_key")
-        met = met_pairs(keyed, spec, hot_limit, strategy)
-        if dedup == "first_key":
-            met = met.filter(F.array_min(F.array_intersect("keys_1", "keys_2")) == F.col("key"))
-        pairs = _turned(met) if dedup == "first_key" else _turned(met).dropDuplicates(["id_a", "id_b"])
-        if not verify:
-            return pairs
-        return spec.result(with_items(pairs, items, items).filter(spec.matches("item_a", "item_b")))
-    met = met_pairs(keyed_items(items, spec, splitter, keys=dedup == "first_key"), spec, hot_limit, strategy).filter(spec.matches("item_1", "item_2"))
-    if dedup == "first_key":  # after the comparison, which is cheaper than meeting two arrays of keys
-        met = met.filter(F.array_min(F.array_intersect("keys_1", "keys_2")) == F.col("key"))
+        items = written(items, "items") if verify else items
+        met = met_pairs(keyed_items(items, spec, splitter, item=False), spec, hot_limit, strategy)
+        pairs = _turned(met).dropDuplicates(["id_a", "id_b"])
+        return spec.result(with_items(pairs, items, items).filter(spec.matches("item_a", "item_b"))) if verify else pairs
+    met = met_pairs(keyed_items(items, spec, splitter), spec, hot_limit, strategy).filter(spec.matches("item_1", "item_2"))
+    if dedup == "first_key":  # after the comparison: few pairs are left
+        met = met.filter(under_first_key(splitter, "item_1", "item_2"))
     found = spec.result(_turned(met, "item"))
     return found if dedup == "first_key" else found.dropDuplicates(["id_a", "id_b"])
 
 
+def under_first_key(splitter: Splitter, a: str, b: str) -> Column:
+    """Is ``key`` the least key of both items?"""
+    return F.array_min(F.array_intersect(P.piece_keys(splitter(a)), P.piece_keys(splitter(b)))) == F.col("key")
+
+
 def with_items(pairs: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame:
     """(id_a, id_b) with their items."""
     a = left.select(F.col("id").alias("id_a"), F.col("item").alias("item_a"))
@@ -95,11 +115,22 @@ def with_items(pairs: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame
     return pairs.join(a, "id_a").join(b, "id_b")
 
 
-def piece_join_two(left: DataFrame, right: DataFrame, spec: JoinSpec, splitter: Splitter, strategy: str | None = None) -> DataFrame:
-    """Pairs of an item of ``left`` and one of ``right`` that share a piece, verified under the least key that both have."""
-    a, b = (keyed_items(df, spec, splitter, keys=True).select("key", *[F.col(c).alias(f"{c}_{n}") for c in ("id", "size", "item", "keys")]) for df, n in ((left, "a"), (right, "b")))
-    met = a.join(b.hint(strategy) if strategy else b, "key").filter(spec.size_filter("size_a", "size_b") & (F.array_min(F.array_intersect("keys_a", "keys_b")) == F.col("key")) & spec.matches("item_a", "item_b"))
-    return spec.result(met)
+def piece_join_two(left: DataFrame, right: DataFrame, spec: JoinSpec, splitter: Splitter, strategy: str | None = None, hot_limit: int = HOT_LIMIT) -> DataFrame:
+    """Pairs of an item of ``left`` and one of ``right`` that share a piece, verified under the least key that both have.
+
+    The items under a key with more than ``hot_limit`` of a side are dealt into a grid of cells of that size. Nulls, ties and
+    empty tables are as in ``piece_join``.
+    """
+    a, b = (written(keyed_items(df, spec, splitter), "keyed-items").select("key", *[F.col(c).alias(f"{c}_{n}") for c in ("id", "size", "item")]) for df, n in ((left, "a"), (right, "b")))
+    sizes = a.groupBy("key").agg(F.count("*").alias("left")).join(b.groupBy("key").agg(F.count("*").alias("right")), "key")
+    hot = hot_keys(sizes, hot_limit, n_a="left", n_b="right")
+    own = lambda n: F.pmod(F.xxhash64(f"id_{n}"), F.coalesce(f"n_{n}", F.lit(1))).cast("int").alias(n)
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.coalesce(f"n_{n}", F.lit(1)) - 1)).alias(n)
+    first, second = a.join(hot, "key", "left").select(*a.columns, own("a"), every("b")), b.join(hot, "key", "left").select(*b.columns, every("a"), own("b"))
+    n = task_count(a)
+    first, second = (df.repartition(n, "key", "a", "b") for df in (first, second))
+    met = first.join(second.hint(strategy) if strategy else second, ["key", "a", "b"])
+    return spec.result(met.filter(spec.size_filter("size_a", "size_b") & spec.matches("item_a", "item_b")).filter(under_first_key(splitter, "item_a", "item_b")))
 
 
 def window_split_join(df: DataFrame, d: int, sizes: str = "formula", distinct: bool = True, measure: str = "edit", **how) -> DataFrame:
@@ -142,9 +173,10 @@ def sequence_window_join(df: DataFrame, num: int, den: int, **how) -> DataFrame:
 
 
 def prefix_join(df: DataFrame, num: int, den: int, **how) -> DataFrame:
-    """Sets by prefix filter: elements are ordered from rare to common, and similar sets share one of their first few."""
+    """Sets by prefix filter: elements are ordered from rare to common, and similar sets share one of their first few. Nulls, ties,
+    repeated rows and empty tables are as in ``piece_join``."""
     spec = JoinSpec("jaccard", num=num, den=den)
-    items = validate_items(df, spec)
+    items = written(validate_items(df, spec), "items")
     entries = items.select("id", F.explode("item").alias("x"))
     frequency = entries.groupBy("x").agg(F.count("*").alias("n"))
     rare = entries.join(frequency, "x").groupBy("id").agg(F.transform(F.array_sort(F.collect_list(F.struct("n", "x"))), lambda e: e["x"]).alias("rare"))

@@ -7,16 +7,31 @@ shared checkpoint folder after each round.
 
 from __future__ import annotations
 
+import re
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def checkpoint_folder(spark: SparkSession) -> None:
-    """Make sure ``checkpoint()`` has a folder: the one of ``spark.checkpoint.dir``, or a temporary one where that is unset."""
-    if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
+def checkpoint_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share, also for ``checkpoint()``: that of ``spark.checkpoint.dir``. Where it is unset a
+    temporary one is used in local mode; on a cluster, whose machines would not see it, that is an error."""
+    context = spark.sparkContext
+    if not context.getCheckpointDir():
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not re.fullmatch(r"local(\[.*\])?", context.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoint-"))
+    return context.getCheckpointDir().rstrip("/")
+
+
+def written(df: DataFrame, label: str) -> DataFrame:
+    """``df`` as a table in the shared folder: what several plans read is computed once, and lineage ends there."""
+    path = f"{checkpoint_folder(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def _star(edges: DataFrame, small: bool) -> DataFrame:
@@ -26,7 +41,8 @@ def _star(edges: DataFrame, small: bool) -> DataFrame:
     """
     seen = edges if small else edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
     least = seen.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("n"), F.least("a", "m").alias("m"))
-    joined = seen.join(least, seen["a"] == least["n"])
+    # with the hash as a second key the minima are dealt out anew, so the join has a stage of its own and a hub's rows can be split
+    joined = seen.join(least, (seen["a"] == least["n"]) & (F.xxhash64(seen["a"]) == F.xxhash64(least["n"])))
     if small:
         moved = joined.select(F.col("b").alias("a"), F.col("m").alias("b")).union(least.select(F.col("n").alias("a"), F.col("m").alias("b")))
     else:

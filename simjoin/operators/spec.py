@@ -47,6 +47,8 @@ class JoinSpec:
         """The threshold itself, for items ``a`` and ``b``."""
         if self.measure == "edit":
             return M.edit_within(a, b, self.d) >= 0
+        if self.measure == "indel":  # substitutions only make strings nearer, and their bounded comparison is far cheaper
+            return (M.edit_within(a, b, self.d) >= 0) & (self.distance(a, b) <= self.d)
         if self.measure == "jaccard":
             return M.jaccard_at_least(M.set_overlap(a, b), F.size(a).cast("long"), F.size(b).cast("long"), self.num, self.den)
         return self.distance(a, b) <= self.d

@@ -7,14 +7,19 @@ falls back to a nested loop; ``repartitionById`` gives each cell a task of its o
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .components import written
 from .spec import JoinSpec, validate_items
 
+#: Bytes of the items of a cell; what a task holds of a group is half of it.
+CELL_BYTES = 256 << 20
+#: Pairs that a cell in Arrow memory compares at a time.
+PAIRS = 1 << 18
+
 
 def grid_cells(k: int) -> list[tuple[int, int]]:
     return [(i, j) for i in range(k) for j in range(i, k)]
@@ -44,6 +49,19 @@ def choose_k(n: int, item_bytes: int, cell_budget: int, slots: int = 1) -> int:
     return max(1, by_memory, by_slots)
 
 
+def fitting_k(items: DataFrame, cell_bytes: int = CELL_BYTES) -> int:
+    """``choose_k`` for ``items`` (id, item) as they are: their number, their mean size and the tasks that run at once."""
+    n, total = items.agg(F.count("*"), F.coalesce(F.sum(item_bytes("item", dict(items.dtypes)["item"])), F.lit(0))).first()
+    return choose_k(n, 16 + (total // n if n else 0), cell_bytes, items.sparkSession.sparkContext.defaultParallelism)
+
+
+def item_bytes(item: str, kind: str) -> Column:
+    """Bytes of an item on the wire: 4 for each member of a set, 8 for a word of bits, UTF-8 for text."""
+    if kind.startswith("array"):
+        return F.size(item).cast("long") * 4
+    return F.octet_length(item).cast("long") if kind == "string" else F.lit(8).cast("long")
+
+
 def route_items(df: DataFrame, k: int, rule: str = "md5") -> DataFrame:
     """Each item once for each of the k cells of its group: (cell, i, j, h, id, ..)."""
     other = F.explode(F.sequence(F.lit(0), F.lit(k - 1)))
@@ -52,13 +70,18 @@ def route_items(df: DataFrame, k: int, rule: str = "md5") -> DataFrame:
     return routed.withColumn("cell", cell_id(F.col("i"), F.col("j"), k)).drop("other")
 
 
-def triangle_join(df: DataFrame, spec: JoinSpec, k: int = 8, rule: str = "md5", physical: str = "join", strategy: str = "shuffle_hash") -> DataFrame:
-    """All pairs of items (id, item) within the threshold, by the grid. Repeated ids are items of their own only if ids differ.
+def triangle_join(df: DataFrame, spec: JoinSpec, k: int | None = None, rule: str = "md5", physical: str = "join", strategy: str = "shuffle_hash") -> DataFrame:
+    """All pairs of items (id, item) within the threshold, by the grid; without ``k`` the items are measured (``fitting_k``).
 
     physical "join": both roles of a cell as two inputs of a join, which can spill (``strategy`` "merge") or builds a hash table
     of one group ("shuffle_hash"). "cogroup": a cell's items once, compared in Arrow memory: exactly k copies are shuffled.
+
+    Equal items are a pair like others; null ids and items and empty sets match nothing; of rows that repeat an id, equal ones
+    are one item as far as pairs go, and pairs of an id with itself are none; an empty table gives no pairs; other columns are
+    not looked at.
     """
-    items = validate_items(df, spec)
+    items = written(validate_items(df, spec), "items")
+    k = k or fitting_k(items)
     cells = k * (k + 1) // 2
     if physical == "cogroup":
         return _cogroup(route_items(items, k, rule), spec)
@@ -110,49 +133,115 @@ def bounded_indel(a: list[int], b: list[int], budget: int) -> int:
     return spent if spent <= budget else -1
 
 
+def edits_of_pairs(a: list[str], b: list[str], i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Edit distances of the strings a[i] and b[j], all pairs in step: the columns of the table are bit vectors of differences, 64
+    rows wide at most. Pairs whose first string is longer are compared one by one."""
+    widths = np.array([len(x) for x in a], dtype=np.int64)
+    lengths = np.array([len(x) for x in b], dtype=np.int64)
+    letters = {c: n for n, c in enumerate(sorted({*"".join(a), *"".join(b)}))}
+    own = np.zeros((len(a), len(letters) + 1), np.uint64)  # where in a string each letter is
+    for row, x in zip(own, a, strict=True):
+        for p, c in enumerate(x[:64]):
+            row[letters[c]] |= np.uint64(1) << np.uint64(p)
+    codes = np.full((len(b), max(1, int(lengths.max(initial=0)))), len(letters), np.int64)
+    for row, x in zip(codes, b, strict=True):
+        row[: len(x)] = [letters[c] for c in x]
+    one, m = np.uint64(1), widths[i]
+    top = np.left_shift(one, np.maximum(m - 1, 0).astype(np.uint64))
+    plus, minus, score = np.full(len(i), ~np.uint64(0)), np.zeros(len(i), np.uint64), m.copy()
+    for step in range(int(lengths[j].max(initial=0))):
+        live = step < lengths[j]
+        eq = own[i, codes[j, step]]
+        x = eq | minus
+        zero = (((eq & plus) + plus) ^ plus) | x
+        up, down = minus | ~(zero | plus), plus & zero
+        score += live * (((up & top) != 0).astype(np.int64) - ((down & top) != 0))
+        up, down = (up << one) | one, down << one
+        plus, minus = np.where(live, down | ~(zero | up), plus), np.where(live, up & zero, minus)
+    score = np.where(m == 0, lengths[j], score)
+    for n in np.flatnonzero(m > 64).tolist():
+        x, y = a[i[n]], b[j[n]]
+        score[n] = bounded_edit(x, y, max(len(x), len(y)))
+    return score
+
+
+def overlaps(a: list[list[int]], b: list[list[int]], slab: int = 4096) -> np.ndarray:
+    """How many elements each set of ``a`` shares with each of ``b``: products of presence matrices, a slab of elements at a time."""
+    flat = [np.array([x for s in side for x in s], dtype=np.int64) for side in (a, b)]
+    row = [np.repeat(np.arange(len(side)), [len(s) for s in side]) for side in (a, b)]
+    both = np.intersect1d(*flat)
+    shared = np.zeros((len(a), len(b)), np.int64)
+    for at in range(0, len(both), slab):
+        own = both[at : at + slab]
+        planes = []
+        for values, rows, side in zip(flat, row, (a, b), strict=True):
+            column = np.minimum(np.searchsorted(own, values), len(own) - 1)
+            kept = own[column] == values
+            plane = np.zeros((len(side), len(own)), np.float32)
+            plane[rows[kept], column[kept]] = 1
+            planes.append(plane)
+        shared += (planes[0] @ planes[1].T).astype(np.int64)
+    return shared
+
+
 def _cogroup(routed: DataFrame, spec: JoinSpec) -> DataFrame:
     kind = dict(routed.dtypes)["id"]
     jac = spec.measure == "jaccard"
+    if spec.measure == "indel":
+        raise ValueError("cells in Arrow memory do not compare by insertions and deletions of text")
     tail = "overlap long, sz_a long, sz_b long, similarity double" if jac else "edits long"
+    names = ["id_a", "id_b", *[c.split()[0] for c in tail.split(", ")]]
 
-    def compare(a, b):
-        if spec.measure == "edit":
-            e = bounded_edit(a, b, spec.d)
-            return (e,) if e >= 0 else None
+    def near(a: list, b: list, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
+        """Which of the pairs are within the threshold, and their measures."""
         if spec.measure == "hamming":
-            e = ((a ^ b) & (1 << 64) - 1).bit_count()
-            return (e,) if e <= spec.d else None
-        if spec.measure == "substitution":
-            e = sum(x != y for x, y in zip(a, b, strict=True)) if len(a) == len(b) else spec.d + 1
-            return (e,) if e <= spec.d else None
-        if not jac:
-            raise ValueError("cells in Arrow memory do not compare by insertions and deletions of text")
-        both = len(a) + len(b)
-        e = bounded_indel(a, b, both * (spec.den - spec.num) // (spec.den + spec.num))
-        m = (both - e) // 2
-        return (m, len(a), len(b), m / (both - m)) if e >= 0 and m else None
+            e = np.bitwise_count(np.array(a, np.int64)[i] ^ np.array(b, np.int64)[j]).astype(np.int64)
+            return e <= spec.d, [e]
+        p, q = (np.array([len(x) for x in s], dtype=np.int64) for s in (a, b))
+        if jac:
+            m = overlaps(a, b)[i, j]
+            return (m > 0) & (m * spec.den >= (p[i] + q[j] - m) * spec.num), [m, p[i], q[j], m / np.maximum(p[i] + q[j] - m, 1)]
+        if spec.measure == "edit":
+            e = edits_of_pairs(a, b, i, j)
+        else:
+            wide = max(1, int(max(p.max(initial=0), q.max(initial=0))))
+            x, y = (np.array([list(t.ljust(wide, "\0")) for t in s]).reshape(len(s), wide) for s in (a, b))
+            e = np.where(p[i] == q[j], (x[i] != y[j]).sum(axis=1), spec.d + 1)
+        return e <= spec.d, [e]
 
     def cell(table: pa.Table) -> pa.Table:
-        i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
-        rows = list(zip(*(table.column(c).to_pylist() for c in ("h", "id", "item")), strict=True))
-        first, second = [r for r in rows if r[0] == i], [r for r in rows if r[0] == j]
-        out = []
-        for _, x, s in first:
-            for _, y, t in second:
-                if (i < j or x < y) and x != y:
-                    (p, q), (u, v) = ((x, y), (s, t)) if x < y else ((y, x), (t, s))
-                    if (found := compare(u, v)) is not None:
-                        out.append((p, q, *found))
-        names = ["id_a", "id_b", *[c.split()[0] for c in tail.split(", ")]]
+        one, two = table.column("i")[0].as_py(), table.column("j")[0].as_py()
+        h = table.column("h").to_numpy()
+        sides = [table.filter(pa.array(h == g)) for g in (one, two)]
+        ids, items = ([s.column(c).to_pylist() for s in sides] for c in ("id", "item"))
+        sizes = [np.array([1 if isinstance(x, int) else len(x) for x in s], dtype=np.int64) for s in items]
+        out: list[list] = [[] for _ in names]
+        step = max(1, PAIRS // max(1, len(ids[1])))
+        for at in range(0, len(ids[0]), step):
+            i, j = (x.ravel() for x in np.meshgrid(np.arange(at, min(at + step, len(ids[0]))), np.arange(len(ids[1])), indexing="ij"))
+            small, large = np.minimum(sizes[0][i], sizes[1][j]), np.maximum(sizes[0][i], sizes[1][j])
+            fit = small * spec.den >= large * spec.num if jac else large - small <= spec.d
+            if one == two:
+                fit &= i < j
+            i, j = i[fit], j[fit]
+            kept, values = near(items[0][at : at + step], items[1], i - at, j)
+            for x, y, *v in zip(i[kept].tolist(), j[kept].tolist(), *(v[kept].tolist() for v in values), strict=True):
+                x, y, turned = ids[0][x], ids[1][y], ids[0][x] > ids[1][y]
+                if x != y:
+                    v = [v[0], v[2], v[1], v[3]] if jac and turned else v
+                    for column, value in zip(out, ((y, x) if turned else (x, y)) + tuple(v), strict=True):
+                        column.append(value)
         types = [table.schema.field("id").type] * 2 + [pa.float64() if "double" in c else pa.int64() for c in tail.split(", ")]
-        columns = list(zip(*out, strict=True)) if out else [[] for _ in names]
-        return pa.table({n: pa.array(c, t) for n, c, t in zip(names, columns, types, strict=True)})
+        return pa.table({n: pa.array(c, t) for n, c, t in zip(names, out, types, strict=True)})
 
     return routed.select("cell", "i", "j", "h", "id", "item").groupBy("cell").applyInArrow(cell, f"id_a {kind}, id_b {kind}, {tail}")
 
 
-def grid_join(left: DataFrame, right: DataFrame, spec: JoinSpec, k1: int = 4, k2: int = 4, rule: str = "md5", strategy: str = "shuffle_hash") -> DataFrame:
-    """Pairs of an item of ``left`` and one of ``right`` on a grid of k1 x k2 cells: k2 copies of the left, k1 of the right."""
+def grid_join(left: DataFrame, right: DataFrame, spec: JoinSpec, k1: int | None = None, k2: int | None = None, rule: str = "md5", strategy: str = "shuffle_hash") -> DataFrame:
+    """Pairs of an item of ``left`` and one of ``right`` on a grid of k1 x k2 cells: k2 copies of the left, k1 of the right. Without
+    them either side is measured (``fitting_k``). Nulls, ties and empty tables are as in ``triangle_join``."""
+    left, right = (written(validate_items(df, spec), "items") for df in (left, right))
+    k1, k2 = k1 or fitting_k(left), k2 or fitting_k(right)
     first = validate_items(left, spec).withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(k2 - 1)))).select((group_of("id", k1, rule) * k2 + F.col("g")).alias("cell"), F.col("id").alias("id_a"), F.col("item").alias("item_a"), spec.size("item").alias("size_1"))
     second = validate_items(right, spec).withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(k1 - 1)))).select((F.col("g") * k2 + group_of("id", k2, rule)).alias("cell"), F.col("id").alias("id_b"), F.col("item").alias("item_b"), spec.size("item").alias("size_2"))
     first, second = first.repartitionById(k1 * k2, "cell"), second.repartitionById(k1 * k2, "cell").hint(strategy)

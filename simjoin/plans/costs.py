@@ -10,17 +10,10 @@ from pyspark.sql import functions as F
 
 from ..operators.candidates import HOT_LIMIT, Splitter, keyed_items, met_pairs
 from ..operators.spec import JoinSpec
-from ..operators.triangle import route_items
+from ..operators.triangle import item_bytes, route_items
 from ..sources.tables import drain
 
 
-def item_bytes(item: str, kind: str) -> Column:
-    """Bytes of an item on the wire: 4 for each member of a set, 8 for a word of bits, UTF-8 for text."""
-    if kind.startswith("array"):
-        return F.size(item).cast("long") * 4
-    return F.octet_length(item).cast("long") if kind == "string" else F.lit(8).cast("long")
-
-
 def communication(keyed: DataFrame, key_bytes: int = 8) -> DataFrame:
     """One row: records and bytes from map to reduce, and copies to an item."""
     size = item_bytes("item", dict(keyed.dtypes)["item"]) + key_bytes

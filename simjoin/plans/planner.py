@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions import pieces as P
 from ..operators.candidates import Splitter, fixed_chunk_join, keyed_items, universe_block_join, window_split_join
 from ..operators.spec import JoinSpec, validate_items
-from ..operators.triangle import choose_k, triangle_join
+from ..operators.triangle import triangle_join
 
 
 @dataclass(frozen=True)
@@ -51,11 +51,11 @@ def choose_method(df: DataFrame, spec: JoinSpec, sample_of: int = 1, most_pairs:
     return Choice(method, f"{met:.3g} pairs meet under {records:.3g} pieces, all pairs are {every:.3g}", n, every, met, records)
 
 
-def similarity_join(df: DataFrame, spec: JoinSpec, choice: Choice | None = None, slots: int = 8) -> DataFrame:
+def similarity_join(df: DataFrame, spec: JoinSpec, choice: Choice | None = None) -> DataFrame:
     """The join by the chosen method."""
     choice = choice or choose_method(df, spec)
     if choice.method == "triangle":
-        return triangle_join(df, spec, choose_k(choice.items, 64, 256 << 20, slots))
+        return triangle_join(df, spec)
     if spec.measure in ("edit", "indel"):
         return window_split_join(df, spec.d, measure=spec.measure)
     if spec.measure == "jaccard":

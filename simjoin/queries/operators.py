@@ -4,16 +4,22 @@ from __future__ import annotations
 
 import uuid
 
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from ..functions import measures as M
+from ..functions import pieces as P
 from ..functions import udx
+from ..operators import apps, candidates, triangle
 from ..operators.components import checkpoint_folder
+from ..operators.spec import JoinSpec
 from ..sources import tables
 from ..sources import workloads as W
 from ..sources.tables import load_table
 from ..streaming import joins as stream
 from . import recipes as R
-from .joins import ITEM_SQL, ITEMS, SETS, _doc_pairs
+from .costs import _RUNS, _runs
+from .joins import ITEM_SQL, ITEMS, SETS, _doc_pairs, edit
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -42,8 +48,27 @@ def both(name: str, sql: str, duck: str | None = None) -> None:
 
 
 def _scratch(s, label: str) -> str:
-    checkpoint_folder(s)
-    return f"{s.sparkContext.getCheckpointDir()}/{label}-{uuid.uuid4().hex}"
+    return f"{checkpoint_folder(s)}/{label}-{uuid.uuid4().hex}"
+
+
+# what several queries look at: pairs of the benchmark's words within two edits, and their windows for two edits
+_PAIRS2, _WINDOWS2 = R.edit_pairs(ITEM_SQL["benchwords"], 2), R.windows(ITEM_SQL["benchwords"], 2)
+
+
+def _pairs2(s, p):
+    return candidates.window_split_join(ITEMS["benchwords"](s, p), 2)
+
+
+def _windows2(s, p):
+    return ITEMS["benchwords"](s, p).select("id", F.explode(P.edit_windows("item", 2)).alias("w")).select("id", "w.size", "w.piece")
+
+
+def _loads(s, p):
+    """(size, piece, n): how many words are under each window."""
+    return _windows2(s, p).groupBy("size", "piece").agg(F.count("*").alias("n"))
+
+
+_LOADS = f"SELECT size, piece, count(*) AS n FROM ({_WINDOWS2}) GROUP BY ALL"
 
 
 # sources and sinks
@@ -78,11 +103,11 @@ def _orc(s, p):
     return s.read.orc(path).groupBy("label").agg(F.count("*").alias("n"))
 
 
-@add("op_sink_partitioned", "SELECT o_orderkey, o_custkey FROM orders WHERE o_orderkey % 4 = 1")
+@add("op_sink_partitioned", f"SELECT id_a, id_b FROM ({_PAIRS2}) WHERE edits = 2")
 def _partitioned(s, p):
     path = _scratch(s, "parts")
-    tables.write_partitioned(load_table(s, p, "orders").select("o_orderkey", "o_custkey", F.pmod("o_orderkey", F.lit(4)).alias("part")), path, "part")
-    return s.read.parquet(path).filter("part = 1").select("o_orderkey", "o_custkey")
+    tables.write_partitioned(_pairs2(s, p), path, "edits")
+    return s.read.parquet(path).filter("edits = 2").select("id_a", "id_b")
 
 
 # filters and projections
@@ -108,7 +133,17 @@ for _hint in ("shuffle_hash", "merge", "broadcast"):
         return x.join(o.hint(hint), x.l_orderkey == o.o_orderkey).groupBy(F.col("o_custkey").alias("id")).agg(F.count("*").alias("lines"), F.countDistinct("l_suppkey").alias("suppliers"))
 
     add(f"op_join_{'sort_merge' if _hint == 'merge' else _hint}", _LINES)(_hinted)
-both("op_join_nested_loop", "SELECT a.item_id AS a, b.item_id AS b FROM benchmark a JOIN benchmark b ON a.item_id < b.item_id AND abs(length(a.text) - length(b.text)) <= 3")
+# no key at all, on the few lengths that words have
+_LENGTHS = f"SELECT length(item) AS n, count(*) AS words FROM ({ITEM_SQL['words']}) GROUP BY ALL"
+add("op_join_nested_loop", f"WITH l AS ({_LENGTHS}) SELECT CAST(a.n AS INT) AS n_a, CAST(b.n AS INT) AS n_b, CAST(a.words * b.words AS BIGINT) AS pairs FROM l a JOIN l b ON a.n < b.n AND b.n - a.n <= 2")(lambda s, p: _near_lengths(s, p))
+
+
+def _near_lengths(s, p):
+    by = W.words(s, p).groupBy(F.length("item").alias("n")).agg(F.count("*").alias("words"))
+    a, b = (by.select(F.col("n").alias(f"n_{x}"), F.col("words").alias(f"words_{x}")) for x in "ab")
+    return a.join(b, (F.col("n_a") < F.col("n_b")) & (F.col("n_b") - F.col("n_a") <= 2)).select("n_a", "n_b", (F.col("words_a") * F.col("words_b")).alias("pairs"))
+
+
 add("op_join_range", "SELECT a.doc_id AS a, b.doc_id AS b FROM documents a JOIN documents b ON a.doc_id < b.doc_id AND abs(a.n_chars - b.n_chars) <= 5")(lambda s, p: _band(s, p))
 
 
@@ -143,17 +178,15 @@ both("op_join_left_outer", "SELECT d.doc_id, l.quality, l.toxic FROM documents d
 add("op_join_full_outer", f"SELECT a.id AS bench, b.id AS chat FROM ({ITEM_SQL['benchwords']}) a FULL JOIN ({ITEM_SQL['chatwords']}) b ON a.id = b.id")(
     lambda s, p: ITEMS["benchwords"](s, p).select(F.col("id").alias("bench")).join(ITEMS["chatwords"](s, p).select(F.col("id").alias("chat")), F.col("bench") == F.col("chat"), "full")
 )
-add("op_join_lateral_explode", R.windows(ITEM_SQL["benchwords"], 2).replace("id, l, size, piece FROM (", "id, size, piece FROM (", 1))(lambda s, p: _lateral(s, p))
-
-
-def _lateral(s, p):
-    from ..functions.pieces import edit_windows
-
-    return ITEMS["benchwords"](s, p).select("id", F.explode(edit_windows("item", 2)).alias("w")).select("id", "w.size", "w.piece")
+add("op_join_lateral_explode", _WINDOWS2.replace("id, l, size, piece FROM (", "id, size, piece FROM (", 1))(lambda s, p: _windows2(s, p))
 
 
 # aggregations
-both("op_agg_collect_sets", "SELECT o_custkey AS id, array_join(array_sort(collect_set(cast(o_orderkey as string))), ',') AS members FROM orders GROUP BY o_custkey", "SELECT o_custkey AS id, array_to_string(list_sort(list_distinct(list(CAST(o_orderkey AS VARCHAR)))), ',') AS members FROM orders GROUP BY o_custkey")
+both(
+    "op_agg_collect_sets",
+    "SELECT o_custkey AS id, array_join(cast(array_sort(collect_set(l_suppkey)) AS array<string>), ',') AS members FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_custkey",
+    "SELECT o_custkey AS id, array_to_string(list_sort(list(DISTINCT l_suppkey)), ',') AS members FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_custkey",
+)
 add("op_agg_partial_final", f"SELECT {R.group_of('id', 8)} AS g, count(*) AS n FROM ({ITEM_SQL['words']}) GROUP BY 1")(lambda s, p: _by_group(s, p))
 
 
@@ -163,24 +196,64 @@ def _by_group(s, p):
     return W.words(s, p).groupBy(group_of("id", 8).cast("long").alias("g")).agg(F.count("*").alias("n"))
 
 
-both("op_agg_distinct", "SELECT lang, count(DISTINCT source) AS sources, count(DISTINCT text) AS texts FROM documents GROUP BY lang")
-add("op_agg_approx_distinct")(lambda s, p: load_table(s, p, "documents").groupBy("lang").agg(F.approx_count_distinct("text", 0.02).alias("texts")))
-both("op_agg_percentiles", "SELECT lang, percentile(n_chars, 0.5) AS median, percentile(n_chars, 0.99) AS p99 FROM documents GROUP BY lang", "SELECT lang, quantile_cont(n_chars, 0.5) AS median, quantile_cont(n_chars, 0.99) AS p99 FROM documents GROUP BY lang")
-for _n, _by in (("rollup", "ROLLUP (lang, source)"), ("cube", "CUBE (lang, source)"), ("grouping_sets", "GROUPING SETS ((lang), (source), ())")):
-    both(f"op_agg_{_n}", f"SELECT lang, source, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars FROM documents GROUP BY {_by}")
-add("op_agg_pivot", "SELECT source, count(*) FILTER (lang = 'en') AS en, count(*) FILTER (lang = 'de') AS de FROM documents GROUP BY source")(
-    lambda s, p: load_table(s, p, "documents").groupBy("source").pivot("lang", ["en", "de"]).count().fillna(0, ["en", "de"])
+add("op_agg_distinct", f"SELECT size, count(DISTINCT piece) AS pieces, count(DISTINCT id) AS items FROM ({_WINDOWS2}) GROUP BY size")(
+    lambda s, p: _windows2(s, p).groupBy("size").agg(F.countDistinct("piece").alias("pieces"), F.countDistinct("id").alias("items"))
 )
-both("op_agg_max_by", "SELECT lang, max_by(doc_id, struct(n_chars, -doc_id)) AS longest FROM documents GROUP BY lang", "SELECT lang, first(doc_id ORDER BY n_chars DESC, doc_id) AS longest FROM documents GROUP BY lang")
+# the sketch beside the exact number: within five standard errors of it
+add("op_agg_approx_distinct", f"SELECT size, count(DISTINCT piece) AS pieces, true AS near FROM ({_WINDOWS2}) GROUP BY size")(
+    lambda s, p: (lambda w: w.groupBy("size").agg(F.countDistinct("piece").alias("pieces")).join(w.groupBy("size").agg(F.approx_count_distinct("piece", 0.02).alias("sketch")), "size"))(_windows2(s, p))
+    .select("size", "pieces", (F.abs(F.col("sketch") - F.col("pieces")) <= F.greatest(F.lit(1.0), 0.1 * F.col("pieces"))).alias("near"))
+)
+add("op_agg_percentiles", f"SELECT size, quantile_cont(n, 0.5) AS median, quantile_cont(n, 0.9) AS p90, quantile_cont(n, 0.99) AS p99, true AS near FROM ({_LOADS}) GROUP BY size")(
+    lambda s, p: _loads(s, p).groupBy("size").agg(F.percentile("n", 0.5).alias("median"), F.percentile("n", 0.9).alias("p90"), F.percentile("n", 0.99).alias("p99"), F.percentile_approx("n", 0.5, 10000).alias("sketch"))
+    .select("size", "median", "p90", "p99", (F.abs(F.col("sketch") - F.col("median")) <= 1).alias("near"))
+)
+_LANG_WORDS = r"(SELECT DISTINCT lang, w, CAST(length(w) AS INT) AS n FROM (SELECT lang, unnest(regexp_split_to_array(lower(text), '[^\p{L}\p{N}]+')) AS w FROM documents) WHERE regexp_full_match(w, '[a-z0-9]+'))"
+
+
+def _lang_words(s, p):
+    """(lang, w, n): distinct words of each language and their lengths."""
+    words = load_table(s, p, "documents").select("lang", F.explode(F.split(F.lower("text"), r"[^\p{L}\p{N}]+")).alias("w")).filter(F.col("w").rlike("^[a-z0-9]+$")).distinct()
+    return words.withColumn("n", F.length("w"))
+
+
+add("op_agg_rollup", f"SELECT lang, n, count(*) AS words FROM {_LANG_WORDS} GROUP BY ROLLUP (lang, n)")(lambda s, p: _lang_words(s, p).rollup("lang", "n").agg(F.count("*").alias("words")))
+add("op_agg_cube", f"WITH {_RUNS} SELECT method, threshold, CAST(sum(records) AS BIGINT) AS records FROM runs GROUP BY CUBE (method, threshold)")(lambda s, p: _runs(s, p).cube("method", "threshold").agg(F.sum("records").alias("records")))
+add("op_agg_grouping_sets", f"WITH {_RUNS} SELECT method, threshold, CAST(max(compared) AS BIGINT) AS compared FROM runs GROUP BY GROUPING SETS ((method), (threshold), ())")(lambda s, p: _sets_of_groups(s, p))
+
+
+def _sets_of_groups(s, p):
+    _runs(s, p).createOrReplaceTempView("runs")
+    return s.sql("SELECT method, threshold, max(compared) AS compared FROM runs GROUP BY GROUPING SETS ((method), (threshold), ())")
+
+
+add("op_agg_pivot", f"WITH {_RUNS} SELECT threshold, CAST(sum(records) FILTER (method = 'triangle') AS BIGINT) AS triangle, CAST(sum(records) FILTER (method = 'windows') AS BIGINT) AS windows FROM runs GROUP BY threshold")(
+    lambda s, p: _runs(s, p).groupBy("threshold").pivot("method", ["triangle", "windows"]).agg(F.sum("records"))
+)
+add("op_agg_max_by", f"SELECT lang, first(w ORDER BY n DESC, w DESC) AS longest FROM {_LANG_WORDS} GROUP BY lang")(lambda s, p: _lang_words(s, p).groupBy("lang").agg(F.max_by("w", F.struct("n", "w")).alias("longest")))
 # windows and sorts
-both("op_window_row_number", "SELECT doc_id, source, r FROM (SELECT doc_id, source, row_number() OVER (PARTITION BY source ORDER BY n_chars DESC, doc_id) AS r FROM documents) AS x WHERE r <= 3")
-both("op_window_rank", "SELECT doc_id, rank() OVER (PARTITION BY lang ORDER BY n_chars) AS r, dense_rank() OVER (PARTITION BY lang ORDER BY n_chars) AS d FROM documents")
-both("op_window_ntile", "SELECT doc_id, ntile(4) OVER (PARTITION BY lang ORDER BY n_chars, doc_id) AS quarter FROM documents")
-both("op_window_lag", "SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS after FROM events")
-both("op_window_running_sum", "SELECT doc_id, CAST(sum(n_chars) OVER (PARTITION BY source ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS BIGINT) AS total FROM documents")
+_NEAREST = f"pairs AS MATERIALIZED ({R.jaccard_pairs(R.ENTRIES['docs'], 80, 100)}), near AS (SELECT id_a AS id, id_b AS other, similarity FROM pairs UNION ALL SELECT id_b, id_a, similarity FROM pairs)"
+add("op_window_row_number", f"WITH {_NEAREST} SELECT id, other, r FROM (SELECT id, other, row_number() OVER (PARTITION BY id ORDER BY similarity DESC, other) AS r FROM near) WHERE r <= 2")(
+    lambda s, p: apps.symmetric(_doc_pairs(s, p).select("id_a", "id_b", "similarity")).withColumn("r", F.row_number().over(Window.partitionBy("id").orderBy(F.desc("similarity"), "other"))).filter("r <= 2").select("id", "other", "r")
+)
+add("op_window_rank", f"SELECT size, piece, n, rank() OVER (PARTITION BY size ORDER BY n DESC) AS r, dense_rank() OVER (PARTITION BY size ORDER BY n DESC) AS d FROM ({_LOADS})")(
+    lambda s, p: (lambda w: _loads(s, p).select("size", "piece", "n", F.rank().over(w).alias("r"), F.dense_rank().over(w).alias("d")))(Window.partitionBy("size").orderBy(F.desc("n")))
+)
+add("op_window_ntile", f"SELECT size, piece, n, ntile(4) OVER (PARTITION BY size ORDER BY n, piece) AS quarter FROM ({_LOADS})")(
+    lambda s, p: _loads(s, p).select("size", "piece", "n", F.ntile(4).over(Window.partitionBy("size").orderBy("n", "piece")).alias("quarter"))
+)
+add("op_window_lag", f"WITH {_RUNS} SELECT method, threshold, records, lag(records) OVER w AS before, lead(records) OVER w AS after FROM runs WINDOW w AS (PARTITION BY method ORDER BY threshold)")(
+    lambda s, p: (lambda w: _runs(s, p).select("method", "threshold", "records", F.lag("records").over(w).alias("before"), F.lead("records").over(w).alias("after")))(Window.partitionBy("method").orderBy("threshold"))
+)
+add("op_window_running_sum", f"SELECT n, edits, CAST(sum(pairs) OVER (PARTITION BY n ORDER BY edits ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS BIGINT) AS total FROM (SELECT CAST(length(id_a) AS INT) AS n, edits, count(*) AS pairs FROM ({_PAIRS2}) GROUP BY ALL)")(
+    lambda s, p: _pairs2(s, p).groupBy(F.length("id_a").alias("n"), "edits").agg(F.count("*").alias("pairs"))
+    .select("n", "edits", F.sum("pairs").over(Window.partitionBy("n").orderBy("edits").rowsBetween(Window.unboundedPreceding, Window.currentRow)).alias("total"))
+)
 both("op_window_range_frame", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL '6' HOUR PRECEDING AND CURRENT ROW) AS recent FROM events")
-both("op_sort_topk", "SELECT doc_id, n_chars FROM documents ORDER BY n_chars DESC, doc_id LIMIT 10")
-both("op_sort_limit_offset", "SELECT doc_id, n_chars FROM documents ORDER BY n_chars DESC, doc_id LIMIT 10 OFFSET 10")
+_HOT = f"SELECT x, count(*) AS sets FROM ({R.ENTRIES['docs']}) GROUP BY x ORDER BY sets DESC, x"
+_hottest = lambda s, p: W.doc_entries(s, p).groupBy(F.col("token").alias("x")).agg(F.count("*").alias("sets")).orderBy(F.desc("sets"), "x")
+add("op_sort_topk", f"{_HOT} LIMIT 10")(lambda s, p: _hottest(s, p).limit(10))
+add("op_sort_limit_offset", f"{_HOT} LIMIT 10 OFFSET 10")(lambda s, p: _hottest(s, p).offset(10).limit(10))
 # sets of rows
 for _n, _op in (("union", "UNION"), ("intersect", "INTERSECT"), ("except", "EXCEPT")):
     add(f"op_set_{_n}", f"SELECT id FROM ({ITEM_SQL['benchwords']}) {_op} SELECT id FROM ({ITEM_SQL['chatwords']})")(
@@ -188,15 +261,34 @@ for _n, _op in (("union", "UNION"), ("intersect", "INTERSECT"), ("except", "EXCE
     )
 # functions
 add("op_str_functions", ITEM_SQL["strands"])(lambda s, p: ITEMS["strands"](s, p))
-both("op_math_functions", "SELECT doc_id, (n_chars * 20) div 180 AS budget, CAST(ceil(n_chars / 7) AS BIGINT) AS up, CAST(floor(n_chars / 7) AS BIGINT) AS down, pmod(n_chars, 7) AS rest FROM documents", "SELECT doc_id, (n_chars * 20) // 180 AS budget, CAST(ceil(n_chars / 7) AS BIGINT) AS up, CAST(floor(n_chars / 7) AS BIGINT) AS down, n_chars % 7 AS rest FROM documents")
-both("op_bit_functions", "SELECT a.o_orderkey AS k, bit_count(a.o_orderkey ^ a.o_custkey) AS apart FROM orders a", "SELECT a.o_orderkey AS k, CAST(bit_count(xor(a.o_orderkey, a.o_custkey)) AS INT) AS apart FROM orders a")
+# every pair of sizes that the nations' sets have: the most edits and the least overlap at a similarity of four fifths
+_SIZES = f"SELECT DISTINCT n FROM (SELECT count(*) AS n FROM ({R.ENTRIES['nations']}) GROUP BY id)"
+add("op_math_functions", f"WITH z AS ({_SIZES}) SELECT CAST(a.n AS INT) AS n_a, CAST(b.n AS INT) AS n_b, CAST((a.n + b.n) * 20 // 180 AS BIGINT) AS budget, CAST(ceil((a.n + b.n) * 80 / 180) AS BIGINT) AS least, CAST(floor((a.n + b.n) / 2) AS BIGINT) AS half, CAST((a.n + b.n) % 7 AS INT) AS rest FROM z a JOIN z b ON a.n <= b.n")(lambda s, p: _size_pairs(s, p))
+
+
+def _size_pairs(s, p):
+    sizes = tables.sets_from_entries(W.nation_entries(s, p)).select(F.size("item").alias("n")).distinct()
+    both_ = sizes.select(F.col("n").alias("n_a")).join(sizes.select(F.col("n").alias("n_b")), F.col("n_a") <= F.col("n_b")).withColumn("both", F.col("n_a") + F.col("n_b"))
+    return both_.select("n_a", "n_b", F.expr("(both * 20) div 180").alias("budget"), F.ceil(F.col("both") * 80 / 180).alias("least"), F.floor(F.col("both") / 2).alias("half"), F.pmod("both", F.lit(7)).alias("rest"))
+
+
+add("op_bit_functions", f"WITH v AS ({R.SIGNS}) SELECT a.id AS id_a, b.id AS id_b, CAST(hamming(a.item, b.item) AS INT) AS apart FROM v a JOIN v b ON b.id = a.id + 1")(lambda s, p: _next_word(s, p))
+
+
+def _next_word(s, p):
+    words = W.sign_bits(s, p)
+    a, b = (words.select(F.col("id").alias(f"id_{x}"), F.col("item").alias(x)) for x in "ab")
+    return a.join(b, F.col("id_b") == F.col("id_a") + 1).select("id_a", "id_b", F.bit_count(F.col("a").bitwiseXOR(F.col("b"))).alias("apart"))
+
+
 add("op_array_functions", f"SELECT id_a, id_b, overlap, sz_a + sz_b - overlap AS together FROM ({R.jaccard_pairs(R.ENTRIES['events'], 30, 100)})")(lambda s, p: _arrays(s, p))
 
 
 def _arrays(s, p):
-    i = tables.sets_from_entries(SETS["events"](s, p))
-    a, b = (i.select(F.col("id").alias(f"id_{n}"), F.col("item").alias(n)) for n in "ab")
-    met = a.crossJoin(b).filter("id_a < id_b").select("id_a", "id_b", F.size(F.array_intersect("a", "b")).cast("long").alias("overlap"), F.size(F.array_union("a", "b")).cast("long").alias("together"))
+    """Candidates by shared blocks; the arrays' own functions decide."""
+    i, spec = tables.sets_from_entries(SETS["events"](s, p)), JoinSpec("jaccard", num=30, den=100)
+    met = candidates.with_items(candidates.piece_join(i, spec, lambda c: P.universe_blocks(c, 1), verify=False), i, i)
+    met = met.select("id_a", "id_b", F.size(F.array_intersect("item_a", "item_b")).cast("long").alias("overlap"), F.size(F.array_union("item_a", "item_b")).cast("long").alias("together"))
     return met.filter("overlap * 100 >= 30 * together")
 
 
@@ -210,19 +302,31 @@ def _maps(s, p):
 
 
 both("op_json_functions", "SELECT event_id, cast(get_json_object(props, '$.k') AS INT) AS k FROM events", "SELECT event_id, CAST(json_extract(props, '$.k') AS INT) AS k FROM events")
-both("op_date_functions", "SELECT user_id, date_trunc('DAY', ts) AS day, count(*) AS n FROM events GROUP BY user_id, date_trunc('DAY', ts)", "SELECT user_id, CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, count(*) AS n FROM events GROUP BY ALL")
-both("op_url_functions", "SELECT page_id, regexp_extract(url, '^https?://([^/?#]+)', 1) AS host, regexp_extract(url, '^https?://[^/?#]+([^?#]*)', 1) AS path FROM pages")
+both(
+    "op_date_functions",
+    "SELECT date_trunc('DAY', ts) AS day, array_join(cast(array_sort(collect_set(user_id)) AS array<string>), ',') AS users FROM events GROUP BY date_trunc('DAY', ts)",
+    "SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, array_to_string(list_sort(list(DISTINCT user_id)), ',') AS users FROM events GROUP BY ALL",
+)
+_PATHS = r"SELECT DISTINCT regexp_extract(url, '^https?://[^/?#]+([^?#]*)', 1) AS id, regexp_extract(url, '^https?://[^/?#]+([^?#]*)', 1) AS item FROM pages"
+add("op_url_functions", R.edit_pairs(_PATHS, 2))(lambda s, p: candidates.window_split_join(_paths(s, p), 2))
+
+
+def _paths(s, p):
+    path = F.coalesce(F.parse_url("url", F.lit("PATH")), F.lit(""))
+    return load_table(s, p, "pages").select(path.alias("id"), path.alias("item")).distinct()
+
+
 add("op_sample_hash", f"SELECT id FROM ({ITEM_SQL['strands']}) WHERE CAST('0x' || substr(md5(CAST(id AS VARCHAR)), 1, 4) AS BIGINT) % 2 = 0")(lambda s, p: W.hash_sample(ITEMS["strands"](s, p), 2).select("id"))
 # user-defined functions and SQL text
 add("op_udf_indel", f"SELECT id_a, id_b, CAST(sz_a + sz_b - 2 * overlap AS INT) AS edits FROM ({R.jaccard_pairs(R.ENTRIES['nations'], 90, 100)})")(lambda s, p: _indel(s, p))
 
 
 def _indel(s, p):
-    i = tables.sets_from_entries(SETS["nations"](s, p))
-    a, b = (i.select(F.col("id").alias(f"id_{n}"), F.col("item").alias(n), F.size("item").alias(f"n{n}")) for n in "ab")
-    budget = F.expr("cast(((na + nb) * 10) div 190 as int)")
-    met = a.join(b, (F.col("id_a") < F.col("id_b")) & (F.least("na", "nb") * 10 >= F.greatest("na", "nb") * 9))
-    return met.select("id_a", "id_b", udx.indel_within("a", "b", budget).alias("edits")).filter("edits >= 0")
+    """Candidates by shared blocks; the user-defined function decides."""
+    i, spec = tables.sets_from_entries(SETS["nations"](s, p)), JoinSpec("jaccard", num=90, den=100)
+    met = candidates.with_items(candidates.piece_join(i, spec, lambda c: P.universe_blocks(c, P.block_width(90, 100)), verify=False), i, i)
+    budget = M.edit_budget(F.size("item_a"), F.size("item_b"), 90, 100).cast("int")
+    return met.select("id_a", "id_b", udx.indel_within("item_a", "item_b", budget).alias("edits")).filter("edits >= 0")
 
 
 _PAIRS = R.jaccard_pairs(R.ENTRIES["docs"], 80, 100)
@@ -271,12 +375,30 @@ def _arriving(s, p):
     return stream.run_available(stream.match_against_index(arriving, ITEMS["chatwords"](s, p), 1), f"static-{uuid.uuid4().hex}")
 
 
-add("op_stream_stream_pieces", "SELECT a.event_id AS id_a, b.event_id AS id_b FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")(
-    lambda s, p: stream.run_available(stream.close_events(stream.event_stream(s, p), stream.event_stream(s, p), "user_id"), f"close-{uuid.uuid4().hex}")
+# two streams of events that share a block of the universe within an hour
+_K = "(CAST(json_extract(props, '$.k') AS INT) // 5)"
+add("op_stream_stream_pieces", f"SELECT a.event_id AS id_a, b.event_id AS id_b FROM events a JOIN events b ON {_K.replace('props', 'a.props')} = {_K.replace('props', 'b.props')} AND a.event_id <> b.event_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")(
+    lambda s, p: (lambda e: stream.run_available(stream.close_events(e(), e(), "block"), f"close-{uuid.uuid4().hex}"))(lambda: stream.with_block(stream.event_stream(s, p), 5))
 )
-add("op_stream_dedup_pairs", "SELECT DISTINCT user_id, event_type FROM events")(
-    lambda s, p: stream.run_available(stream.first_of_each(stream.event_stream(s, p, "3650 days"), ["user_id", "event_type"]).select("user_id", "event_type"), f"first-{uuid.uuid4().hex}")
+add("op_stream_dedup_pairs", f"WITH i AS MATERIALIZED ({ITEM_SQL['benchwords']}), w AS ({R.windows('SELECT * FROM i', 1)}) SELECT DISTINCT x.id AS id_a, y.id AS id_b FROM w x JOIN w y ON x.size = y.size AND x.piece = y.piece AND x.id < y.id AND abs(x.l - y.l) <= 1")(
+    lambda s, p: _pairs_across_batches(s, p)
 )
-add("op_stream_stateful_index", "SELECT user_id, count(DISTINCT event_type) AS size FROM events GROUP BY user_id")(
-    lambda s, p: stream.run_available(stream.running_sets(stream.event_stream(s, p)), f"sets-{uuid.uuid4().hex}", "update").groupBy("user_id").agg(F.max("size").alias("size"))
+
+
+def _arrivals(s, rows, label: str, files: int = 4):
+    """``rows`` as a file stream of several batches, with event times a second apart and a watermark."""
+    path = _scratch(s, label)
+    rows.withColumn("ts", F.timestamp_seconds(F.lit(1_700_000_000) + F.pmod(F.xxhash64(*rows.columns), F.lit(60)))).repartition(files).write.parquet(path)
+    return s.readStream.schema(s.read.parquet(path).schema).option("maxFilesPerTrigger", 1).parquet(path).withWatermark("ts", stream.LATE)
+
+
+def _pairs_across_batches(s, p):
+    """A pair that meets under several windows arrives as often, in whatever batch, and leaves once."""
+    met = candidates.met_pairs(candidates.keyed_items(ITEMS["benchwords"](s, p), edit(1), lambda c: P.edit_windows(c, 1), item=False), edit(1))
+    arriving = _arrivals(s, met.select("key", F.least("id_1", "id_2").alias("id_a"), F.greatest("id_1", "id_2").alias("id_b")), "met")
+    return stream.run_available(stream.first_of_each(arriving, ["id_a", "id_b"]).select("id_a", "id_b"), f"first-{uuid.uuid4().hex}")
+
+
+add("op_stream_stateful_index", R.edit_pairs(ITEM_SQL["benchwords"], 1))(
+    lambda s, p: stream.run_available(stream.incremental_piece_join(_arrivals(s, ITEMS["benchwords"](s, p), "arriving"), 1).filter("NOT late").select("id_a", "id_b", "edits"), f"index-{uuid.uuid4().hex}")
 )

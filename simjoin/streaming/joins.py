@@ -10,9 +10,10 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions import pieces as P
-from ..operators.candidates import keyed_items
+from ..operators.candidates import keyed_items, under_first_key
 from ..operators.components import checkpoint_folder
 from ..operators.spec import JoinSpec
+from ..operators.triangle import bounded_edit
 
 LATE = "10 minutes"
 
@@ -29,8 +30,7 @@ def run_available(stream: DataFrame, name: str, mode: str = "append") -> DataFra
     """Run a stream over what is there now and return its rows, written as Parquet through exactly-once file output.
 
     Complete and update modes go through a table in memory, as they rewrite rows."""
-    checkpoint_folder(stream.sparkSession)
-    base = f"{stream.sparkSession.sparkContext.getCheckpointDir()}/{name}"
+    base = f"{checkpoint_folder(stream.sparkSession)}/{name}"
     writer = stream.writeStream.trigger(availableNow=True).outputMode(mode).option("checkpointLocation", f"{base}-state")
     if mode == "append":
         query = writer.format("parquet").option("path", f"{base}-out").start()
@@ -54,10 +54,10 @@ def match_against_index(arriving: DataFrame, indexed: DataFrame, d: int) -> Data
     """Arriving items (id, item) with the indexed ones within ``d`` edits: the index is keyed once, each arriving item meets it by its windows."""
     spec = JoinSpec("edit", d=d)
     cut = lambda c: P.edit_windows(c, d)
-    new = arriving.withColumn("keys", P.piece_keys(cut("item"))).select(F.explode("keys").alias("key"), F.col("id").alias("id_a"), F.col("item").alias("item_a"), "keys")
-    old = keyed_items(indexed, spec, cut, keys=True).select("key", F.col("id").alias("id_b"), F.col("item").alias("item_b"), F.col("keys").alias("old_keys"))
-    met = new.join(old, "key").filter(spec.matches("item_a", "item_b") & (F.array_min(F.array_intersect("keys", "old_keys")) == F.col("key")))
-    return spec.result(met)
+    new = keyed_items(arriving, spec, cut).select("key", *[F.col(c).alias(f"{c}_a") for c in ("id", "size", "item")])
+    old = keyed_items(indexed, spec, cut).select("key", *[F.col(c).alias(f"{c}_b") for c in ("id", "size", "item")])
+    met = new.join(old, "key").filter(spec.size_filter("size_a", "size_b") & spec.matches("item_a", "item_b"))
+    return spec.result(met.filter(under_first_key(cut, "item_a", "item_b")))
 
 
 def close_events(left: DataFrame, right: DataFrame, key: str, within: str = "1 hour") -> DataFrame:
@@ -69,18 +69,55 @@ def close_events(left: DataFrame, right: DataFrame, key: str, within: str = "1 h
 
 
 def first_of_each(events: DataFrame, columns: list[str]) -> DataFrame:
-    """Rows without repeats in ``columns`` within the watermark."""
+    """Rows without repeats in ``columns`` within the watermark's delay; state of older ones is dropped."""
     return events.dropDuplicatesWithinWatermark(columns)
 
 
-def running_sets(events: DataFrame) -> DataFrame:
-    """(user_id, size): each user's number of distinct event types so far, kept in state: a few short names for each user."""
+def with_block(events: DataFrame, width: int) -> DataFrame:
+    """Events with the block of ``width`` elements that their value k lies in."""
+    k = F.get_json_object("props", "$.k").cast("int")
+    return events.withColumn("block", ((k - F.pmod(k, F.lit(width))) / width).cast("int"))
+
+
+def incremental_piece_join(arriving: DataFrame, d: int, keep: str = LATE) -> DataFrame:
+    """Pairs of arriving items (id string, item string, ts with a watermark) within ``d`` edits: (id_a, id_b, edits, late).
+
+    The index lives in state, by piece: an item meets those that came before it under the same window, is compared, and joins
+    them. A pair counts under the least key of both. Items older than the watermark by ``keep`` leave the index, and a piece
+    without items has no state, so state is bounded by what arrives within that time. What arrives behind the watermark is not
+    joined: it is returned with late = true and itself as id_a, for counting. Null ids and items match nothing.
+    """
+    millis = int(pd.Timedelta(keep).total_seconds() * 1000)
+    keyed = (
+        arriving.filter("id IS NOT NULL AND item IS NOT NULL").withColumn("keys", F.array_sort(P.piece_keys(P.edit_windows("item", d))))
+        .select(F.explode("keys").alias("key"), "id", "item", "keys", "ts")
+    )
 
     def update(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        kinds = set(state.get[0]) if state.exists else set()
+        watermark = state.getCurrentWatermarkMs()
+        ids, items, keys, times = map(list, state.get) if state.exists else ([], [], [], [])
+        live = [n for n, t in enumerate(times) if t >= watermark - millis]
+        ids, items, keys, times = ([x[n] for n in live] for x in (ids, items, keys, times))
+        found = []
         for frame in frames:
-            kinds |= set(frame["event_type"].dropna())
-        state.update((sorted(kinds),))
-        yield pd.DataFrame({"user_id": [key[0]], "size": [len(kinds)]})
-
-    return events.groupBy("user_id").applyInPandasWithState(update, "user_id long, size long", "kinds array<string>", "update", GroupStateTimeout.NoTimeout)
+            for own, item, own_keys, ts in zip(frame["id"], frame["item"], frame["keys"], frame["ts"], strict=True):
+                at, mine = int(ts.timestamp() * 1000), set(map(int, own_keys))
+                if at < watermark:
+                    found += [(own, None, None, True)] if key[0] == min(mine) else []
+                    continue
+                for other, text, theirs in zip(ids, items, keys, strict=True):
+                    if other != own and key[0] == min(mine.intersection(theirs)) and (e := bounded_edit(item, text, d)) >= 0:
+                        found.append((min(own, other), max(own, other), e, False))
+                ids.append(own)
+                items.append(item)
+                keys.append(sorted(mine))
+                times.append(at)
+        if ids:
+            state.update((ids, items, keys, times))
+            state.setTimeoutTimestamp(max(max(times) + millis, watermark + 1))
+        elif state.exists:
+            state.remove()
+        yield pd.DataFrame(found, columns=["id_a", "id_b", "edits", "late"]).astype({"edits": "Int64"})
+
+    kept = "ids array<string>, items array<string>, keys array<array<bigint>>, times array<bigint>"
+    return keyed.groupBy("key").applyInPandasWithState(update, "id_a string, id_b string, edits long, late boolean", kept, "append", GroupStateTimeout.EventTimeTimeout)
