@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..operators.components import connected_components
-from .common import materialize, table, text_slices
+from .common import join_by_groups, materialize, table, text_slices
 
 BITS = 64
 #: A group of more fingerprints than this is split by further bits into pairs of subtries that join apart.
@@ -31,7 +31,7 @@ FRONTIER = 1 << 18
 LEAF_PAIRS = 16
 #: Nodes of a section value, with the values linked to it, that are paired one by one; larger groups are compared in cells of a
 #: grid, whose sides hold about so many nodes and shingles.
-MOST_PAIRED = 16
+MOST_PAIRED = 8
 CELL_NODES, CELL_SHINGLES = 512, 4 << 20
 #: Shingles that a cell counts at a time.
 SLAB = 4096
@@ -213,11 +213,11 @@ def fingerprint_links(fps: DataFrame, distance: int = 4, bits: int = BITS, fores
         # groups of a block that were not split form one trie whose first bits must agree
         for i, j in _groups([section[plain], block[plain]]):
             part = plain[i:j]
-            yield from emit(_Side(fp[part], ids[part], int(section[part[0]])), None, blocks[int(block[part[0]])][1], agree=True, star=block[part[0]] == 0)
+            yield from emit(_Side(fp[part], ids[part]), None, blocks[int(block[part[0]])][1], agree=True, star=block[part[0]] == 0)
         for i, j in _groups([section[split], block[split], value[split], u[split], v[split]]):
             part = split[i:j]
             k, x, y = int(block[part[0]]), int(u[part[0]]), int(v[part[0]])
-            sides = [_Side(fp[q], ids[q], int(section[part[0]])) for q in (part[own[part] == x], part[own[part] == y])]
+            sides = [_Side(fp[q], ids[q]) for q in (part[own[part] == x], part[own[part] == y])]
             depth = min(bits, blocks[k][1] + SPLIT_BITS)
             if x == y:
                 yield from emit(sides[0], None, depth, star=k == 0)
@@ -286,11 +286,12 @@ def _pairs(a: np.ndarray, b: np.ndarray, large: bool | None = None) -> pa.Record
 
 
 class _Side:
-    """Distinct values of sorted fingerprints, one id for each, and pairs that link the other ids of a value to it."""
+    """Distinct values of sorted fingerprints, one id for each, and pairs that link the other ids of a value to it.
 
-    def __init__(self, fp: np.ndarray, ids: np.ndarray, section: int):
-        rank = (ids.view(np.uint64) + np.uint64(section + 1)) * np.uint64(0x9E3779B97F4A7C15)  # each section links through another id
-        order = np.lexsort((rank ^ (rank >> np.uint64(32)), fp))
+    The least id stands for a value, so that sections link the members of a cluster through the same few ids."""
+
+    def __init__(self, fp: np.ndarray, ids: np.ndarray):
+        order = np.lexsort((ids, fp))
         fp, ids = fp[order], ids[order]
         first = np.ones(len(fp), bool)
         first[1:] = fp[1:] != fp[:-1]
@@ -319,13 +320,14 @@ def near_duplicates(docs: DataFrame, width: int = 4, distance: int = 4) -> DataF
     none); repeated rows come back as often; an empty table gives none.
     """
     marked = materialize(with_fingerprints(docs.select("doc_id", "text"), width), "fingerprints")
-    nodes = marked.groupBy("fp").agg(F.min("doc_id").alias("least"))
+    nodes = materialize(marked.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count("*").alias("rows")), "fingerprint-nodes")
     links = fingerprint_links(nodes.select(F.lit(0).alias("section"), "fp", F.col("fp").alias("id")), distance)
     linked = connected_components(links, "a", "b").withColumnRenamed("node", "fp")
-    classes = nodes.join(linked, "fp", "left").select("fp", "least", F.coalesce("component", "fp").alias("component"))
-    ids = classes.groupBy("component").agg(F.min("least").alias("component_id"))
-    named = classes.join(ids, "component").select("fp", "component_id")
-    return marked.join(named, "fp").select("doc_id", "fp", "component_id")
+    classes = materialize(nodes.join(linked, "fp", "left").withColumn("component", F.coalesce("component", "fp")), "fingerprint-classes")
+    ids = materialize(classes.groupBy("component").agg(F.min("least").alias("component_id"), F.count("*").alias("nodes")), "components")
+    n_rows, n_nodes = classes.agg(F.coalesce(F.sum("rows"), F.lit(0)), F.count("*")).first()
+    named = materialize(join_by_groups(classes, ids, "component", "nodes", n_nodes).select("fp", "component_id", "rows"), "named-fingerprints")
+    return join_by_groups(marked, named, "fp", "rows", n_rows).select("doc_id", "fp", "component_id")
 
 
 def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -377,12 +379,24 @@ def _sections(wide: np.ndarray, bits: int, count: int) -> list[int]:
 
 def similar_classes(docs: DataFrame, width: int = 5, least: float = 0.8) -> DataFrame:
     """(doc_id, h, digest, component) of every row of ``docs`` (doc_id, text): classes of texts whose sets of ``width``-word
-    shingles have Jaccard similarity ``least`` or more, closed under chains.
+    shingles have Jaccard similarity ``least`` or more, closed under chains. ``h`` hashes the text, ``digest`` its set of
+    shingles; component is the least digest of a class.
 
-    Equal sets are one node (``digest``). Candidates are all nodes that agree, but for one bit, in a section of a wide SimHash;
-    trie joins find them. Small groups are paired: wide fingerprints drop most pairs, exact similarity of whole sets decides.
-    Large groups are linked through representatives first; then ``grid_links`` compares their nodes that are still in different
-    classes. ``h`` hashes the text; component is the least digest of a class. Texts without words are alike.
+    Texts without words are alike, null ones included; ties need no rule; repeated rows come back as often; an empty table gives
+    none; other columns are not looked at; texts may be of any length.
+    """
+    marked, nodes = _class_nodes(docs, width, least)
+    total = nodes.agg(F.coalesce(F.sum("rows"), F.lit(0))).first()[0]
+    return join_by_groups(marked.select("doc_id", "h", "digest"), nodes.select("digest", "component", "rows"), "digest", "rows", total).drop("rows")
+
+
+def _class_nodes(docs: DataFrame, width: int, least: float) -> tuple[DataFrame, DataFrame]:
+    """Rows (doc_id, h, digest, wide) and nodes (digest, one, rows, component): a node for each set of shingles, with its first row
+    ``one`` (least doc_id, null last) and its number of rows.
+
+    Candidates are all nodes that agree, but for one bit, in a section of a wide SimHash; trie joins find them. Small groups are
+    paired: wide fingerprints drop most pairs, exact similarity of whole sets decides. Large groups are linked through
+    representatives first; then ``grid_links`` compares their nodes that are still in different classes.
     """
     bits, sections = section_plan(docs.count(), least)
     words = -(-bits * sections // 64)
@@ -406,7 +420,8 @@ def similar_classes(docs: DataFrame, width: int = 5, least: float = 0.8) -> Data
 
     texts = docs.select("doc_id", "text", F.xxhash64("text").alias("h"))
     marked = materialize(texts.mapInArrow(sketch, "doc_id long, h long, digest long, wide binary"), "wide-fingerprints")
-    nodes = marked.groupBy("digest").agg(F.min("wide").alias("wide"))
+    first_row = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "h")).alias("one")
+    nodes = materialize(marked.groupBy("digest").agg(F.first("wide").alias("wide"), first_row, F.count("*").alias("rows")), "shingle-nodes")
     pairs = fingerprint_links(nodes.mapInArrow(cut, "section int, fp long, id long"), 1, bits, forest=False, members=MOST_PAIRED)
     pairs = pairs.groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.max("large").alias("large"))
     # four standard deviations above the bits that texts of least similarity differ in
@@ -417,7 +432,7 @@ def similar_classes(docs: DataFrame, width: int = 5, least: float = 0.8) -> Data
     near, large = met.filter("near").select("a", "b"), met.filter("large").select("a", "b")
     ends = met.select(F.col("a").alias("digest")).union(met.select("b")).distinct()
     # one document of each set that is in a pair, whole
-    chosen = marked.join(ends, "digest", "left_semi").groupBy("digest").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "h")).alias("one")).select("digest", F.col("one.doc_id").alias("doc_id"), F.col("one.h").alias("h"))
+    chosen = nodes.join(ends, "digest", "left_semi").select("digest", F.col("one.doc_id").alias("doc_id"), F.col("one.h").alias("h"))
 
     def shingle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -431,12 +446,20 @@ def similar_classes(docs: DataFrame, width: int = 5, least: float = 0.8) -> Data
     both = near.join(sets.select(F.col("digest").alias("a"), F.col("shingles").alias("sa")), "a").join(sets.select(F.col("digest").alias("b"), F.col("shingles").alias("sb")), "b")
     shared = F.size(F.array_intersect("sa", "sb"))
     alike = both.filter(shared >= least * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
-    classes = connected_components(alike, "a", "b").withColumnRenamed("node", "digest")
+    classes = connected_components(folded(folded(alike)), "a", "b").withColumnRenamed("node", "digest")
     if not large.isEmpty():
-        more = connected_components(grid_links(large, classes, sets, least), "a", "b").select(F.col("node").alias("digest"), F.col("component").alias("merged"))
+        more = connected_components(grid_links(folded(folded(large)), classes, sets, least), "a", "b").select(F.col("node").alias("digest"), F.col("component").alias("merged"))
         known = ends.join(classes, "digest", "left").select(F.col("digest").alias("node"), F.coalesce("component", "digest").alias("digest"))
         classes = known.join(more, "digest", "left").select(F.col("node").alias("digest"), F.coalesce("merged", "digest").alias("component"))
-    return marked.select("doc_id", "h", "digest").join(classes, "digest", "left").withColumn("component", F.coalesce("component", "digest"))
+    found = nodes.join(classes, "digest", "left").select("digest", "one", "rows", F.coalesce("component", "digest").alias("component"))
+    return marked, materialize(found, "shingle-classes")
+
+
+def folded(pairs: DataFrame) -> DataFrame:
+    """Pairs (a, b) with the components of ``pairs``, and fewer of them: the lesser partners of a node are linked to the least of
+    them instead of to the node. A node has as many as its sections' groups give it at most, so no list is long."""
+    lesser = pairs.groupBy(F.greatest("a", "b").alias("b")).agg(F.collect_set(F.least("a", "b")).alias("s")).withColumn("a", F.array_min("s"))
+    return lesser.select("a", F.explode(F.concat(F.array("b"), F.array_except("s", F.array("a")))).alias("b")).distinct()
 
 
 def grid_links(large: DataFrame, classes: DataFrame, sets: DataFrame, least: float, cell: int = CELL_NODES) -> DataFrame:
@@ -521,14 +544,16 @@ def _bits_apart(words: int):
 
 
 def keep_one_of_each(docs: DataFrame, width: int = 5, least: float = 0.8) -> DataFrame:
-    """``docs`` with one row of each class of ``similar_classes``: that with the least doc_id (null last)."""
-    classes = similar_classes(docs, width, least)
-    kept = classes.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "h")).alias("one")).select(F.col("one.doc_id").alias("__id"), F.col("one.h").alias("__text"))
+    """``docs`` with one row of each class of ``similar_classes``: that with the least doc_id (null last; of equal ones the least hash
+    of its text). Rows that repeat in id and text stay once; columns stay as they are; an empty table stays empty."""
+    _, nodes = _class_nodes(docs, width, least)
+    kept = nodes.groupBy("component").agg(F.min("one").alias("one")).select(F.col("one.doc_id").alias("__id"), F.col("one.h").alias("__text"))
     marked = docs.withColumn("__h", F.xxhash64("text"))
     same = marked["doc_id"].eqNullSafe(kept["__id"]) & marked["__h"].eqNullSafe(kept["__text"])
     return marked.join(kept, same, "left_semi").dropDuplicates(["doc_id", "__h"]).select(*docs.columns)
 
 
 def stage_simhash(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: one document of each class of near-duplicates (five-word shingles, similarity 0.8 or more) stays."""
+    """Pipeline stage: one document of each class of near-duplicates (five-word shingles, similarity 0.8 or more) stays, see
+    ``keep_one_of_each``."""
     return keep_one_of_each(docs)
