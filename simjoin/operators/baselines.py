@@ -75,7 +75,10 @@ def minhash_join(df: DataFrame, num: int, den: int, tables: int = 8, seed: int =
     right and some are missed; a pair of similarity s is found with chance 1 - (1 - s) ** ``tables``."""
     coefficients = minhash_coefficients(tables, seed)
 
+    def least(item: str, a: int, b: int) -> Column:
+        return F.array_min(F.transform(item, lambda x: F.pmod((x.cast("long") + 1) * a + b, F.lit(MINHASH_PRIME))))
+
     def minima(item: str) -> Column:
-        return F.array(*[F.struct(F.lit(n).alias("table"), F.array_min(F.transform(item, lambda x, a=a, b=b: F.pmod((x.cast("long") + 1) * a + b, F.lit(MINHASH_PRIME)))).alias("least")) for n, (a, b) in enumerate(coefficients)])
+        return F.array(*[F.struct(F.lit(n).alias("table"), least(item, a, b).alias("least")) for n, (a, b) in enumerate(coefficients)])
 
     return piece_join(df, JoinSpec("jaccard", num=num, den=den), minima, **how)

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import time
 from dataclasses import asdict, dataclass
 
 from pyspark.sql import Column, DataFrame, Window
@@ -11,7 +10,7 @@ from pyspark.sql import functions as F
 from ..operators.candidates import HOT_LIMIT, Splitter, keyed_items, met_pairs
 from ..operators.spec import JoinSpec
 from ..operators.triangle import item_bytes, route_items
-from ..sources.tables import drain
+from .phases import run_phases
 
 
 def communication(keyed: DataFrame, key_bytes: int = 8) -> DataFrame:
@@ -76,19 +75,18 @@ class Cost:
     results: int = 0
 
 
-def timed(df: DataFrame) -> float:
-    began = time.perf_counter()
-    drain(df)
-    return time.perf_counter() - began
+def measure_run(method: str, workload: str, threshold: str, joined: DataFrame, results: DataFrame | None = None) -> Cost:
+    """Run a join and take the cost of its phases from the stages that ran (see ``phases``)."""
+    run = run_phases(joined)
+    return Cost(method, workload, threshold, run.records, run.bytes, run.map_s, run.shuffle_s, run.reduce_s, run.total_s, (joined if results is None else results).count())
 
 
-def measure_run(method: str, workload: str, threshold: str, keyed: DataFrame, joined: DataFrame, key: str = "key") -> Cost:
-    """Time the emitting phase alone, with the shuffle, and the whole join; phases are differences of those."""
-    moved = communication(keyed).first()
-    map_s = timed(keyed)
-    with_shuffle = timed(keyed.repartition(key))
-    total = timed(joined)
-    return Cost(method, workload, threshold, moved.records, moved.bytes, map_s, max(0.0, with_shuffle - map_s), max(0.0, total - with_shuffle), total, joined.count())
+def pairs_by_threshold(pairs: DataFrame, thresholds: range) -> DataFrame:
+    """(threshold, pairs): how many of ``pairs`` (edits) are within each threshold; one join serves all of them."""
+    spark = pairs.sparkSession
+    counts = pairs.groupBy("edits").agg(F.count("*").alias("n"))
+    wanted = spark.createDataFrame([(t,) for t in thresholds], "threshold int")
+    return wanted.join(counts, F.col("edits") <= F.col("threshold"), "left").groupBy("threshold").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("pairs"))
 
 
 def as_frame(spark, costs: list[Cost]) -> DataFrame:
@@ -108,4 +106,4 @@ def growth(costs: DataFrame, value: str, by: str = "threshold", within: str = "m
     return costs.withColumn("before", before).withColumn("ratio", F.col(value) / F.col("before"))
 
 
-__all__ = ["HOT_LIMIT", "Cost", "as_frame", "candidate_counts", "cell_load", "communication", "group_load", "growth", "measure_run", "piece_communication", "recall_precision", "skyline", "timed", "triangle_communication"]
+__all__ = ["HOT_LIMIT", "Cost", "as_frame", "candidate_counts", "cell_load", "communication", "group_load", "growth", "measure_run", "piece_communication", "pairs_by_threshold", "recall_precision", "skyline", "triangle_communication"]

@@ -7,12 +7,13 @@ from pyspark.sql import functions as F
 from ..functions import measures as M
 from ..functions import pieces as P
 from ..operators import baselines, candidates, triangle
+from ..operators.components import written
 from ..operators.spec import JoinSpec
 from ..plans import costs
 from ..sources import workloads as W
 from ..sources.tables import sets_from_entries
 from . import recipes as R
-from .joins import ITEM_SQL, ITEMS, edit, sets
+from .joins import ITEM_SQL, ITEMS, MINHASH_SQL, edit, sets
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -66,6 +67,47 @@ for _t in (50, 80, 95):
     _w = P.block_width(_t, 100)
     for _kind in ("nations", "signs", "baskets"):
         add(f"cost_blocks_{_kind}_t{_t}", _blocks(R.ENTRIES[_kind], _w))(lambda s, p, k=_kind, t=_t, w=_w: costs.piece_communication(sets(k)(s, p), JoinSpec("jaccard", num=t, den=100), lambda c: P.universe_blocks(c, w)))
+# large sparse sets: as many copies as a set has blocks, whatever the threshold says of the width
+_UNIVERSE_WIDTH = "(SELECT CAST(greatest(1, u // ((2 * u * (100 - {t})) // (100 + {t}) + 1)) AS BIGINT) FROM (SELECT max(x) AS u FROM e))"
+_DOC_BLOCKS = (
+    "WITH e AS MATERIALIZED ({entries}), z AS (SELECT id, count(*) AS n FROM e GROUP BY id), b AS (SELECT DISTINCT id, (x - 1) // {width} AS b FROM e) "
+    "SELECT count(*) AS records, CAST(sum(4 * n + 8) AS BIGINT) AS bytes, count(DISTINCT id) AS items, count(*) / count(DISTINCT id) AS copies FROM b JOIN z USING (id)"
+)
+
+
+def _block_communication(items, t: int):
+    width = P.block_width(t, 100, "universe", W.universe_size(items))
+    return costs.piece_communication(items, JoinSpec("jaccard", num=t, den=100), lambda c: P.universe_blocks(c, width))
+
+
+for _t in range(50, 100, 5):
+    add(f"cost_blocks_docs_t{_t}", _DOC_BLOCKS.format(entries=R.DOC_POSITIONS, width=_UNIVERSE_WIDTH.format(t=_t)))(lambda s, p, t=_t: _block_communication(W.doc_sets(s, p), t))
+_SET_COPIES = "SELECT {k} * count(*) AS records, CAST({k} * sum(4 * n + 4) AS BIGINT) AS bytes, count(*) AS items, CAST({k} AS DOUBLE) AS copies FROM (SELECT id, count(*) AS n FROM ({entries}) GROUP BY id)"
+for _kind in ("docs", "nations", "signs"):
+    add(f"cost_triangle_{_kind}_k4", _SET_COPIES.format(k=4, entries=R.ENTRIES[_kind]))(lambda s, p, k=_kind: costs.triangle_communication(sets(k)(s, p), 4))
+add("cost_triangle_strands_k4", f"SELECT 4 * count(*) AS records, CAST(4 * sum(strlen(item) + 4) AS BIGINT) AS bytes, count(*) AS items, CAST(4 AS DOUBLE) AS copies FROM ({ITEM_SQL['strands']})")(lambda s, p: costs.triangle_communication(ITEMS["strands"](s, p), 4))
+
+# growth with the size of the input: half of the items beside all of them
+_GROWN = "SELECT 'half' AS input, records, items FROM ({half}) UNION ALL SELECT 'whole', records, items FROM ({whole})"
+
+
+def _grown(cost, half, whole):
+    return cost(half).select(F.lit("half").alias("input"), "records", "items").unionByName(cost(whole).select(F.lit("whole").alias("input"), "records", "items"))
+
+
+_HALF_ENTRIES = R.half(R.ENTRIES["docs"])
+_ALL_PAIRS = "SELECT records, items FROM (SELECT CAST(count(*) * (count(*) - 1) // 2 AS BIGINT) AS records, count(*) AS items FROM (SELECT DISTINCT id FROM ({entries})))"
+add("cost_growth_triangle_docs", _GROWN.format(half=_SET_COPIES.format(k=4, entries=_HALF_ENTRIES), whole=_SET_COPIES.format(k=4, entries=R.ENTRIES["docs"])))(
+    lambda s, p: (lambda i: _grown(lambda x: costs.triangle_communication(x, 4), W.hash_sample(i, 2), i))(W.doc_sets(s, p))
+)
+add("cost_growth_blocks_docs", _GROWN.format(half=_blocks(_HALF_ENTRIES.replace("SELECT *", "SELECT id, x", 1), 1), whole=_blocks(R.DOC_POSITIONS, 1)).replace("(x - 1) // 1", "x"))(
+    lambda s, p: (lambda i: _grown(lambda x: costs.piece_communication(x, JoinSpec("jaccard", num=1, den=2), lambda c: P.universe_blocks(c, 1)), W.hash_sample(i, 2), i))(W.doc_sets(s, p))
+)
+_HALF_STRANDS = ITEM_SQL["strandshalf"]
+for _d in (1, 4, 8):
+    add(f"cost_growth_windows_strands_d{_d}", _GROWN.format(half=_moved(_HALF_STRANDS, _d), whole=_moved(ITEM_SQL["strands"], _d)))(
+        lambda s, p, d=_d: (lambda cost: _grown(cost, ITEMS["strandshalf"](s, p), ITEMS["strands"](s, p)))(lambda x: costs.piece_communication(x, edit(d), windows_of(d)))
+    )
 # thinner sets over the same universe: how blocks fare with density
 for _keep in (8, 4, 2):
     _thin = f"SELECT id, x FROM ({R.ENTRIES['suppliers']}) WHERE CAST('0x' || substr(md5(id || ':' || x), 1, 4) AS BIGINT) % 8 < {_keep}"
@@ -84,6 +126,25 @@ for _d in (1, 2, 3):
     add(f"cost_candidates_benchwords_d{_d}", _CAND.format(items=ITEM_SQL["benchwords"], windows=R.windows("SELECT * FROM i", _d), d=_d))(lambda s, p, d=_d: costs.candidate_counts(ITEMS["benchwords"](s, p), edit(d), windows_of(d)))
 
 
+# candidates of sets: pairs met under equal blocks, distinct ones, and those within the threshold
+_SET_CAND = (
+    "WITH e AS MATERIALIZED ({entries}), z AS (SELECT id, count(*) AS n FROM e GROUP BY id), b AS (SELECT id, (x - 1) // {w} AS b, list_sort(list(x)) AS m FROM e GROUP BY id, (x - 1) // {w}), "
+    "c AS (SELECT p.id AS a, q.id AS b, count(*) AS met FROM b p JOIN b q ON p.b = q.b AND p.m = q.m AND p.id < q.id JOIN z y ON y.id = p.id JOIN z x ON x.id = q.id WHERE least(x.n, y.n) * 100 >= greatest(x.n, y.n) * {t} GROUP BY ALL) "
+    "SELECT CAST(coalesce(sum(met), 0) AS BIGINT) AS met, count(*) AS candidates, (SELECT count(*) FROM ({pairs})) AS results FROM c"
+)
+for _kind, _t in (("nations", 80), ("nations", 95), ("signs", 50), ("suppliers", 50), ("events", 50)):
+    _w = P.block_width(_t, 100)
+    add(f"cost_candidates_blocks_{_kind}_t{_t}", _SET_CAND.format(entries=R.ENTRIES[_kind], w=_w, t=_t, pairs=R.jaccard_pairs(R.ENTRIES[_kind], _t, 100)))(
+        lambda s, p, k=_kind, t=_t, w=_w: costs.candidate_counts(sets(k)(s, p), JoinSpec("jaccard", num=t, den=100), lambda c: P.universe_blocks(c, w))
+    )
+_SET_LOAD = "WITH b AS (SELECT id, (x - 1) // {w} AS b, list_sort(list(x)) AS m FROM ({entries}) GROUP BY id, (x - 1) // {w}) "
+for _kind, _t in (("docs", 80), ("docs", 95), ("nations", 80), ("signs", 50)):
+    _w, _entries = P.block_width(_t, 100), R.DOC_POSITIONS if _kind == "docs" else R.ENTRIES[_kind]
+    add(f"cost_group_load_{_kind}_t{_t}", _SET_LOAD.format(w=_w, entries=_entries) + _LOAD.format("b", "b, m"))(
+        lambda s, p, k=_kind, t=_t, w=_w: costs.group_load(candidates.keyed_items(sets(k)(s, p), JoinSpec("jaccard", num=t, den=100), lambda c: P.universe_blocks(c, w), item=False))
+    )
+
+
 def _runs(s, p):
     """Records moved and pairs compared by both methods for each number of edits on the benchmark's words."""
     items = ITEMS["benchwords"](s, p)
@@ -112,15 +173,15 @@ add("cost_growth", f"WITH {_RUNS} SELECT method, threshold, compared, records, '
 # relations between the measures, over all pairs of the event sets
 _P = f"{R.jaccard_pairs(R.ENTRIES['events'], 1, 1000)}"
 add("relation_jaccard_edit", f"SELECT id_a, id_b, sz_a + sz_b - 2 * overlap AS edits, overlap / (sz_a + sz_b - overlap) AS similarity, ((sz_a + sz_b) - (sz_a + sz_b - 2 * overlap)) / ((sz_a + sz_b) + (sz_a + sz_b - 2 * overlap)) AS from_edits FROM ({_P})")(
-    lambda s, p: _event_pairs(s, p).select("id_a", "id_b", M.indel_distance_sets("item_a", "item_b").alias("edits"), M.jaccard("item_a", "item_b").alias("similarity"))
-    .join(_event_pairs(s, p).select("id_a", "id_b", M.jaccard_from_edits(F.size("item_a"), F.size("item_b"), M.indel_distance_sets("item_a", "item_b")).alias("from_edits")), ["id_a", "id_b"])
+    lambda s, p: _event_pairs(s, p).select("id_a", "id_b", (e := M.indel_distance_sets("item_a", "item_b")).alias("edits"), M.jaccard("item_a", "item_b").alias("similarity"), M.jaccard_from_edits(F.size("item_a"), F.size("item_b"), e).alias("from_edits"))
 )
 
 
 def _event_pairs(s, p):
+    """Pairs of event sets that share an element, with their sets."""
     items = sets("events")(s, p)
-    a, b = (items.select(F.col("id").alias(f"id_{n}"), F.col("item").alias(f"item_{n}")) for n in "ab")
-    return a.crossJoin(b).filter("id_a < id_b").filter(M.set_overlap("item_a", "item_b") > 0)
+    met = candidates.piece_join(items, JoinSpec("jaccard", num=1, den=1000), lambda c: P.universe_blocks(c, 1), verify=False)
+    return candidates.with_items(met, items, items)
 
 
 add(
@@ -182,16 +243,21 @@ _WIDE = (
 add("ablation_block_ceiling_recall", _recall(R.jaccard_pairs(R.ENTRIES["nations"], 80, 100), _WIDE))(
     lambda s, p: costs.recall_precision(candidates.universe_block_join(sets("nations")(s, p), 80, 100, 6, dedup="pairs_first"), triangle.triangle_join(sets("nations")(s, p), JoinSpec("jaccard", num=4, den=5), 4))
 )
-add("minhash_recall_docs_t80")(lambda s, p: (lambda i: costs.recall_precision(baselines.minhash_join(i, 80, 100, W.universe_size(i)), candidates.prefix_join(i, 80, 100)))(W.doc_sets(s, p)))
+add("minhash_recall_docs_t80", _recall(R.jaccard_pairs(R.ENTRIES["docs"], 80, 100), MINHASH_SQL))(lambda s, p: (lambda i: costs.recall_precision(baselines.minhash_join(i, 80, 100), candidates.prefix_join(i, 80, 100)))(W.doc_sets(s, p)))
 
 
 def _timed(s, p):
-    """Phase times and communication of both methods on the benchmark's words, as they run here and now."""
-    items = ITEMS["benchwords"](s, p)
+    """Costs of the phases of both methods, as they run here and now: words and strands by edits, dense sets by similarity."""
     out = []
-    for d in (1, 2, 3):
-        out.append(costs.measure_run("triangle", "benchwords", f"d{d}", triangle.route_items(items, 4), triangle.triangle_join(items, edit(d), 4), "cell"))
-        out.append(costs.measure_run("windows", "benchwords", f"d{d}", candidates.keyed_items(items, edit(d), windows_of(d)), candidates.window_split_join(items, d)))
+    for name, thresholds in (("benchwords", range(1, 7)), ("strandshalf", (1, 3, 5))):
+        items = written(ITEMS[name](s, p), "timed-items")
+        for d in thresholds:
+            out.append(costs.measure_run("triangle", name, f"d{d}", triangle.triangle_join(items, edit(d))))
+            out.append(costs.measure_run("windows", name, f"d{d}", candidates.window_split_join(items, d)))
+    items = written(sets("signs")(s, p), "timed-items")
+    for t in (50, 70, 90):
+        out.append(costs.measure_run("triangle", "signs", f"t{t}", triangle.triangle_join(items, JoinSpec("jaccard", num=t, den=100))))
+        out.append(costs.measure_run("blocks", "signs", f"t{t}", candidates.universe_block_join(items, t, 100, dedup="pairs_first")))
     return costs.as_frame(s, out)
 
 

@@ -10,14 +10,14 @@ from pyspark.sql import functions as F
 
 from ..operators import apps, baselines, candidates, triangle
 from ..operators.spec import JoinSpec
-from ..plans import planner
+from ..plans import costs, planner
 from ..sources import workloads as W
 from ..sources.tables import load_table, sets_from_entries
 from . import recipes as R
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
-K = 4
+GENOME = "ACGTN"
 
 
 def add(name: str, sql: str | None = None):
@@ -41,12 +41,14 @@ def _chat_strands(s, p):
 ITEM_SQL = {
     "words": R.words("documents"), "benchwords": R.words("benchmark"), "chatwords": R.words("conversations"),
     "strands": R.strands("conversations", "(conv_id * 100 + turn)"), "benchstrands": R.strands("benchmark", "item_id"),
-    "benchreads": R.strands("benchmark", "item_id", 2), "benchreads4": R.strands("benchmark", "item_id", 4),
+    "benchreads": R.strands("benchmark", "item_id", 2), "benchreads3": R.strands("benchmark", "item_id", 3), "benchreads4": R.strands("benchmark", "item_id", 4), "benchragged": R.strands("benchmark", "item_id", 3, True),
 }
+ITEM_SQL["strandshalf"] = R.half(ITEM_SQL["strands"])
 ITEMS = {
     "words": W.words, "benchwords": lambda s, p: W.words(s, p, "benchmark"), "chatwords": lambda s, p: W.words(s, p, "conversations"),
     "strands": _chat_strands, "benchstrands": lambda s, p: W.strands(s, p, "benchmark", "item_id"),
-    "benchreads": lambda s, p: W.strands(s, p, "benchmark", "item_id", 2), "benchreads4": lambda s, p: W.strands(s, p, "benchmark", "item_id", 4),
+    "benchreads": lambda s, p: W.strands(s, p, "benchmark", "item_id", 2), "benchreads3": lambda s, p: W.strands(s, p, "benchmark", "item_id", 3), "benchreads4": lambda s, p: W.strands(s, p, "benchmark", "item_id", 4),
+    "benchragged": lambda s, p: W.strands(s, p, "benchmark", "item_id", 3, True), "strandshalf": lambda s, p: W.hash_sample(_chat_strands(s, p), 2),
 }
 SETS = {"docs": W.doc_entries, "baskets": W.baskets, "suppliers": W.supplier_entries, "nations": W.nation_entries, "signs": W.sign_entries, "events": W.event_entries}
 
@@ -55,21 +57,30 @@ def sets(kind: str):
     return W.doc_sets if kind == "docs" else lambda s, p: sets_from_entries(SETS[kind](s, p))
 
 
-# Edit distance: which thresholds each workload is swept over by both methods
-for _name, _triangle, _window in (("words", (1,), (1,)), ("benchwords", range(1, 7), range(1, 7)), ("chatwords", (1, 2), (1, 2)), ("strands", range(1, 4), range(1, 4)), ("benchstrands", range(1, 9), range(1, 9)), ("benchreads", range(4, 7), range(4, 7)), ("benchreads4", (8,), (8,))):
+# Edit distance: which thresholds each workload is swept over by both methods. No two strands of the benchmark are near: a test of emptiness.
+_SWEEPS = {
+    "words": (range(1, 3), range(1, 3)), "benchwords": (range(1, 7), range(1, 7)), "chatwords": (range(1, 3), range(1, 3)), "strands": (range(1, 9), range(1, 9)), "strandshalf": (range(1, 9), range(1, 9)),
+    "benchstrands": (range(1, 2), range(1, 2)), "benchreads": (range(4, 6), range(4, 6)), "benchreads3": (range(6, 7), range(6, 7)), "benchragged": ((5, 7), (5,)), "benchreads4": ((8,), ()),
+}
+for _name, (_triangle, _window) in _SWEEPS.items():
     for _d in sorted({*_triangle, *_window}):
-        _sql = R.deletion_pairs(ITEM_SQL[_name], _d) if _name in ("words", "chatwords") and _d <= 2 else R.edit_pairs(ITEM_SQL[_name], _d)
+        _sql = R.deletion_pairs(ITEM_SQL[_name], _d) if _name in ("words", "chatwords") else R.edit_pairs(ITEM_SQL[_name], _d, letters="" if "words" in _name else GENOME)
         if _d in _triangle:
-            add(f"triangle_edit_{_name}_d{_d}", _sql)(lambda s, p, n=_name, d=_d: triangle.triangle_join(ITEMS[n](s, p), edit(d), 8 if n == "words" else K))
+            add(f"triangle_edit_{_name}_d{_d}", _sql)(lambda s, p, n=_name, d=_d: triangle.triangle_join(ITEMS[n](s, p), edit(d)))
         if _d in _window:
             add(f"window_edit_{_name}_d{_d}", _sql)(lambda s, p, n=_name, d=_d: candidates.window_split_join(ITEMS[n](s, p), d))
 
-# the half sample is the workload's own sampling step
-_HALF = f"SELECT id, item FROM ({ITEM_SQL['strands']}) WHERE CAST('0x' || substr(md5(CAST(id AS VARCHAR)), 1, 4) AS BIGINT) % 2 = 0"
-add("window_edit_strands_half_d2", R.edit_pairs(_HALF, 2))(lambda s, p: candidates.window_split_join(W.hash_sample(_chat_strands(s, p), 2), 2))
-add("triangle_edit_strands_half_d2", R.edit_pairs(_HALF, 2))(lambda s, p: triangle.triangle_join(W.hash_sample(_chat_strands(s, p), 2), edit(2), K))
-# long strands of all documents: the window join alone; its answer at one edit is that of the deletion neighbourhood
+# pairs within each threshold, of one join on the grid or a join by windows for each
+for _name, _top in (("benchwords", 6), ("strands", 8), ("strandshalf", 8)):
+    _sql = R.by_threshold(R.edit_pairs(ITEM_SQL[_name], _top, letters="" if "words" in _name else GENOME), range(1, _top + 1))
+    add(f"sweep_triangle_{_name}", _sql)(lambda s, p, n=_name, d=_top: costs.pairs_by_threshold(triangle.triangle_join(ITEMS[n](s, p), edit(d)), range(1, d + 1)))
+# all words and strands of the documents: brute force in SQL takes too long, the same code is held against it on fixtures
+add("sweep_triangle_words")(lambda s, p: costs.pairs_by_threshold(triangle.triangle_join(W.words(s, p), edit(6)), range(1, 7)))
+add("sweep_triangle_docstrands")(lambda s, p: costs.pairs_by_threshold(triangle.triangle_join(W.strands(s, p), edit(8)), range(1, 9)))
+# strands of all documents by windows: at one edit the answer is that of the deletion neighbourhood
 add("window_edit_docstrands_d1", R.deletion_pairs(R.strands("documents", "doc_id"), 1))(lambda s, p: candidates.window_split_join(W.strands(s, p), 1))
+for _d in (2, 3):
+    add(f"window_edit_docstrands_d{_d}")(lambda s, p, d=_d: candidates.window_split_join(W.strands(s, p), d))
 
 # variants of the same join
 _D2 = R.edit_pairs(ITEM_SQL["benchwords"], 2)
@@ -84,48 +95,55 @@ add("brute_edit_benchwords_d2", _D2)(lambda s, p: baselines.brute_force_join(ITE
 # insertions and deletions alone: at one edit the strings' lengths differ by it, and substitutions cannot help
 _INDEL = f"SELECT * FROM ({R.edit_pairs(ITEM_SQL['benchwords'], 1)}) WHERE length(id_a) <> length(id_b)"
 add("window_indel_benchwords_d1", _INDEL)(lambda s, p: candidates.window_split_join(ITEMS["benchwords"](s, p), 1, measure="indel"))
+for _d in (2, 3):
+    add(f"window_indel_benchwords_d{_d}", R.indel_pairs(ITEM_SQL["benchwords"], _d))(lambda s, p, d=_d: candidates.window_split_join(ITEMS["benchwords"](s, p), d, measure="indel"))
+# what meets under a window, not verified
+_MET = f"WITH i AS MATERIALIZED ({ITEM_SQL['benchwords']}), w AS ({R.windows('SELECT * FROM i', 2)}) SELECT DISTINCT x.id AS id_a, y.id AS id_b FROM w x JOIN w y ON x.size = y.size AND x.piece = y.piece AND x.id < y.id AND abs(x.l - y.l) <= 2"
+add("window_candidates_benchwords_d2", _MET)(lambda s, p: candidates.window_split_join(ITEMS["benchwords"](s, p), 2, verify=False))
 
 # Jaccard similarity
 for _t in range(50, 100, 5):
     _sql = R.jaccard_pairs(R.ENTRIES["docs"], _t, 100)
-    add(f"triangle_jaccard_docs_t{_t}", _sql)(lambda s, p, t=_t: triangle.triangle_join(W.doc_sets(s, p), JoinSpec("jaccard", num=t, den=100), K))
+    add(f"triangle_jaccard_docs_t{_t}", _sql)(lambda s, p, t=_t: triangle.triangle_join(W.doc_sets(s, p), JoinSpec("jaccard", num=t, den=100)))
     add(f"block_jaccard_docs_t{_t}", _sql)(lambda s, p, t=_t: (lambda i: candidates.universe_block_join(i, t, 100, "universe", W.universe_size(i), dedup="pairs_first"))(W.doc_sets(s, p)))
     if _t in (50, 80, 95):
         add(f"block_jaccard_docs_tight_t{_t}", _sql)(lambda s, p, t=_t: candidates.universe_block_join(W.doc_sets(s, p), t, 100, dedup="pairs_first"))
         add(f"prefix_jaccard_docs_t{_t}", _sql)(lambda s, p, t=_t: candidates.prefix_join(W.doc_sets(s, p), t, 100))
-for _kind, _t, _u in (("nations", 80, 25), ("nations", 90, 25), ("suppliers", 50, None), ("signs", 50, 64), ("events", 50, 100), ("baskets", 50, None)):
+for _kind, _t, _u in (("nations", 80, 25), ("nations", 90, 25), ("suppliers", 50, None), ("signs", 50, 64), ("events", 50, 100), ("baskets", 8, None)):
     _sql = R.jaccard_pairs(R.ENTRIES[_kind], _t, 100)
-    add(f"block_jaccard_{_kind}_t{_t}", _sql)(lambda s, p, k=_kind, t=_t, u=_u: (lambda i: candidates.universe_block_join(i, t, 100, "universe", u or W.universe_size(i), dedup="pairs_first"))(sets(k)(s, p)))
-    add(f"triangle_jaccard_{_kind}_t{_t}", _sql)(lambda s, p, k=_kind, t=_t: triangle.triangle_join(sets(k)(s, p), JoinSpec("jaccard", num=t, den=100), K))
+    add(f"block_jaccard_{_kind}_t{_t}", _sql)(lambda s, p, k=_kind, t=_t, u=_u: (lambda i: candidates.universe_block_join(i, t, 100, "universe" if 3 * t > 100 else "tight", u or W.universe_size(i), dedup="pairs_first"))(sets(k)(s, p)))
+    add(f"triangle_jaccard_{_kind}_t{_t}", _sql)(lambda s, p, k=_kind, t=_t: triangle.triangle_join(sets(k)(s, p), JoinSpec("jaccard", num=t, den=100)))
     add(f"block_jaccard_{_kind}_maxsize_t{_t}", _sql)(lambda s, p, k=_kind, t=_t: candidates.universe_block_join(sets(k)(s, p), t, 100, "max_size", dedup="pairs_first")) if _kind == "signs" else None
 add("block_jaccard_events_tight_t30", R.jaccard_pairs(R.ENTRIES["events"], 30, 100))(lambda s, p: candidates.universe_block_join(sets("events")(s, p), 30, 100, dedup="pairs_first"))
-add("block_jaccard_baskets_tight_t8", R.jaccard_pairs(R.ENTRIES["baskets"], 8, 100))(lambda s, p: candidates.universe_block_join(sets("baskets")(s, p), 8, 100, dedup="pairs_first"))
+add("block_jaccard_baskets_t50", R.jaccard_pairs(R.ENTRIES["baskets"], 50, 100))(lambda s, p: (lambda i: candidates.universe_block_join(i, 50, 100, "universe", W.universe_size(i), dedup="pairs_first"))(sets("baskets")(s, p)))
 for _t in (80, 90):
     add(f"sequence_window_jaccard_nations_t{_t}", R.jaccard_pairs(R.ENTRIES["nations"], _t, 100))(lambda s, p, t=_t: candidates.sequence_window_join(sets("nations")(s, p), t, 100, dedup="pairs_first"))
-add("triangle_jaccard_cogroup_nations_t90", R.jaccard_pairs(R.ENTRIES["nations"], 90, 100))(lambda s, p: triangle.triangle_join(sets("nations")(s, p), JoinSpec("jaccard", num=9, den=10), K, physical="cogroup"))
-add("minhash_jaccard_docs_t80")(lambda s, p: (lambda i: baselines.minhash_join(i, 80, 100, W.universe_size(i)))(W.doc_sets(s, p)))
+add("triangle_jaccard_cogroup_nations_t90", R.jaccard_pairs(R.ENTRIES["nations"], 90, 100))(lambda s, p: triangle.triangle_join(sets("nations")(s, p), JoinSpec("jaccard", num=9, den=10), 4, physical="cogroup"))
+_CANDIDATES, _HASHES = R.minhash_candidates(R.DOC_POSITIONS, baselines.minhash_coefficients(8), baselines.MINHASH_PRIME)
+MINHASH_SQL = f"WITH {_HASHES}, c AS ({_CANDIDATES}) SELECT j.* FROM ({R.jaccard_pairs(R.ENTRIES['docs'], 80, 100)}) j JOIN c USING (id_a, id_b)"
+add("minhash_jaccard_docs_t80", MINHASH_SQL)(lambda s, p: baselines.minhash_join(W.doc_sets(s, p), 80, 100))
 
 # Hamming distance and substitutions
-for _d in (2, 8, 12, 16):
+for _d in (12, 16, 18, 20):  # no two vectors are within 12: a test of emptiness
     _sql = R.edit_pairs(R.SIGNS, _d, "hamming")
-    add(f"triangle_hamming_signs_d{_d}", _sql)(lambda s, p, d=_d: triangle.triangle_join(W.sign_bits(s, p), JoinSpec("hamming", d=d), K))
+    add(f"triangle_hamming_signs_d{_d}", _sql)(lambda s, p, d=_d: triangle.triangle_join(W.sign_bits(s, p), JoinSpec("hamming", d=d)))
     add(f"fixed_chunk_hamming_signs_d{_d}", _sql)(lambda s, p, d=_d: candidates.fixed_chunk_join(W.sign_bits(s, p), d, "hamming"))
-add("ball_hamming_signs_d2", R.edit_pairs(R.SIGNS, 2, "hamming"))(lambda s, p: baselines.ball_join(W.sign_bits(s, p), 2))
 add("ball_half_hamming_signs_d2", R.edit_pairs(R.SIGNS, 2, "hamming"))(lambda s, p: baselines.ball_join(W.sign_bits(s, p), 2, mode="half"))
 _LETTERS = R.letter_bits(ITEM_SQL["benchwords"])
 for _d in (1, 2, 4):
     _sql = R.edit_pairs(_LETTERS, _d, "hamming")
-    add(f"triangle_hamming_letters_d{_d}", _sql)(lambda s, p, d=_d: triangle.triangle_join(W.letter_bits(ITEMS["benchwords"](s, p)), JoinSpec("hamming", d=d), K))
+    add(f"triangle_hamming_letters_d{_d}", _sql)(lambda s, p, d=_d: triangle.triangle_join(W.letter_bits(ITEMS["benchwords"](s, p)), JoinSpec("hamming", d=d)))
     add(f"fixed_chunk_hamming_letters_d{_d}", _sql)(lambda s, p, d=_d: candidates.fixed_chunk_join(W.letter_bits(ITEMS["benchwords"](s, p)), d, "hamming"))
 for _mode in ("full", "half"):
     add(f"ball_{_mode}_hamming_letters_d2", R.edit_pairs(_LETTERS, 2, "hamming"))(lambda s, p, m=_mode: baselines.ball_join(W.letter_bits(ITEMS["benchwords"](s, p)), 2, mode=m))
 for _d in range(1, 5):
     add(f"fixed_chunk_substitution_strands_d{_d}", R.edit_pairs(ITEM_SQL["strands"], _d, "hamming"))(lambda s, p, d=_d: candidates.fixed_chunk_join(_chat_strands(s, p), d))
-add("triangle_substitution_strands_d2", R.edit_pairs(ITEM_SQL["strands"], 2, "hamming"))(lambda s, p: triangle.triangle_join(_chat_strands(s, p), JoinSpec("substitution", d=2), K))
+add("fixed_chunk_size8_substitution_strands_d3", R.edit_pairs(ITEM_SQL["strands"], 3, "hamming"))(lambda s, p: candidates.fixed_chunk_join(_chat_strands(s, p), 3, size=8))
+add("triangle_substitution_strands_d2", R.edit_pairs(ITEM_SQL["strands"], 2, "hamming"))(lambda s, p: triangle.triangle_join(_chat_strands(s, p), JoinSpec("substitution", d=2)))
 
 # Two inputs
 _TWO = R.two_table_edit(ITEM_SQL["benchwords"], ITEM_SQL["chatwords"], 1)
-add("grid_edit_benchmark_conversations_d1", _TWO)(lambda s, p: triangle.grid_join(ITEMS["benchwords"](s, p), ITEMS["chatwords"](s, p), edit(1), 2, 4))
+add("grid_edit_benchmark_conversations_d1", _TWO)(lambda s, p: triangle.grid_join(ITEMS["benchwords"](s, p), ITEMS["chatwords"](s, p), edit(1)))
 add("piece_edit_benchmark_conversations_d1", _TWO)(lambda s, p: candidates.piece_join_two(ITEMS["benchwords"](s, p), ITEMS["chatwords"](s, p), edit(1), lambda c: candidates.P.edit_windows(c, 1)))
 _PASSAGES = R.DOC_ENTRIES.replace("documents", "benchmark").replace("doc_id", "item_id")
 
@@ -136,9 +154,10 @@ def _token_sets(s, p, table: str, key: str):
 
 
 add("grid_jaccard_benchmark_documents", R.two_table_jaccard(_PASSAGES, R.DOC_ENTRIES, 1, 5))(
-    lambda s, p: triangle.grid_join(_token_sets(s, p, "benchmark", "item_id"), _token_sets(s, p, "documents", "doc_id"), JoinSpec("jaccard", num=1, den=5), 2, 4)
+    lambda s, p: triangle.grid_join(_token_sets(s, p, "benchmark", "item_id"), _token_sets(s, p, "documents", "doc_id"), JoinSpec("jaccard", num=1, den=5))
 )
 add("exact_join_strands", f"WITH i AS ({R.strands('documents', 'doc_id')}) SELECT a.id AS id_a, b.id AS id_b FROM i a JOIN i b ON a.item = b.item AND a.id < b.id")(lambda s, p: baselines.exact_join(W.strands(s, p)))
+add("exact_classes_strands", f"SELECT id, min(id) OVER (PARTITION BY item) AS class_id, count(*) OVER (PARTITION BY item) - 1 AS links FROM ({R.strands('documents', 'doc_id')})")(lambda s, p: baselines.exact_classes(W.strands(s, p)))
 
 # Uses of pairs: near-copy documents at a similarity of 0.8
 _PAIRS = R.jaccard_pairs(R.ENTRIES["docs"], 80, 100)

@@ -21,17 +21,18 @@ def words(spark: SparkSession, sf_dir: str, table: str = "documents") -> DataFra
     return tokens.filter(F.col("item").rlike("^[a-z0-9]+$")).distinct().select(F.col("item").alias("id"), "item")
 
 
-def strands(spark: SparkSession, sf_dir: str, table: str = "documents", key: str = "doc_id", step: int = STRAND) -> DataFrame:
+def strands(spark: SparkSession, sf_dir: str, table: str = "documents", key: str = "doc_id", step: int = STRAND, ragged: bool = False) -> DataFrame:
     """Pieces of 32 letters of each text over a five-letter alphabet, one every ``step`` letters; id = key * 100000 + number of the piece.
 
     Consecutive pieces by default; a smaller step gives overlapping reads, of which those ``n`` steps apart are within 2 * n * ``step``
-    edits. Ids of tables whose key repeats (turns of a conversation) take the key * 100 + turn instead."""
+    edits; ``ragged`` ones lack their last letter at odd numbers, so that odd numbers of edits occur. Ids of tables whose key repeats
+    (turns of a conversation) take the key * 100 + turn instead."""
     rows = load_table(spark, sf_dir, table)
     number = F.col("conv_id") * 100 + F.col("turn") if key == "conv_id" else F.col(key)
     letters = F.translate(F.regexp_replace(F.lower("text"), "[^a-z]", ""), "abcdefghijklmnopqrstuvwxyz", GENOME)
     cut = spread(rows.select(number.alias("n"), "text")).select("n", letters.alias("s")).filter(F.length("s") >= STRAND)
     at = F.explode(F.sequence(F.lit(1), F.floor((F.length("s") - STRAND) / step).cast("int") + 1)).alias("p")
-    return cut.select("n", "s", at).select((F.col("n") * 100000 + F.col("p")).alias("id"), F.substring(F.col("s"), (F.col("p") - 1) * step + 1, F.lit(STRAND)).alias("item"))
+    return cut.select("n", "s", at).select((F.col("n") * 100000 + F.col("p")).alias("id"), F.substring(F.col("s"), (F.col("p") - 1) * step + 1, F.lit(STRAND) - F.pmod("p", F.lit(2)) if ragged else F.lit(STRAND)).alias("item"))
 
 
 def hash_sample(items: DataFrame, modulus: int, remainder: int = 0) -> DataFrame:

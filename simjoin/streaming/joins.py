@@ -80,7 +80,8 @@ def with_block(events: DataFrame, width: int) -> DataFrame:
 
 
 def incremental_piece_join(arriving: DataFrame, d: int, keep: str = LATE) -> DataFrame:
-    """Pairs of arriving items (id string, item string, ts with a watermark) within ``d`` edits: (id_a, id_b, edits, late).
+    """Pairs of arriving items (id string, item string, ts with a watermark) within ``d`` edits and ``keep`` of each other in time:
+    (id_a, id_b, edits, late).
 
     The index lives in state, by piece: an item meets those that came before it under the same window, is compared, and joins
     them. A pair counts under the least key of both. Items older than the watermark by ``keep`` leave the index, and a piece
@@ -105,8 +106,8 @@ def incremental_piece_join(arriving: DataFrame, d: int, keep: str = LATE) -> Dat
                 if at < watermark:
                     found += [(own, None, None, True)] if key[0] == min(mine) else []
                     continue
-                for other, text, theirs in zip(ids, items, keys, strict=True):
-                    if other != own and key[0] == min(mine.intersection(theirs)) and (e := bounded_edit(item, text, d)) >= 0:
+                for other, text, theirs, then in zip(ids, items, keys, times, strict=True):
+                    if other != own and abs(at - then) <= millis and key[0] == min(mine.intersection(theirs)) and (e := bounded_edit(item, text, d)) >= 0:
                         found.append((min(own, other), max(own, other), e, False))
                 ids.append(own)
                 items.append(item)

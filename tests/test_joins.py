@@ -3,6 +3,7 @@
 import random
 from itertools import combinations, product
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -28,7 +29,7 @@ def some_sets(spark):
     return spark.createDataFrame(list(enumerate(sets)), "id long, item array<int>").cache()
 
 
-@pytest.mark.parametrize("d", [0, 1, 2, 4])
+@pytest.mark.parametrize("d", [0, 1, 3])
 def test_edit_joins_are_complete(strings, d):
     spec = JoinSpec("edit", d=d)
     truth = rows(baselines.brute_force_join(strings, spec))
@@ -119,8 +120,10 @@ def test_measures_of_cost(spark, strings):
     some = baselines.brute_force_join(strings, spec)
     recall = costs.recall_precision(some.limit(3), some).first()
     assert recall.precision == 1 and recall.recall < 1
-    run = costs.measure_run("windows", "tiny", "d1", candidates.keyed_items(strings, spec, cut), candidates.window_split_join(strings, 1))
-    assert run.records > 0 and run.total_s > 0 and costs.as_frame(spark, [run]).count() == 1
+    run = costs.measure_run("windows", "tiny", "d1", candidates.window_split_join(strings, 1))
+    assert run.records > 0 and run.bytes > 0 and run.total_s > 0 and run.reduce_s >= 0 and costs.as_frame(spark, [run]).count() == 1
+    counts = rows(costs.pairs_by_threshold(triangle.triangle_join(strings, JoinSpec("edit", d=3)), range(1, 4)))
+    assert counts == [(d, baselines.brute_force_join(strings, JoinSpec("edit", d=d)).count()) for d in (1, 2, 3)]
 
 
 def test_the_planner_picks_what_compares_less(spark, strings):
@@ -140,3 +143,61 @@ def test_components_and_uses(spark):
     assert connected_components(pairs.limit(0)).count() == 0
     chain = spark.range(60).select(F.col("id").alias("id_a"), (F.col("id") + 1).alias("id_b"))
     assert connected_components(chain).filter("component = 0").count() == 61
+
+
+def test_edit_distances_in_step():
+    r = random.Random(1)
+    word = lambda n: "".join(r.choice("abc") for _ in range(n))
+    a, b = [word(r.randrange(0, 70)) for _ in range(25)] + ["", "x" * 64, "x" * 65], [word(r.randrange(0, 70)) for _ in range(25)] + ["", "x" * 64]
+    i, j = (x.ravel() for x in np.meshgrid(np.arange(len(a)), np.arange(len(b)), indexing="ij"))
+    got = triangle.edits_of_pairs(a, b, i, j)
+    assert got.tolist() == [triangle.bounded_edit(a[x], b[y], 200) for x, y in zip(i.tolist(), j.tolist(), strict=True)]
+    sets = [sorted(r.sample(range(40), r.randrange(0, 12))) for _ in range(30)]
+    assert triangle.overlaps(sets, sets[:9], slab=7).tolist() == [[len({*x} & {*y}) for y in sets[:9]] for x in sets]
+
+
+@pytest.mark.parametrize("physical", ["join", "cogroup"])
+def test_other_measures_on_the_grid(spark, strings, some_sets, physical):
+    bits = spark.createDataFrame([(i, (i * 2654435761) % 2**20) for i in range(60)], "id long, item long")
+    for items, spec in ((some_sets, JoinSpec("jaccard", num=1, den=2)), (bits, JoinSpec("hamming", d=6)), (strings, JoinSpec("substitution", d=1))):
+        assert rows(triangle.triangle_join(items, spec, 3, physical=physical)) == rows(baselines.brute_force_join(items, spec))
+
+
+def test_hot_keys_of_either_side_and_equal_items(spark):
+    r = random.Random(2)
+    left = spark.createDataFrame([(i, r.choice(["aaaa", "aaab", "bbbb", "abab"])) for i in range(60)] + [(99, None)], "id long, item string")
+    right = spark.createDataFrame([(1000 + i, r.choice(["aaaa", "abbb", "bbbb"])) for i in range(50)], "id long, item string")
+    spec, cut = JoinSpec("edit", d=1), lambda c: candidates.P.edit_windows(c, 1)
+    truth = rows(left.alias("l").join(right.alias("r"), F.levenshtein("l.item", "r.item") <= 1).select(F.col("l.id").alias("id_a"), F.col("r.id").alias("id_b"), F.levenshtein("l.item", "r.item").cast("long").alias("edits")))
+    assert rows(candidates.piece_join_two(left, right, spec, cut, hot_limit=7)) == truth == rows(candidates.piece_join_two(left, right, spec, cut)) == rows(triangle.grid_join(left, right, spec))
+    same = rows(baselines.exact_join(left))
+    want = left.filter("item is not null").collect()
+    assert same == sorted((min(x.id, y.id), max(x.id, y.id)) for x, y in combinations(want, 2) if x.item == y.item)
+    classes = {x.id: (x.class_id, x.links) for x in baselines.exact_classes(left).collect()}
+    assert classes == {x.id: (min(y.id for y in want if y.item == x.item), sum(y.item == x.item for y in want) - 1) for x in want}
+    assert baselines.exact_classes(left.limit(0)).count() == 0 == baselines.exact_join(left.limit(0)).count()
+
+
+def test_minhash_is_right_and_finds_most(spark, some_sets):
+    spec = JoinSpec("jaccard", num=4, den=5)
+    truth, found = rows(baselines.brute_force_join(some_sets, spec)), rows(baselines.minhash_join(some_sets, 4, 5))
+    assert set(found) <= set(truth) and len(found) >= 0.95 * len(truth) > 0
+
+
+def test_a_cell_takes_what_its_budget_allows(spark):
+    items = spark.range(1000).select("id", F.lpad(F.col("id").cast("string"), 100, "x").alias("item"))
+    assert triangle.fitting_k(items, cell_bytes=10_000) == 24 and triangle.fitting_k(items.limit(0)) == triangle.choose_k(0, 16, 1, items.sparkSession.sparkContext.defaultParallelism)
+
+
+def test_a_piece_index_in_state_expires_and_counts_late_items(spark, tmp_path):
+    from simjoin.streaming import joins as stream
+
+    rows_ = [[("a", "hello", 0), ("b", "hallo", 30), ("z", "other", 40)], [("c", "hello", 3000)], [("d", "hullo", 3010), ("e", "hello", 1)]]
+    for n, part in enumerate(rows_):
+        frame = spark.createDataFrame(part, "id string, item string, at long").select("id", "item", F.timestamp_seconds(F.col("at") + 1_700_000_000).alias("ts"))
+        frame.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    arriving = spark.readStream.schema("id string, item string, ts timestamp").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in")).withWatermark("ts", "10 minutes")
+    got = rows(stream.run_available(stream.incremental_piece_join(arriving, 1), "expiring"))
+    pairs = {(a, b) for a, b, _, late in got if not late}
+    assert ("a", "b") in pairs and ("c", "d") in pairs and not any("c" in p and "a" in p for p in pairs)  # a is fifty minutes older than c
+    assert sum(late for *_, late in got) in (0, 1) and all(a == "e" for a, _, _, late in got if late)
