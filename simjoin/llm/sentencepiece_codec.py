@@ -278,16 +278,16 @@ def default_model() -> bytes:
         return f.read()
 
 
-def encode_texts(docs: DataFrame, model: bytes, column: str = "text", keep: tuple[str, ...] = ("doc_id",), digests: bool = False, check: bool = True) -> DataFrame:
+def encode_texts(docs: DataFrame, model: bytes, column: str = "text", keep: tuple[str, ...] = ("doc_id",), digests: bool = False, texts: bool = True, check: bool = True) -> DataFrame:
     """Encode whole texts with begin and end ids and decode the ids again.
 
-    Returns the ``keep`` columns and n_tokens long, then ids array<int> and decoded string, or with ``digests`` their
+    Returns the ``keep`` columns and n_tokens long, then with ``texts`` ids array<int> and decoded string, with ``digests``
     ids_sha256 and decoded_sha256. A null text counts as empty: two ids, decoded "". Rows are independent: repeats and ties need
     no rule, an empty table gives none, other columns are not looked at. The model (half a megabyte) goes to each task.
     """
     kept = [f for f in docs.schema.fields if f.name in keep]
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    tail = "n_tokens long, ids_sha256 string, decoded_sha256 string" if digests else "n_tokens long, ids array<int>, decoded string"
+    tail = "n_tokens long" + (", ids array<int>, decoded string" if texts else "") + (", ids_sha256 string, decoded_sha256 string" if digests else "")
     schema = T.StructType([*kept, *T._parse_datatype_string(tail).fields])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -297,23 +297,24 @@ def encode_texts(docs: DataFrame, model: bytes, column: str = "text", keep: tupl
                 part = batch.slice(i, j - i)
                 coded = codec.encode_many([t or "" for t in part.column(column).to_pylist()])
                 both = [(ids, codec.decode(ids)) for ids in coded]
-                counts = pa.array([len(ids) // 4 for ids, _ in both], pa.int64())
+                out = [pa.array([len(ids) // 4 for ids, _ in both], pa.int64())]
+                if texts:
+                    out += [pa.array([np.frombuffer(ids, "<i4") for ids, _ in both], pa.list_(pa.int32())), pa.array([d.decode() for _, d in both])]
                 if digests:
-                    out = [pa.array([hashlib.sha256(x).hexdigest() for x in col]) for col in zip(*both, strict=True)]
-                else:
-                    out = [pa.array([np.frombuffer(ids, "<i4") for ids, _ in both], pa.list_(pa.int32())), pa.array([d.decode() for _, d in both])]
-                yield pa.RecordBatch.from_arrays([*(part.column(f.name) for f in kept), counts, *out], names=schema.names)
+                    out += [pa.array([hashlib.sha256(x).hexdigest() for x in col]) for col in zip(*both, strict=True)]
+                yield pa.RecordBatch.from_arrays([*(part.column(f.name) for f in kept), *out], names=schema.names)
 
     return docs.select(*[f.name for f in kept], column).mapInArrow(run, schema) if column not in keep else docs.select(*keep).mapInArrow(run, schema)
 
 
 def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All ``documents`` encoded and decoded with the public 32k model."""
-    return encode_texts(table(spark, sf_dir, "documents"), default_model(), digests=True)
+    return encode_texts(table(spark, sf_dir, "documents"), default_model(), digests=True, texts=False)
 
 
 def stage_sentencepiece(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: the documents as they are decoded, with their ids' number and digest."""
+    """Pipeline stage, the last: the documents' ids and the texts as they are decoded, with the digests of both. Rows are independent;
+    null texts are empty ones."""
     return encode_texts(docs, default_model(), keep=("doc_id",), digests=True)
 
 

@@ -1,4 +1,7 @@
+import hashlib
 import os
+import random
+import struct
 import zlib
 
 import pandas as pd
@@ -42,14 +45,85 @@ def test_pipeline_stages_keep_what_they_should(spark, sf):
     known = [i for i in kept if i in labels.index]
     assert sum(labels.loc[i, "toxic"] == 1 for i in known) <= 0.1 * len(known)
     coded = corpus_pipeline.STAGES[-1][1](spark, docs, sf)
-    assert coded.count() == left[-1] and set(coded.columns) == {"doc_id", "n_tokens", "ids_sha256", "decoded_sha256"}
+    assert coded.columns == ["doc_id", "n_tokens", "ids", "decoded", "ids_sha256", "decoded_sha256"]
+    rows = coded.collect()
+    assert len(rows) == left[-1] and all(r.n_tokens == len(r.ids) and r.decoded_sha256 == hashlib.sha256(r.decoded.encode()).hexdigest() for r in rows)
+    assert corpus_pipeline.run(spark, sf).count() == left[-1]
 
 
-def test_held_out_folds(spark, sf):
+def test_held_out_folds_and_accuracy(spark, sf):
+    """On the labelled documents of sf0.01, the fold that is not learned from."""
     from simjoin.llm.quality import op5_quality
+    from simjoin.llm.toxicity import op6_toxicity
 
-    rows = op5_quality(spark, sf).collect()
-    assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1) and r.predicted == int(r.score >= 0.5) for r in rows)
+    larger = sf.replace("sf0.001", "sf0.01")
+    labels = spark.read.parquet(f"{larger}/labels.parquet").toPandas().dropna(subset=["doc_id"]).set_index("doc_id")
+    for query, label, modulus, fold, threshold, least in ((op5_quality, "quality", 3, 1, 0.5, 0.97), (op6_toxicity, "toxic", 4, 2, 0.3, 0.9)):
+        rows = query(spark, larger).collect()
+        assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % modulus == fold) and r.predicted == int(r.score >= threshold) and 0 <= r.score <= 1 for r in rows)
+        known = [(r.predicted, labels.loc[r.doc_id, label]) for r in rows if r.held_out and r.doc_id in labels.index]
+        assert len(known) > 50 and sum(p == y for p, y in known) >= least * len(known)
+
+
+def test_thin_queries_equal_brute_force(spark, sf):
+    """Every query's own output on a whole table: fingerprints and components, sizes and checksums, ids and decoded texts, notices."""
+    from simjoin import _tokenizer_assets
+    import sentencepiece
+    import __spark_entry__ as entry
+    from test_text_operators import brute_fingerprint
+
+    queries = entry.queries()
+    docs = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    prints = {i: brute_fingerprint(t) for i, t in docs.items()}
+    up = {i: i for i in docs}
+
+    def root(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    ids = sorted(docs)
+    for n, a in enumerate(ids):
+        for b in ids[:n]:
+            if (prints[a] ^ prints[b]).bit_count() <= 4:
+                x, y = root(a), root(b)
+                up[max(x, y)] = min(x, y)
+    got = queries["op4_simhash"](spark, sf).collect()
+    assert sorted((r.doc_id, r.fingerprint, r.component_id) for r in got) == [(i, f"{prints[i]:016x}", root(i)) for i in ids]
+    shards = queries["op8_sharding"](spark, sf).collect()
+    assert all(r["size"] == len(docs[r.doc_id].encode()) + 8 and r.text_crc32 == zlib.crc32(docs[r.doc_id].encode()) and r.law == "rows" and r.grown_shard is None for r in shards)
+    by = {}
+    for r in shards:
+        by.setdefault(r.shard, []).append(r.slot)
+    assert len(shards) == len(docs) and sorted(by) == list(range(24)) and all(sorted(x) == list(range(len(x))) for x in by.values()) and max(map(len, by.values())) - min(map(len, by.values())) <= 1
+    sp = sentencepiece.SentencePieceProcessor(model_file=_tokenizer_assets.path("piece_bpe_32k.model"))
+    for r in queries["op3_sentencepiece"](spark, sf).collect():
+        own = sp.encode(docs[r.doc_id], add_bos=True, add_eos=True)
+        assert (r.n_tokens, r.ids_sha256) == (len(own), hashlib.sha256(struct.pack(f"<{len(own)}I", *own)).hexdigest())
+        assert r.decoded_sha256 == hashlib.sha256(sp.decode(own).encode()).hexdigest()
+    scored = queries["op9_language_model"](spark, sf).collect()
+    assert len(scored) == len(docs) and all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 7 == 2) and r.n_tokens == len(docs[r.doc_id].encode().split()) + 1 for r in scored)
+    licences = queries["op1_licences"](spark, sf).collect()
+    assert len(licences) == len(docs) and any(r.own_licence for r in licences) and all((r.licence is None) == (r.licence_from is None) for r in licences)
+
+
+def test_recall_of_the_pipelines_near_duplicates(spark):
+    """Pairs just above a similarity of 0.8, each far from all others: nearly all must be found."""
+    from simjoin.llm import simhash
+
+    r = random.Random(11)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(8))
+    rows, similar = [], 0
+    for k in range(400):
+        words = [word() for _ in range(204)]
+        near = list(words)
+        for at in (20, 60, 100, 140):  # four words of 200 shingles: 20 shingles of either are not in the other
+            near[at] = word()
+        shingles = [{tuple(x[i : i + 5]) for i in range(len(x) - 4)} for x in (words, near)]
+        similar += len(shingles[0] & shingles[1]) / len(shingles[0] | shingles[1]) >= 0.8
+        rows += [(2 * k, " ".join(words)), (2 * k + 1, " ".join(near))]
+    kept = {x.doc_id for x in simhash.keep_one_of_each(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).collect()}
+    assert similar == 400 and all(2 * k in kept for k in range(400)) and len(kept) <= 400 + 12
 
 
 def test_revisits_equal_sql(spark, sf, tmp_path):
