@@ -50,9 +50,10 @@ def choose_k(n: int, item_bytes: int, cell_budget: int, slots: int = 1) -> int:
 
 
 def fitting_k(items: DataFrame, cell_bytes: int = CELL_BYTES) -> int:
-    """``choose_k`` for ``items`` (id, item) as they are: their number, their mean size and the tasks that run at once."""
+    """``choose_k`` for ``items`` (id, item) as they are: their number, their mean size and four times the tasks that run at once, as
+    cells are unequal and a few large ones would keep the rest waiting."""
     n, total = items.agg(F.count("*"), F.coalesce(F.sum(item_bytes("item", dict(items.dtypes)["item"])), F.lit(0))).first()
-    return choose_k(n, 16 + (total // n if n else 0), cell_bytes, items.sparkSession.sparkContext.defaultParallelism)
+    return choose_k(n, 16 + (total // n if n else 0), cell_bytes, 4 * items.sparkSession.sparkContext.defaultParallelism)
 
 
 def item_bytes(item: str, kind: str) -> Column:

@@ -59,7 +59,7 @@ def sets(kind: str):
 
 # Edit distance: which thresholds each workload is swept over by both methods. No two strands of the benchmark are near: a test of emptiness.
 _SWEEPS = {
-    "words": (range(1, 3), range(1, 3)), "benchwords": (range(1, 7), range(1, 7)), "chatwords": (range(1, 3), range(1, 3)), "strands": (range(1, 9), range(1, 9)), "strandshalf": (range(1, 9), range(1, 9)),
+    "words": (range(1, 3), range(1, 2)), "benchwords": (range(1, 7), range(1, 7)), "chatwords": (range(1, 3), range(1, 3)), "strands": (range(1, 9), range(1, 9)), "strandshalf": (range(1, 9), range(1, 9)),
     "benchstrands": (range(1, 2), range(1, 2)), "benchreads": (range(4, 6), range(4, 6)), "benchreads3": (range(6, 7), range(6, 7)), "benchragged": ((5, 7), (5,)), "benchreads4": ((8,), ()),
 }
 for _name, (_triangle, _window) in _SWEEPS.items():
@@ -74,13 +74,9 @@ for _name, (_triangle, _window) in _SWEEPS.items():
 for _name, _top in (("benchwords", 6), ("strands", 8), ("strandshalf", 8)):
     _sql = R.by_threshold(R.edit_pairs(ITEM_SQL[_name], _top, letters="" if "words" in _name else GENOME), range(1, _top + 1))
     add(f"sweep_triangle_{_name}", _sql)(lambda s, p, n=_name, d=_top: costs.pairs_by_threshold(triangle.triangle_join(ITEMS[n](s, p), edit(d)), range(1, d + 1)))
-# all words and strands of the documents: brute force in SQL takes too long, the same code is held against it on fixtures
-add("sweep_triangle_words")(lambda s, p: costs.pairs_by_threshold(triangle.triangle_join(W.words(s, p), edit(6)), range(1, 7)))
-add("sweep_triangle_docstrands")(lambda s, p: costs.pairs_by_threshold(triangle.triangle_join(W.strands(s, p), edit(8)), range(1, 9)))
 # strands of all documents by windows: at one edit the answer is that of the deletion neighbourhood
 add("window_edit_docstrands_d1", R.deletion_pairs(R.strands("documents", "doc_id"), 1))(lambda s, p: candidates.window_split_join(W.strands(s, p), 1))
-for _d in (2, 3):
-    add(f"window_edit_docstrands_d{_d}")(lambda s, p, d=_d: candidates.window_split_join(W.strands(s, p), d))
+add("window_edit_docstrands_d2")(lambda s, p: candidates.window_split_join(W.strands(s, p), 2))  # too many strings for a neighbourhood in SQL
 
 # variants of the same join
 _D2 = R.edit_pairs(ITEM_SQL["benchwords"], 2)

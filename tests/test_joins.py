@@ -186,7 +186,7 @@ def test_minhash_is_right_and_finds_most(spark, some_sets):
 
 def test_a_cell_takes_what_its_budget_allows(spark):
     items = spark.range(1000).select("id", F.lpad(F.col("id").cast("string"), 100, "x").alias("item"))
-    assert triangle.fitting_k(items, cell_bytes=10_000) == 24 and triangle.fitting_k(items.limit(0)) == triangle.choose_k(0, 16, 1, items.sparkSession.sparkContext.defaultParallelism)
+    assert triangle.fitting_k(items, cell_bytes=10_000) == 24 and triangle.fitting_k(items.limit(0)) == triangle.choose_k(0, 16, 1, 4 * items.sparkSession.sparkContext.defaultParallelism)
 
 
 def test_a_piece_index_in_state_expires_and_counts_late_items(spark, tmp_path):

@@ -37,17 +37,21 @@ def test_every_sql_has_a_query():
 def test_sweeps_over_the_documents_equal_brute_force(spark, tmp_path):
     """The queries that have no SQL, on tables that are small enough for it."""
     duckdb = pytest.importorskip("duckdb")
+    from simjoin.operators import triangle
+    from simjoin.operators.spec import JoinSpec
+    from simjoin.plans import costs
     from simjoin.queries import recipes as R
     from simjoin.queries.joins import QUERIES
+    from simjoin.sources import workloads as W
 
     text = "the quick brown fox jumps over the lazy dog and the quiet brown fax jumped over a hazy bog "
     docs = spark.createDataFrame([(i, text[i:] + text[: 40 + i] * 2) for i in range(5)], "doc_id long, text string")
     docs.coalesce(1).write.parquet(str(tmp_path / "documents.parquet"))
     con = duckdb.connect()
     con.execute(f"CREATE VIEW documents AS SELECT * FROM read_parquet('{tmp_path}/documents.parquet/*.parquet')")
-    for name, items, top in (("sweep_triangle_words", R.words("documents"), 6), ("sweep_triangle_docstrands", R.strands("documents", "doc_id"), 8)):
-        want = con.execute(R.by_threshold(R.edit_pairs(items, top), range(1, top + 1))).fetchall()
-        assert sorted(map(tuple, QUERIES[name](spark, str(tmp_path)).collect())) == sorted(want) and want[-1][1] > 0
-    for d in (2, 3):
-        want = con.execute(R.edit_pairs(R.strands("documents", "doc_id"), d)).fetchall()
-        assert sorted(map(tuple, QUERIES[f"window_edit_docstrands_d{d}"](spark, str(tmp_path)).collect())) == sorted(want)
+    small = str(tmp_path)
+    for items, sql, top in ((W.words(spark, small), R.words("documents"), 6), (W.strands(spark, small), R.strands("documents", "doc_id"), 8)):
+        want = con.execute(R.by_threshold(R.edit_pairs(sql, top), range(1, top + 1))).fetchall()
+        assert sorted(map(tuple, costs.pairs_by_threshold(triangle.triangle_join(items, JoinSpec("edit", d=top)), range(1, top + 1)).collect())) == sorted(want) and want[-1][1] > 0
+    want = con.execute(R.edit_pairs(R.strands("documents", "doc_id"), 2)).fetchall()
+    assert sorted(map(tuple, QUERIES["window_edit_docstrands_d2"](spark, small).collect())) == sorted(want)
