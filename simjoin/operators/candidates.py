@@ -80,13 +80,14 @@ def _turned(met: DataFrame, *columns: str) -> DataFrame:
     return met.select(F.least("id_1", "id_2").alias("id_a"), F.greatest("id_1", "id_2").alias("id_b"), *sides)
 
 
-def piece_join(df: DataFrame, spec: JoinSpec, splitter: Splitter, dedup: str = "first_key", payload: str = "copy", hot_limit: int | None = HOT_LIMIT, strategy: str | None = None, verify: bool = True) -> DataFrame:
+def piece_join(df: DataFrame, spec: JoinSpec, splitter: Splitter, dedup: str = "verify_first", payload: str = "copy", hot_limit: int | None = HOT_LIMIT, strategy: str | None = None, verify: bool = True) -> DataFrame:
     """Pairs of items (id, item) that share a piece and are within the threshold, each once.
 
-    dedup "verify_first": verify wherever a pair meets, then make the results distinct. "pairs_first": distinct pairs, then
-    verify; all met pairs are shuffled. "first_key": a pair that is within the threshold counts only under the least key that
-    both have, found from the two items, so neither pairs nor lists of keys are shuffled. payload "copy": the item travels with
-    each key; "id": ids and sizes travel, and items are joined to distinct pairs. ``verify=False`` returns the distinct
+    dedup "verify_first": verify wherever a pair meets, then make the results distinct, so only pairs within the threshold are
+    shuffled. "pairs_first": distinct pairs, then verify; all met pairs are shuffled, which pays where a comparison costs more
+    than a pair of ids. "first_key": a pair counts only under the least key that both have, found from the two items, so nothing
+    is shuffled after the join; its functions of arrays have no compiled form and run for all that meets. payload "copy": the item
+    travels with each key; "id": ids and sizes travel, and items are joined to distinct pairs. ``verify=False`` returns the distinct
     candidates. Equal items are a pair like others; null ids and items and empty sets match nothing; rows that repeat an id are
     one item as far as pairs go; an empty table gives no pairs; other columns are not looked at.
     """
@@ -97,7 +98,7 @@ def piece_join(df: DataFrame, spec: JoinSpec, splitter: Splitter, dedup: str = "
         pairs = _turned(met).dropDuplicates(["id_a", "id_b"])
         return spec.result(with_items(pairs, items, items).filter(spec.matches("item_a", "item_b"))) if verify else pairs
     met = met_pairs(keyed_items(items, spec, splitter), spec, hot_limit, strategy).filter(spec.matches("item_1", "item_2"))
-    if dedup == "first_key":  # after the comparison: few pairs are left
+    if dedup == "first_key":
         met = met.filter(under_first_key(splitter, "item_1", "item_2"))
     found = spec.result(_turned(met, "item"))
     return found if dedup == "first_key" else found.dropDuplicates(["id_a", "id_b"])
@@ -116,7 +117,7 @@ def with_items(pairs: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame
 
 
 def piece_join_two(left: DataFrame, right: DataFrame, spec: JoinSpec, splitter: Splitter, strategy: str | None = None, hot_limit: int = HOT_LIMIT) -> DataFrame:
-    """Pairs of an item of ``left`` and one of ``right`` that share a piece, verified under the least key that both have.
+    """Pairs of an item of ``left`` and one of ``right`` that share a piece, verified where they meet, each once.
 
     The items under a key with more than ``hot_limit`` of a side are dealt into a grid of cells of that size. Nulls, ties and
     empty tables are as in ``piece_join``.
@@ -130,7 +131,8 @@ def piece_join_two(left: DataFrame, right: DataFrame, spec: JoinSpec, splitter:
     n = task_count(a)
     first, second = (df.repartition(n, "key", "a", "b") for df in (first, second))
     met = first.join(second.hint(strategy) if strategy else second, ["key", "a", "b"])
-    return spec.result(met.filter(spec.size_filter("size_a", "size_b") & spec.matches("item_a", "item_b")).filter(under_first_key(splitter, "item_a", "item_b")))
+    near = met.filter(spec.size_filter("size_a", "size_b") & spec.matches("item_a", "item_b"))
+    return spec.result(near).dropDuplicates(["id_a", "id_b"])
 
 
 def window_split_join(df: DataFrame, d: int, sizes: str = "formula", distinct: bool = True, measure: str = "edit", **how) -> DataFrame:

@@ -80,7 +80,7 @@ add("window_edit_docstrands_d2")(lambda s, p: candidates.window_split_join(W.str
 
 # variants of the same join
 _D2 = R.edit_pairs(ITEM_SQL["benchwords"], 2)
-for _n, _how in {"verify_first": {"dedup": "verify_first"}, "pairs_first": {"dedup": "pairs_first"}, "id_payload": {"payload": "id"}, "hot_split": {"hot_limit": 40}, "merge": {"strategy": "merge"}, "repeated_windows": {"distinct": False}}.items():
+for _n, _how in {"first_key": {"dedup": "first_key"}, "pairs_first": {"dedup": "pairs_first"}, "id_payload": {"payload": "id"}, "hot_split": {"hot_limit": 40}, "merge": {"strategy": "merge"}, "repeated_windows": {"distinct": False}}.items():
     add(f"window_variant_{_n}", _D2)(lambda s, p, how=_how: candidates.window_split_join(ITEMS["benchwords"](s, p), 2, **how))
 add("window_variant_length_bands", _D2)(lambda s, p: candidates.length_banded_window_join(ITEMS["benchwords"](s, p), 2))
 add("triangle_variant_cogroup", _D2)(lambda s, p: triangle.triangle_join(ITEMS["benchwords"](s, p), edit(2), 3, physical="cogroup"))
