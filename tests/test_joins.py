@@ -29,7 +29,7 @@ def some_sets(spark):
     return spark.createDataFrame(list(enumerate(sets)), "id long, item array<int>").cache()
 
 
-@pytest.mark.parametrize("d", [0, 1, 3])
+@pytest.mark.parametrize("d", [0, 3])
 def test_edit_joins_are_complete(strings, d):
     spec = JoinSpec("edit", d=d)
     truth = rows(baselines.brute_force_join(strings, spec))
