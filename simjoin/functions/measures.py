@@ -43,6 +43,22 @@ def common_subsequence(a: ColumnOrName, b: ColumnOrName) -> Column:
     return F.when((F.length(col(a)) == 0) | (F.length(col(b)) == 0), F.when(col(a).isNotNull() & col(b).isNotNull(), F.lit(0))).otherwise(filled)
 
 
+def letter_outline(item: ColumnOrName) -> Column:
+    """A 64-bit word that holds how often letters occur: letters fall into eight classes by code point, and a class has as many of its
+    eight bits set as it has letters, eight at most. An insertion or deletion changes one bit at most, a substitution two, so strings whose
+    outlines differ in more than 2 * d bits are more than d edits apart."""
+
+    def packed(classes: Column) -> Column:
+        word = F.lit(0).cast("long")
+        for c in range(8):
+            held = F.least(F.size(classes) - F.size(F.array_remove(classes, c)), F.lit(8))
+            word = word.bitwiseOR(F.call_function("shiftleft", F.call_function("shiftleft", F.lit(1).cast("long"), held) - 1, F.lit(8 * c)))
+        return word
+
+    letters = F.filter(F.split(col(item), ""), lambda x: x != "")
+    return F.when(col(item).isNotNull(), F.element_at(F.transform(F.array(F.transform(letters, lambda x: F.ascii(x) % 8)), packed), 1))
+
+
 def indel_distance_text(a: ColumnOrName, b: ColumnOrName) -> Column:
     """Insertions and deletions between strings, without substitutions."""
     return (F.length(col(a)) + F.length(col(b)) - 2 * common_subsequence(a, b)).cast("long")

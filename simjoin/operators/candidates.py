@@ -22,10 +22,12 @@ HOT_LIMIT = 2000
 MOST_BROADCAST = 200_000
 
 
-def keyed_items(df: DataFrame, spec: JoinSpec, splitter: Splitter, item: bool = True) -> DataFrame:
-    """(key, id, size[, item]): a row for each distinct piece of each item."""
+def keyed_items(df: DataFrame, spec: JoinSpec, splitter: Splitter, item: bool = True, outline: bool = False) -> DataFrame:
+    """(key, id, size[, item][, outline]): a row for each distinct piece of each item."""
+    outline = outline and spec.outlined
     cut = validate_items(df, spec).withColumn("keys", P.piece_keys(splitter("item")))
-    return cut.select(F.explode("keys").alias("key"), "id", spec.size("item").alias("size"), *(["item"] if item else []))
+    cut = spec.with_outline(cut) if outline else cut
+    return cut.select(F.explode("keys").alias("key"), "id", spec.size("item").alias("size"), *(["item"] if item else []), *(["outline"] if outline else []))
 
 
 def hot_keys(sizes: DataFrame, limit: int, **groups: str) -> DataFrame:
@@ -70,7 +72,10 @@ def met_pairs(keyed: DataFrame, spec: JoinSpec, hot_limit: int | None = HOT_LIMI
     once = (F.col("first.i") < F.col("first.j")) | (F.col("id_1") < F.col("id_2"))
     a, b = first.alias("first"), second.alias("second")
     on = (F.col("first.key") == F.col("second.key")) & (F.col("first.i") == F.col("second.i")) & (F.col("first.j") == F.col("second.j"))
-    met = a.join(b, on & once & (F.col("id_1") != F.col("id_2")) & spec.size_filter("size_1", "size_2"))
+    fits = spec.size_filter("size_1", "size_2")
+    if "outline" in keyed.columns:
+        fits &= spec.outline_filter("outline_1", "outline_2")
+    met = a.join(b, on & once & (F.col("id_1") != F.col("id_2")) & fits)
     return met.select(F.col("first.key").alias("key"), *[c for c in (*first.columns, *second.columns) if c not in ("key", "i", "j")])
 
 
@@ -94,10 +99,10 @@ def piece_join(df: DataFrame, spec: JoinSpec, splitter: Splitter, dedup: str = "
     items = validate_items(df, spec)
     if not verify or payload == "id" or dedup == "pairs_first":
         items = written(items, "items") if verify else items
-        met = met_pairs(keyed_items(items, spec, splitter, item=False), spec, hot_limit, strategy)
+        met = met_pairs(keyed_items(items, spec, splitter, item=False, outline=verify), spec, hot_limit, strategy)
         pairs = _turned(met).dropDuplicates(["id_a", "id_b"])
         return spec.result(with_items(pairs, items, items).filter(spec.matches("item_a", "item_b"))) if verify else pairs
-    met = met_pairs(keyed_items(items, spec, splitter), spec, hot_limit, strategy).filter(spec.matches("item_1", "item_2"))
+    met = met_pairs(keyed_items(items, spec, splitter, outline=True), spec, hot_limit, strategy).filter(spec.matches("item_1", "item_2"))
     if dedup == "first_key":
         met = met.filter(under_first_key(splitter, "item_1", "item_2"))
     found = spec.result(_turned(met, "item"))
@@ -122,7 +127,8 @@ def piece_join_two(left: DataFrame, right: DataFrame, spec: JoinSpec, splitter:
     The items under a key with more than ``hot_limit`` of a side are dealt into a grid of cells of that size. Nulls, ties and
     empty tables are as in ``piece_join``.
     """
-    a, b = (written(keyed_items(df, spec, splitter), "keyed-items").select("key", *[F.col(c).alias(f"{c}_{n}") for c in ("id", "size", "item")]) for df, n in ((left, "a"), (right, "b")))
+    columns = ("id", "size", "item", *(["outline"] if spec.outlined else []))
+    a, b = (written(keyed_items(df, spec, splitter, outline=True), "keyed-items").select("key", *[F.col(c).alias(f"{c}_{n}") for c in columns]) for df, n in ((left, "a"), (right, "b")))
     sizes = a.groupBy("key").agg(F.count("*").alias("left")).join(b.groupBy("key").agg(F.count("*").alias("right")), "key")
     hot = hot_keys(sizes, hot_limit, n_a="left", n_b="right")
     own = lambda n: F.pmod(F.xxhash64(f"id_{n}"), F.coalesce(f"n_{n}", F.lit(1))).cast("int").alias(n)
@@ -131,7 +137,7 @@ def piece_join_two(left: DataFrame, right: DataFrame, spec: JoinSpec, splitter:
     n = task_count(a)
     first, second = (df.repartition(n, "key", "a", "b") for df in (first, second))
     met = first.join(second.hint(strategy) if strategy else second, ["key", "a", "b"])
-    near = met.filter(spec.size_filter("size_a", "size_b") & spec.matches("item_a", "item_b"))
+    near = met.filter(spec.size_filter("size_a", "size_b") & spec.outline_filter("outline_a", "outline_b") & spec.matches("item_a", "item_b"))
     return spec.result(near).dropDuplicates(["id_a", "id_b"])
 
 

@@ -53,6 +53,21 @@ class JoinSpec:
             return M.jaccard_at_least(M.set_overlap(a, b), F.size(a).cast("long"), F.size(b).cast("long"), self.num, self.den)
         return self.distance(a, b) <= self.d
 
+    @property
+    def outlined(self) -> bool:
+        """Are items compared by their outlines first?"""
+        return self.measure in ("edit", "indel", "substitution")
+
+    def with_outline(self, df: DataFrame) -> DataFrame:
+        """``df`` with the ``outline`` of each item, where the measure has one."""
+        return df.withColumn("outline", M.letter_outline("item")) if self.outlined else df
+
+    def outline_filter(self, a: str, b: str) -> Column:
+        """What the outlines of two items must satisfy: an insertion or deletion moves one count by one, a substitution two."""
+        if not self.outlined:
+            return F.lit(True)
+        return F.bit_count(F.col(a).bitwiseXOR(F.col(b))) <= (self.d if self.measure == "indel" else 2 * self.d)
+
     def distance(self, a: str, b: str) -> Column:
         if self.measure == "edit":
             return M.edit_within(a, b, self.d).cast("long")

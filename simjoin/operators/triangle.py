@@ -2,7 +2,8 @@
 
 Items fall into k groups by a hash. Cell (i, j), i <= j < k, compares group i with group j; a group takes part in k cells, so
 every item is copied k times and every pair meets in exactly one cell. The join is an equi-join on the cell, so Spark never
-falls back to a nested loop; ``repartitionById`` gives each cell a task of its own.
+falls back to a nested loop; ``repartitionById`` gives each cell a task of its own. Strings are compared where their outlines
+(counts of letters in one word) leave an answer possible.
 """
 
 from __future__ import annotations
@@ -81,16 +82,17 @@ def triangle_join(df: DataFrame, spec: JoinSpec, k: int | None = None, rule: str
     are one item as far as pairs go, and pairs of an id with itself are none; an empty table gives no pairs; other columns are
     not looked at.
     """
-    items = written(validate_items(df, spec), "items")
+    items = written(spec.with_outline(validate_items(df, spec)), "items")
     k = k or fitting_k(items)
     cells = k * (k + 1) // 2
     if physical == "cogroup":
         return _cogroup(route_items(items, k, rule), spec)
     keyed = items.withColumn("h", group_of("id", k, rule))
-    first = keyed.withColumn("j", F.explode(F.sequence("h", F.lit(k - 1)))).select(cell_id(F.col("h"), F.col("j"), k).alias("cell"), (F.col("h") < F.col("j")).alias("apart"), F.col("id").alias("id_1"), F.col("item").alias("item_1"), spec.size("item").alias("size_1"))
-    second = keyed.withColumn("i", F.explode(F.sequence(F.lit(0), "h"))).select(cell_id(F.col("i"), F.col("h"), k).alias("cell"), F.col("id").alias("id_2"), F.col("item").alias("item_2"), spec.size("item").alias("size_2"))
+    outline = lambda n: [F.col("outline").alias(f"outline_{n}")] if spec.outlined else []
+    first = keyed.withColumn("j", F.explode(F.sequence("h", F.lit(k - 1)))).select(cell_id(F.col("h"), F.col("j"), k).alias("cell"), (F.col("h") < F.col("j")).alias("apart"), F.col("id").alias("id_1"), F.col("item").alias("item_1"), spec.size("item").alias("size_1"), *outline(1))
+    second = keyed.withColumn("i", F.explode(F.sequence(F.lit(0), "h"))).select(cell_id(F.col("i"), F.col("h"), k).alias("cell"), F.col("id").alias("id_2"), F.col("item").alias("item_2"), spec.size("item").alias("size_2"), *outline(2))
     first, second = first.repartitionById(cells, "cell"), second.repartitionById(cells, "cell").hint(strategy)
-    met = first.join(second, (first["cell"] == second["cell"]) & (F.col("apart") | (F.col("id_1") < F.col("id_2"))) & spec.size_filter("size_1", "size_2") & spec.matches("item_1", "item_2"))
+    met = first.join(second, (first["cell"] == second["cell"]) & (F.col("apart") | (F.col("id_1") < F.col("id_2"))) & spec.size_filter("size_1", "size_2") & spec.outline_filter("outline_1", "outline_2") & spec.matches("item_1", "item_2"))
     return spec.result(_oriented(met))
 
 
@@ -241,9 +243,10 @@ def _cogroup(routed: DataFrame, spec: JoinSpec) -> DataFrame:
 def grid_join(left: DataFrame, right: DataFrame, spec: JoinSpec, k1: int | None = None, k2: int | None = None, rule: str = "md5", strategy: str = "shuffle_hash") -> DataFrame:
     """Pairs of an item of ``left`` and one of ``right`` on a grid of k1 x k2 cells: k2 copies of the left, k1 of the right. Without
     them either side is measured (``fitting_k``). Nulls, ties and empty tables are as in ``triangle_join``."""
-    left, right = (written(validate_items(df, spec), "items") for df in (left, right))
+    left, right = (written(spec.with_outline(validate_items(df, spec)), "items") for df in (left, right))
+    outline = lambda n: [F.col("outline").alias(f"outline_{n}")] if spec.outlined else []
     k1, k2 = k1 or fitting_k(left), k2 or fitting_k(right)
-    first = validate_items(left, spec).withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(k2 - 1)))).select((group_of("id", k1, rule) * k2 + F.col("g")).alias("cell"), F.col("id").alias("id_a"), F.col("item").alias("item_a"), spec.size("item").alias("size_1"))
-    second = validate_items(right, spec).withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(k1 - 1)))).select((F.col("g") * k2 + group_of("id", k2, rule)).alias("cell"), F.col("id").alias("id_b"), F.col("item").alias("item_b"), spec.size("item").alias("size_2"))
+    first = left.withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(k2 - 1)))).select((group_of("id", k1, rule) * k2 + F.col("g")).alias("cell"), F.col("id").alias("id_a"), F.col("item").alias("item_a"), spec.size("item").alias("size_1"), *outline(1))
+    second = right.withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(k1 - 1)))).select((F.col("g") * k2 + group_of("id", k2, rule)).alias("cell"), F.col("id").alias("id_b"), F.col("item").alias("item_b"), spec.size("item").alias("size_2"), *outline(2))
     first, second = first.repartitionById(k1 * k2, "cell"), second.repartitionById(k1 * k2, "cell").hint(strategy)
-    return spec.result(first.join(second, (first["cell"] == second["cell"]) & spec.size_filter("size_1", "size_2") & spec.matches("item_a", "item_b")))
+    return spec.result(first.join(second, (first["cell"] == second["cell"]) & spec.size_filter("size_1", "size_2") & spec.outline_filter("outline_1", "outline_2") & spec.matches("item_a", "item_b")))

@@ -1,5 +1,7 @@
 """Worked examples and closed forms."""
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -87,3 +89,15 @@ def test_grid():
     assert [len(grid_cells(k)) for k in range(1, 7)] == [1, 3, 6, 10, 15, 21]
     assert choose_k(0, 10, 1000) == 1 and choose_k(10**6, 100, 10**7, 132) == 20 and choose_k(10, 1, 10**6, 132) == 15
     assert len(P.ball_masks(64, 1)) == 65 and len(P.ball_masks(64, 2)) == 2081
+
+
+def test_outlines_never_differ_by_more_than_edits_can_make(spark):
+    r = random.Random(11)
+    texts = ["", "a", "aaaaaaaaaaaa", "\U0001f600a", "\U0001f600", "é", "z" * 300] + ["".join(r.choices("abcxyzé\U0001f600 ", k=r.randrange(12))) for _ in range(60)]
+    df = spark.createDataFrame(list(enumerate(texts)), "id long, item string").withColumn("o", M.letter_outline("item"))
+    bits = F.bit_count(F.col("a.o").bitwiseXOR(F.col("b.o")))
+    pairs = df.alias("a").crossJoin(df.alias("b")).select(bits.alias("bits"), M.edit_distance("a.item", "b.item").alias("edit"), M.indel_distance_text("a.item", "b.item").alias("indel"))
+    assert pairs.filter("bits > 2 * edit OR bits > indel OR bits IS NULL").count() == 0
+    assert pairs.filter("bits > 2").count() > 0
+    assert [x.o & (2**64 - 1) for x in df.filter("id < 3").orderBy("id").collect()] == [0, 0x0100, 0xFF00]
+    assert spark.createDataFrame([(None,)], "item string").select(M.letter_outline("item").alias("o")).first().o is None
