@@ -1,7 +1,25 @@
 """What keeps queries whole on larger tables, held against brute force on small ones."""
 
+from simjoin.operators import candidates
+
+
+def rows(df):
+    return sorted(map(tuple, df.collect()))
+
+
 def test_windows_of_a_stream_stay_out_of_the_driver(spark, sf):
     from simjoin.queries.operators import QUERIES
 
     for kind in ("tumbling", "sliding", "session"):
         assert QUERIES[f"op_stream_{kind}"](spark, sf).inputFiles()  # a table in memory has no files
+
+
+def test_only_a_small_table_is_broadcast(spark, sf, monkeypatch):
+    from simjoin.queries.operators import QUERIES
+
+    plan = lambda: QUERIES["op_join_broadcast"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    few, want = plan(), rows(QUERIES["op_join_broadcast"](spark, sf))
+    monkeypatch.setattr(candidates, "MOST_BROADCAST", 10)
+    many = QUERIES["op_join_broadcast"](spark, sf)
+    assert "BroadcastHashJoin" in few and "BroadcastHashJoin" not in many._jdf.queryExecution().executedPlan().toString()
+    assert rows(many) == want
