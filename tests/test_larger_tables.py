@@ -1,6 +1,11 @@
 """What keeps queries whole on larger tables, held against brute force on small ones."""
 
-from simjoin.operators import candidates
+import random
+
+import pytest
+
+from simjoin.operators import baselines, candidates, triangle
+from simjoin.operators.spec import JoinSpec
 
 
 def rows(df):
@@ -23,3 +28,20 @@ def test_only_a_small_table_is_broadcast(spark, sf, monkeypatch):
     many = QUERIES["op_join_broadcast"](spark, sf)
     assert "BroadcastHashJoin" in few and "BroadcastHashJoin" not in many._jdf.queryExecution().executedPlan().toString()
     assert rows(many) == want
+
+
+def test_sets_in_words_are_compared_exactly(spark):
+    """Sets whose elements lie within 128 of each other, also where their bits wrap; a wider one among them takes the other way."""
+    r, least = random.Random(1), 100
+    some = [(i, sorted(r.sample(range(least, least + 128), r.randrange(1, 40)))) for i in range(40)]
+    some += [(100 + i, sorted({*s[: len(s) - i % 3], least + i % 128})) for i, s in some]
+    for data, held in ((some, True), ([*some, (999, [least, least + 500])], False)):
+        items = spark.createDataFrame(data, "id long, item array<int>")
+        for num, den in ((1, 4), (4, 5)) if held else ((1, 2),):
+            spec = JoinSpec("jaccard", num=num, den=den)
+            truth = rows(baselines.brute_force_join(items, spec))
+            assert spec.held_in_words(items) == held and truth
+            for found in (triangle.triangle_join(items, spec, 3), candidates.universe_block_join(items, num, den, 1, dedup="pairs_first", hot_limit=9), candidates.prefix_join(items, num, den)):
+                assert rows(found) == truth
+            plan = triangle.triangle_join(items, spec, 3)._jdf.queryExecution().executedPlan().toString()
+            assert ("array_intersect" in plan) != held
