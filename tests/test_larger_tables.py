@@ -45,3 +45,10 @@ def test_sets_in_words_are_compared_exactly(spark):
                 assert rows(found) == truth
             plan = triangle.triangle_join(items, spec, 3)._jdf.queryExecution().executedPlan().toString()
             assert ("array_intersect" in plan) != held
+
+
+def test_a_sketched_median_between_distant_values_is_near(spark):
+    from simjoin.queries.operators import _percentiles
+
+    loads = spark.createDataFrame([(3, n) for n in (1, 1, 2, 90, 95, 99)] + [(4, 7)], "size int, n long")
+    assert rows(_percentiles(loads)) == [(3, 46.0, 97.0, pytest.approx(98.8), True), (4, 7.0, 7.0, 7.0, True)]
