@@ -52,3 +52,12 @@ def test_a_sketched_median_between_distant_values_is_near(spark):
 
     loads = spark.createDataFrame([(3, n) for n in (1, 1, 2, 90, 95, 99)] + [(4, 7)], "size int, n long")
     assert rows(_percentiles(loads)) == [(3, 46.0, 97.0, pytest.approx(98.8), True), (4, 7.0, 7.0, 7.0, True)]
+
+
+def test_block_widths_come_from_a_plan_over_the_parts(spark, sf):
+    from simjoin.functions import pieces as P
+    from simjoin.queries.costs import QUERIES
+
+    got = QUERIES["block_width_table"](spark, sf)
+    assert any("part.parquet" in f for f in got.inputFiles())
+    assert rows(got) == sorted((t, u, P.block_width(t, 100, "universe", u), P.block_width(t, 100)) for t in range(50, 100, 5) for u in (spark.read.parquet(f"{sf}/part.parquet").count(), 10677, 26744))
