@@ -61,3 +61,13 @@ def test_block_widths_come_from_a_plan_over_the_parts(spark, sf):
     got = QUERIES["block_width_table"](spark, sf)
     assert any("part.parquet" in f for f in got.inputFiles())
     assert rows(got) == sorted((t, u, P.block_width(t, 100, "universe", u), P.block_width(t, 100)) for t in range(50, 100, 5) for u in (spark.read.parquet(f"{sf}/part.parquet").count(), 10677, 26744))
+
+
+def test_the_prefix_join_moves_no_lists_of_keys(spark, monkeypatch):
+    moved, met = [], candidates.met_pairs
+    monkeypatch.setattr(candidates, "met_pairs", lambda keyed, *a, **b: moved.append(dict(keyed.dtypes)) or met(keyed, *a, **b))
+    r = random.Random(3)
+    some = [sorted(r.sample(range(3000), r.randrange(1, 60))) for _ in range(20)]
+    items = spark.createDataFrame(list(enumerate([*some, *(s[1:] for s in some if len(s) > 5), *some[:4]])), "id long, item array<int>")
+    assert rows(candidates.prefix_join(items, 4, 5)) == rows(baselines.brute_force_join(items, JoinSpec("jaccard", num=4, den=5)))
+    assert moved and "outline" in moved[0] and not any(kind.startswith("array") for kind in moved[0].values())
