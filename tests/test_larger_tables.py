@@ -71,3 +71,18 @@ def test_the_prefix_join_moves_no_lists_of_keys(spark, monkeypatch):
     items = spark.createDataFrame(list(enumerate([*some, *(s[1:] for s in some if len(s) > 5), *some[:4]])), "id long, item array<int>")
     assert rows(candidates.prefix_join(items, 4, 5)) == rows(baselines.brute_force_join(items, JoinSpec("jaccard", num=4, den=5)))
     assert moved and "outline" in moved[0] and not any(kind.startswith("array") for kind in moved[0].values())
+
+
+def test_blocks_of_dense_sets_are_merged(spark, monkeypatch):
+    """Blocks that would meet more pairs than there are: one key, split into cells, gives each pair once."""
+    moved, met = [], candidates.met_pairs
+    monkeypatch.setattr(candidates, "met_pairs", lambda keyed, *a, **b: moved.append(keyed.select("key").distinct().count()) or met(keyed, *a, **b))
+    r = random.Random(4)
+    dense = [(i, sorted(r.sample(range(1, 60), r.randrange(20, 40)))) for i in range(60)]
+    sparse = [(i, sorted(r.sample(range(1, 120), 2))) for i in range(60)]
+    for data, keys in ((dense, 1), (sparse, None)):
+        items = spark.createDataFrame(data, "id long, item array<int>")
+        for num, den in ((1, 1000), (2, 5)):
+            found = candidates.universe_block_join(items, num, den, 1, dedup="pairs_first", hot_limit=9)
+            assert rows(found) == rows(baselines.brute_force_join(items, JoinSpec("jaccard", num=num, den=den)))
+            assert (moved.pop() == 1) == (keys == 1)
