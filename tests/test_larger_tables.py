@@ -86,3 +86,13 @@ def test_blocks_of_dense_sets_are_merged(spark, monkeypatch):
             found = candidates.universe_block_join(items, num, den, 1, dedup="pairs_first", hot_limit=9)
             assert rows(found) == rows(baselines.brute_force_join(items, JoinSpec("jaccard", num=num, den=den)))
             assert (moved.pop() == 1) == (keys == 1)
+
+
+@pytest.mark.parametrize("name", ["relation_budget", "relation_jaccard_edit", "op_array_functions", "block_jaccard_events_tight_t30"])
+def test_pairs_of_users_are_not_shuffled(spark, sf, name):
+    """Nearly every two users are a pair: what is dealt out are their sets, with cells, and never pairs."""
+    import __spark_entry__ as entry
+
+    plan = entry.queries()[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    dealt = [line for line in plan.splitlines() if "Exchange hashpartitioning" in line]
+    assert dealt and not any("id_a" in line or "id_1" in line for line in dealt) and "array_intersect" not in plan
