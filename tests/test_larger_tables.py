@@ -96,3 +96,11 @@ def test_pairs_of_users_are_not_shuffled(spark, sf, name):
     plan = entry.queries()[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
     dealt = [line for line in plan.splitlines() if "Exchange hashpartitioning" in line]
     assert dealt and not any("id_a" in line or "id_1" in line for line in dealt) and "array_intersect" not in plan
+
+
+def test_wide_blocks_of_sets_in_words_need_no_sets(spark):
+    r = random.Random(5)
+    items = spark.createDataFrame([(i, sorted(r.sample(range(1, 26), r.randrange(15, 25)))) for i in range(60)], "id long, item array<int>")
+    found = candidates.universe_block_join(items, 4, 5, 4, dedup="pairs_first", hot_limit=9)
+    truth = rows(baselines.brute_force_join(items, JoinSpec("jaccard", num=4, den=5)))
+    assert rows(found) == truth and "array_intersect" not in found._jdf.queryExecution().executedPlan().toString()
