@@ -3,6 +3,7 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 from simjoin.operators import baselines, candidates, triangle
 from simjoin.operators.spec import JoinSpec
@@ -104,3 +105,31 @@ def test_wide_blocks_of_sets_in_words_need_no_sets(spark):
     found = candidates.universe_block_join(items, 4, 5, 4, dedup="pairs_first", hot_limit=9)
     truth = rows(baselines.brute_force_join(items, JoinSpec("jaccard", num=4, den=5)))
     assert rows(found) == truth and "array_intersect" not in found._jdf.queryExecution().executedPlan().toString()
+
+
+def test_sparse_sets_are_counted_in_their_cells(spark):
+    """Blocks of one element of sparse sets: no pair is shuffled. Sets without a partner, copies and a set of one element are among them."""
+    r = random.Random(6)
+    some = [sorted(r.sample(range(1, 4000), r.randrange(1, 30))) for _ in range(50)]
+    some += [s[: len(s) - i % 4] or s for i, s in enumerate(some[:30])] + some[:5]
+    items = spark.createDataFrame([(900 - i, s) for i, s in enumerate(some)], "id long, item array<bigint>")
+    assert candidates.counting_groups(items) > 1
+    for num, den in ((8, 100), (1, 2), (1, 1)):
+        found = candidates.universe_block_join(items, num, den, 1, dedup="pairs_first")
+        plan = found._jdf.queryExecution().executedPlan().toString()
+        assert rows(found) == rows(baselines.brute_force_join(items, JoinSpec("jaccard", num=num, den=den)))
+        assert "FlatMapGroupsInArrow" in plan and "Exchange hashpartitioning" not in plan
+    far = items.withColumn("item", F.transform("item", lambda x: x + (1 << 33)))
+    assert rows(candidates.universe_block_join(far, 1, 2, 1, dedup="pairs_first")) == rows(candidates.universe_block_join(items, 1, 2, 1, dedup="pairs_first"))
+    twice = items.union(spark.createDataFrame([(900, [5000])], items.schema))
+    assert candidates.counting_groups(twice) is None  # an id with two sets
+
+
+def test_overlaps_do_not_depend_on_stretches():
+    import numpy as np
+
+    sets = [[1, 5, 9], [5], [2, 3], [1, 5, 9, 11], [7]]
+    flat = (np.cumsum([0, *map(len, sets)]), np.array([x for s in sets for x in s]))
+    for most in (1, 3, 100):
+        got = [tuple(map(int, t)) for i, j, m in candidates.overlaps_of_sets(flat, flat, True, most) for t in zip(i, j, m)]
+        assert sorted(got) == [(0, 1, 1), (0, 3, 3), (1, 3, 1)]
