@@ -133,3 +133,36 @@ def test_overlaps_do_not_depend_on_stretches():
     for most in (1, 3, 100):
         got = [tuple(map(int, t)) for i, j, m in candidates.overlaps_of_sets(flat, flat, True, most) for t in zip(i, j, m)]
         assert sorted(got) == [(0, 1, 1), (0, 3, 3), (1, 3, 1)]
+
+
+def test_cells_look_up_segments_of_strings(spark, monkeypatch):
+    """Cells compare few of their pairs of strings letter by letter and lose none, whichever way they take."""
+    from simjoin.operators import strings
+
+    r, compared, real = random.Random(7), [], strings.edits_within
+    monkeypatch.setattr(strings, "edits_within", lambda a, b, d: compared.append(len(a)) or real(a, b, d))
+    some = ["".join(r.choice("ACGTN") for _ in range(32)) for _ in range(1500)]
+    some += [s[:at] + s[at + 1 :] + r.choice("ACGTN") for s in some[:40] for at in (3, 20)]
+    found = {(min(x), max(x)) for i, j, _ in strings.near_pairs(some, None, 2) for x in zip(i.tolist(), j.tolist())}
+    assert all((n, 1500 + 2 * n + k) in found for n in range(40) for k in (0, 1)) and sum(compared) < len(some) ** 2 / 200
+    few = ["", "a", "ab", *("".join(r.choice("abé漢") for _ in range(r.randrange(9))) for _ in range(60))]
+    for d in (0, 1, 2, 5):
+        want = sorted((i, j, e) for i in range(len(few)) for j in range(i + 1, len(few)) if (e := triangle.bounded_edit(few[i], few[j], d)) >= 0)
+        for share, at_a_time in ((0, 1 << 16), (1 << 40, 7), (8, 1 << 16)):  # all pairs only, segments only, either
+            monkeypatch.setattr(strings, "SHARE", 1 << 40 if share == 0 else 0 if share == 1 << 40 else share)
+            monkeypatch.setattr(strings, "PAIRS", at_a_time)
+            assert sorted((min(i, j), max(i, j), e) for a in strings.near_pairs(few, None, d) for i, j, e in zip(*(c.tolist() for c in a))) == want
+
+
+@pytest.mark.parametrize("kind", ["string", "long"])
+def test_the_grid_compares_strings_in_its_cells(spark, kind):
+    r = random.Random(8)
+    some = [None, "", *("".join(r.choice("abc") for _ in range(r.randrange(9))) for _ in range(60))]
+    ids = [n * 7 % 61 if kind == "long" else f"{n * 7 % 61}" for n in range(len(some))]  # an id occurs twice
+    items = spark.createDataFrame(list(zip(ids, some)), f"id {kind}, item string")
+    found = triangle.triangle_join(items, JoinSpec("edit", d=2), 3)
+    assert rows(found) == rows(triangle.triangle_join(items, JoinSpec("edit", d=2), 3, physical="join"))
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "MapInArrow" in plan and "HashJoin" not in plan
+    with pytest.raises(ValueError):
+        triangle.triangle_join(items, JoinSpec("indel", d=2), 3, physical="segments")
