@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
+import ctypes
 import re
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -60,6 +61,27 @@ def text_slices(batch: pa.RecordBatch, column: str, most_bytes: int = 4 << 20) -
         yield start, len(lengths)
 
 
+def release_memory() -> None:
+    """Give the system back what this process has freed; the allocators keep it otherwise."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc's
+    if trim:
+        trim(0)
+
+
+def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """``run`` for a Python worker, which lives on after its task and waits beside others: freed memory goes back before and after."""
+
+    def leanly(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release_memory()  # what earlier tasks of this worker have left
+        try:
+            yield from run(batches)
+        finally:
+            release_memory()
+
+    return leanly
+
+
 def crc_remainder(column: str, modulus: int) -> Column:
     """crc32 of a number's decimal text, modulo ``modulus``; null for null."""
     return F.pmod(F.crc32(F.col(column).cast("string").cast("binary")), F.lit(modulus)).cast("int")

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import FOLD, materialize, table, text_slices
+from .common import FOLD, lean, materialize, table, text_slices
 
 SEPARATOR = 1  # between texts; no word holds it
 LANE = 2048  # bytes that one array element scans
@@ -188,7 +188,7 @@ def find_windows(docs: DataFrame, items: DataFrame, size: int = 10) -> DataFrame
             ranges = [merged(list(zip(r[::2], r[1::2], strict=True))) for r in batch.column("hit_ranges").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(ROW), batch.column("n_words"), pa.array(ranges, pa.list_(pa.int32())), batch.column("hit_items")], names=[ROW, *FOUND])
 
-    return numbered.join(many.mapInArrow(join_ranges, T.StructType([T.StructField(ROW, T.LongType()), *ADDED])), ROW).select(*[f.name for f in fields], *FOUND)
+    return numbered.join(many.mapInArrow(lean(join_ranges), T.StructType([T.StructField(ROW, T.LongType()), *ADDED])), ROW).select(*[f.name for f in fields], *FOUND)
 
 
 FOUND = ("n_words", "hit_ranges", "hit_items")
@@ -209,7 +209,7 @@ def _scanned(docs: DataFrame, search: WindowSearch, names: list[str]) -> DataFra
                     names=[*names, *FOUND],
                 )
 
-    return docs.mapInArrow(scan, T.StructType([*[f for f in docs.schema.fields if f.name in names], *ADDED]))
+    return docs.mapInArrow(lean(scan), T.StructType([*[f for f in docs.schema.fields if f.name in names], *ADDED]))
 
 
 def words_hit(column: str = "hit_ranges") -> F.Column:

@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import crc_remainder, labelled_sample, table, text_slices
+from .common import crc_remainder, labelled_sample, lean, table, text_slices
 
 #: Labelled rows that the model is fitted on, at most.
 TRAIN_ROWS = 20_000
@@ -177,7 +177,7 @@ def train_quality(docs: DataFrame, labels: DataFrame, most_rows: int = TRAIN_ROW
         for batch in batches:
             yield pa.RecordBatch.from_arrays([pa.array(list(_feature_rows(batch)), pa.list_(pa.float64())), batch.column("y")], names=["x", "y"])
 
-    rows = labelled_sample(docs, labels, "quality", 3, 1, most_rows).mapInArrow(run, "x array<double>, y int").collect()
+    rows = labelled_sample(docs, labels, "quality", 3, 1, most_rows).mapInArrow(lean(run), "x array<double>, y int").collect()
     # a fixed order, so that sums do not depend on how rows arrive
     rows = sorted((r.x, r.y) for r in rows)
     return fit_additive(np.array([x for x, _ in rows]).reshape(-1, len(FEATURES)), np.array([y for _, y in rows]))
@@ -196,7 +196,7 @@ def with_quality(docs: DataFrame, model: AdditiveModel, score: str = "score") ->
                 part = batch.slice(i, j - i)
                 yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(shared.value.score(_feature_rows(part)))], names=[*names, score])
 
-    return docs.select(*names).mapInArrow(run, T.StructType([*kept, T.StructField(score, T.DoubleType())]))
+    return docs.select(*names).mapInArrow(lean(run), T.StructType([*kept, T.StructField(score, T.DoubleType())]))
 
 
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

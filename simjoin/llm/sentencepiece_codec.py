@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
-from .common import table, text_slices
+from .common import lean, table, text_slices
 
 SPACE = "▁"
 #: Kinds of piece in the model file (fixed values of the format).
@@ -304,7 +304,7 @@ def encode_texts(docs: DataFrame, model: bytes, column: str = "text", keep: tupl
                     out += [pa.array([hashlib.sha256(x).hexdigest() for x in col]) for col in zip(*both, strict=True)]
                 yield pa.RecordBatch.from_arrays([*(part.column(f.name) for f in kept), *out], names=schema.names)
 
-    return docs.select(*[f.name for f in kept], column).mapInArrow(run, schema) if column not in keep else docs.select(*keep).mapInArrow(run, schema)
+    return docs.select(*[f.name for f in kept], column).mapInArrow(lean(run), schema) if column not in keep else docs.select(*keep).mapInArrow(lean(run), schema)
 
 
 def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:

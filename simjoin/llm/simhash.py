@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..operators.components import connected_components
-from .common import join_by_groups, materialize, table, text_slices
+from .common import join_by_groups, lean, materialize, table, text_slices
 
 BITS = 64
 #: A group of more fingerprints than this is split by further bits into pairs of subtries that join apart.
@@ -73,7 +73,7 @@ def with_fingerprints(docs: DataFrame, width: int = 4, column: str = "text") ->
                 fps = np.array([fingerprint(shingle_hashes(t, width)) for t in part.column(column).to_pylist()], dtype=np.uint64)
                 yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(fps.view(np.int64))], names=[*names, "fp"])
 
-    return docs.select(*names, column).mapInArrow(run, T.StructType([*kept, T.StructField("fp", T.LongType())]))
+    return docs.select(*names, column).mapInArrow(lean(run), T.StructType([*kept, T.StructField("fp", T.LongType())]))
 
 
 def block_bounds(distance: int, bits: int = BITS) -> list[tuple[int, int]]:
@@ -241,7 +241,7 @@ def fingerprint_links(fps: DataFrame, distance: int = 4, bits: int = BITS, fores
             if len(i):
                 yield _pairs(left.one[i], other.one[j])
 
-    return cells.repartition(*group, "u", "v").mapInArrow(join, "a long, b long, large boolean" if members else "a long, b long")
+    return cells.repartition(*group, "u", "v").mapInArrow(lean(join), "a long, b long, large boolean" if members else "a long, b long")
 
 
 def _member_pairs(left: _Side, right: _Side | None, found: Iterator[tuple[np.ndarray, np.ndarray]], most: int, star: bool) -> Iterator[pa.RecordBatch]:
@@ -419,16 +419,16 @@ def _class_nodes(docs: DataFrame, width: int, least: float) -> tuple[DataFrame,
                 yield pa.RecordBatch.from_arrays([pa.array(np.tile(np.arange(sections, dtype=np.int32), len(own))), pa.array(np.array(own, np.int64).reshape(-1)), pa.array(np.repeat(ids, sections))], names=["section", "fp", "id"])
 
     texts = docs.select("doc_id", "text", F.xxhash64("text").alias("h"))
-    marked = materialize(texts.mapInArrow(sketch, "doc_id long, h long, digest long, wide binary"), "wide-fingerprints")
+    marked = materialize(texts.mapInArrow(lean(sketch), "doc_id long, h long, digest long, wide binary"), "wide-fingerprints")
     first_row = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "h")).alias("one")
     nodes = materialize(marked.groupBy("digest").agg(F.first("wide").alias("wide"), first_row, F.count("*").alias("rows")), "shingle-nodes")
-    pairs = fingerprint_links(nodes.mapInArrow(cut, "section int, fp long, id long"), 1, bits, forest=False, members=MOST_PAIRED)
+    pairs = fingerprint_links(nodes.mapInArrow(lean(cut), "section int, fp long, id long"), 1, bits, forest=False, members=MOST_PAIRED)
     pairs = pairs.groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.max("large").alias("large"))
     # four standard deviations above the bits that texts of least similarity differ in
     most = int(64 * words * (1 - agreement(least)) + 4 * np.sqrt(64 * words) / 2)
     differ = _bits_apart(words)
     near = pairs.join(nodes.select(F.col("digest").alias("a"), F.col("wide").alias("wa")), "a").join(nodes.select(F.col("digest").alias("b"), F.col("wide").alias("wb")), "b")
-    met = materialize(near.mapInArrow(differ(most), "a long, b long, large boolean, near boolean"), "near-pairs")
+    met = materialize(near.mapInArrow(lean(differ(most)), "a long, b long, large boolean, near boolean"), "near-pairs")
     near, large = met.filter("near").select("a", "b"), met.filter("large").select("a", "b")
     ends = met.select(F.col("a").alias("digest")).union(met.select("b")).distinct()
     # one document of each set that is in a pair, whole
@@ -442,7 +442,7 @@ def _class_nodes(docs: DataFrame, width: int, least: float) -> tuple[DataFrame,
                 yield pa.RecordBatch.from_arrays([part.column("digest"), pa.array(sets, pa.list_(pa.int64()))], names=["digest", "shingles"])
 
     same = (texts["doc_id"].eqNullSafe(chosen["doc_id"])) & (texts["h"].eqNullSafe(chosen["h"]))
-    sets = materialize(texts.join(chosen, same).select("digest", "text").mapInArrow(shingle, "digest long, shingles array<long>"), "shingle-sets").dropDuplicates(["digest"])
+    sets = materialize(texts.join(chosen, same).select("digest", "text").mapInArrow(lean(shingle), "digest long, shingles array<long>"), "shingle-sets").dropDuplicates(["digest"])
     both = near.join(sets.select(F.col("digest").alias("a"), F.col("shingles").alias("sa")), "a").join(sets.select(F.col("digest").alias("b"), F.col("shingles").alias("sb")), "b")
     shared = F.size(F.array_intersect("sa", "sb"))
     alike = both.filter(shared >= least * (F.size("sa") + F.size("sb") - shared)).select("a", "b")

@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import FOLD, crc_remainder, labelled_sample, materialize, table, text_slices
+from .common import FOLD, crc_remainder, labelled_sample, lean, materialize, table, text_slices
 
 #: Labelled rows that the model is fitted on, at most.
 TRAIN_ROWS = 20_000
@@ -107,7 +107,7 @@ def choose_features(sample: DataFrame) -> list[bytes]:
 
     totals = sample.agg(F.count_if(F.col("y") == 0).alias("t0"), F.count_if(F.col("y") == 1).alias("t1")).first()
     t0, t1 = float(totals.t0 or 0), float(totals.t1 or 0)
-    counts = sample.mapInArrow(count, "key binary, n0 long, n1 long").groupBy("key").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"))
+    counts = sample.mapInArrow(lean(count), "key binary, n0 long, n1 long").groupBy("key").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"))
     apart = F.greatest(F.lit(0.0), F.abs(F.col("n1") * t0 - F.col("n0") * t1) - (t0 + t1) / 2)
     chi = (t0 + t1) / max(t0 * t1, 1.0) * apart**2 / ((F.col("n0") + F.col("n1")) * F.greatest(F.lit(1.0), t0 + t1 - F.col("n0") - F.col("n1")))
     best = counts.filter(chi >= LEAST_CHI).orderBy(chi.desc(), "key").collect()
@@ -127,7 +127,7 @@ def training_rows(sample: DataFrame, keys: list[bytes]) -> list[tuple[list[int],
                 swaps.append(list(sentence_swaps(model, text)))
             yield pa.RecordBatch.from_arrays([pa.array(own, pa.list_(pa.int32())), batch.column("y"), pa.array(swaps, pa.list_(pa.list_(pa.int32())))], names=["x", "y", "swaps"])
 
-    rows = sample.mapInArrow(run, "x array<int>, y int, swaps array<array<int>>").collect()
+    rows = sample.mapInArrow(lean(run), "x array<int>, y int, swaps array<array<int>>").collect()
     return sorted((r.x, r.y, r.swaps) for r in rows)
 
 
@@ -197,7 +197,7 @@ def with_toxicity(docs: DataFrame, model: ToxicityModel, score: str = "score") -
                 scores = [shared.value.score(t) for t in part.column("text").to_pylist()]
                 yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(scores, pa.float64())], names=[*names, score])
 
-    return docs.select(*names).mapInArrow(run, T.StructType([*kept, T.StructField(score, T.DoubleType())]))
+    return docs.select(*names).mapInArrow(lean(run), T.StructType([*kept, T.StructField(score, T.DoubleType())]))
 
 
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

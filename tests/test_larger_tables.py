@@ -166,3 +166,33 @@ def test_the_grid_compares_strings_in_its_cells(spark, kind):
     assert "MapInArrow" in plan and "HashJoin" not in plan
     with pytest.raises(ValueError):
         triangle.triangle_join(items, JoinSpec("indel", d=2), 3, physical="segments")
+
+
+def test_workers_give_freed_memory_back():
+    """What lies freed below a block in use goes back before and after a task, and a task gives the rows that it gave."""
+    import ctypes
+    import re
+    from pathlib import Path
+
+    from simjoin.llm.common import lean
+
+    if not hasattr(ctypes.CDLL(None), "malloc_trim"):
+        pytest.skip("not glibc")
+    held = lambda: sum(map(int, re.findall(r"\nPss_Anon:\s+(\d+)", Path("/proc/self/smaps_rollup").read_text()))) / 1024
+    blocks = lambda: [b"x" * 100_000 for _ in range(2000)]
+
+    def run(batches):
+        some = blocks()
+        yield from batches
+        left.append(some[-1])
+        del some
+        seen.append(held())
+
+    left, seen = [], []
+    assert list(lean(run)(iter([1, 2]))) == [1, 2]
+    assert held() < seen[0] - 100
+    some = blocks()
+    left.append(some[-1])
+    del some
+    before = held()
+    assert next(lean(lambda _: iter([held()]))(iter([]))) < before - 100
