@@ -89,6 +89,25 @@ def test_blocks_of_dense_sets_are_merged(spark, monkeypatch):
             assert (moved.pop() == 1) == (keys == 1)
 
 
+def test_copies_of_dense_sets_meet_as_one(spark, monkeypatch):
+    """Sets that many ids have: what meets are the sets, and each pair of ids comes out once, also within a set and across its parts."""
+    moved, met = [], candidates.met_pairs
+    monkeypatch.setattr(candidates, "met_pairs", lambda keyed, *a, **b: moved.append(keyed.count()) or met(keyed, *a, **b))
+    r = random.Random(9)
+    sets = [sorted(r.sample(range(1, 60), r.randrange(20, 40))) for _ in range(12)]
+    data = [(n * 37 % 101, sets[n % 12 if n < 60 else 0]) for n in range(101)]  # one set has 46 ids
+    items = spark.createDataFrame(data, "id long, item array<int>")
+    for copies, num, den in ((256, 1, 1000), (256, 2, 5), (7, 2, 5), (7, 1, 3)):
+        monkeypatch.setattr(candidates, "COPIES", copies)
+        found = candidates.universe_block_join(items, num, den, 1, dedup="pairs_first", hot_limit=9)
+        assert rows(found) == rows(baselines.brute_force_join(items, JoinSpec("jaccard", num=num, den=den)))
+        assert moved.pop() <= (12 if copies == 256 else 19)
+    some = items.unionByName(items.limit(30)).unionByName(spark.createDataFrame([(5, sets[3]), (5, sets[4]), (0, sets[0])], items.schema))  # rows repeat, and ids with other sets
+    several = rows(candidates.universe_block_join(some, 2, 5, 1, dedup="pairs_first", hot_limit=9))
+    monkeypatch.setattr(candidates, "COPIES", 1)
+    assert several == rows(candidates.universe_block_join(some, 2, 5, 1, dedup="pairs_first", hot_limit=9)) and moved[-1] > 101
+
+
 @pytest.mark.parametrize("name", ["relation_budget", "relation_jaccard_edit", "op_array_functions", "block_jaccard_events_tight_t30"])
 def test_pairs_of_users_are_not_shuffled(spark, sf, name):
     """Nearly every two users are a pair: what is dealt out are their sets, with cells, and never pairs."""
