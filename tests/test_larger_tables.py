@@ -31,6 +31,18 @@ def test_only_a_small_table_is_broadcast(spark, sf, monkeypatch):
     assert rows(many) == want
 
 
+def test_a_large_table_is_broadcast_in_parts(spark, sf, monkeypatch):
+    from simjoin.queries import operators
+
+    want, seen, real = rows(operators.QUERIES["op_join_sort_merge"](spark, sf)), [], operators._broadcast_parts
+    monkeypatch.setattr(operators, "_broadcast_parts", lambda *a: seen.extend(real(*a)) or seen)
+    monkeypatch.setattr(candidates, "MOST_BROADCAST", 10)
+    monkeypatch.setattr(operators, "ORDERS_AT_ONCE", 600)
+    assert rows(operators.QUERIES["op_join_broadcast"](spark, sf)) == want
+    plans = [part._jdf.queryExecution().executedPlan().toString() for part in seen]
+    assert len(plans) > 1 and all("BroadcastHashJoin" in plan and "hashpartitioning" not in plan for plan in plans)
+
+
 def test_sets_in_words_are_compared_exactly(spark):
     """Sets whose elements lie within 128 of each other, also where their bits wrap; a wider one among them takes the other way."""
     r, least = random.Random(1), 100
