@@ -227,3 +227,53 @@ def test_workers_give_freed_memory_back():
     del some
     before = held()
     assert next(lean(lambda _: iter([held()]))(iter([]))) < before - 100
+
+
+def _copies(seed: int):
+    """Groups of near copies, some equal, and sets without a partner."""
+    r = random.Random(seed)
+    some = [sorted(r.sample(range(1, 3000), r.randrange(3, 60))) for _ in range(25)]
+    return [(n * 53 % 1009, sorted({*s[n % 3 :], *([n + 1] if n % 5 == 0 else [])})) for n, s in enumerate(s for s in some for _ in range(r.randrange(1, 9)))]
+
+
+@pytest.mark.parametrize("kind", ["int", "bigint"])
+def test_sets_of_candidates_are_not_shuffled(spark, monkeypatch, kind):
+    """Candidates are verified by the sets that their cell reads: no set travels with a pair, and no element is shuffled to be ordered."""
+    from simjoin.operators import lookup
+
+    items = spark.createDataFrame(_copies(10), f"id long, item array<{kind}>")
+    truth = {t: rows(baselines.brute_force_join(items, JoinSpec("jaccard", num=t, den=100))) for t in (50, 80, 100)}
+    assert truth[80] and len(truth[50]) > len(truth[80])
+    for held, asked, hot in ((48 << 20, 1 << 21, 2000), (3000, 40, 3), (9000, 200, None)):
+        monkeypatch.setattr(candidates, "COUNTED_BYTES", held)
+        monkeypatch.setattr(candidates, "MOST_BROADCAST", asked)
+        monkeypatch.setattr(lookup, "ASKED", asked)
+        for t, want in truth.items():
+            found = candidates.prefix_join(items, t, 100, hot_limit=hot)
+            plan = found._jdf.queryExecution().executedPlan().toString()
+            assert rows(found) == want and "MapInArrow" in plan and "array_intersect" not in plan and "SortMergeJoin" not in plan
+    twice = items.union(spark.createDataFrame([(0, [1, 2, 3])], items.schema))  # an id with two sets
+    assert set(rows(candidates.prefix_join(twice, 80, 100))) == set(rows(baselines.brute_force_join(twice, JoinSpec("jaccard", num=80, den=100))))
+
+
+def test_candidates_meet_once_under_like_beginnings(spark, monkeypatch):
+    seen, met = [], candidates.met_pairs
+    monkeypatch.setattr(candidates, "met_pairs", lambda *a, **b: seen.append(met(*a, **b)) or seen[-1])
+    items = spark.createDataFrame([(n, list(range(1, 101))) for n in range(9)], "id long, item array<int>")
+    assert len(rows(candidates.prefix_join(items, 4, 5))) == 36 and sum(m.count() for m in seen) == 36
+
+
+def test_documents_are_sets_without_a_shuffle_of_their_tokens(spark, tmp_path, monkeypatch):
+    from simjoin.sources import workloads as W
+
+    texts = [(1, "The quick, quick fox"), (2, "... fox THE"), (2, "a fox of two texts"), (3, None), (4, "?"), (5, ""), (None, "no id"), (None, "fox")]
+    want = lambda p: rows(W.sets_from_entries(W.doc_entries(spark, p).join(W.vocabulary(W.doc_entries(spark, p)), "token").select("id", "x")).select(F.coalesce("id", F.lit(-1)), F.concat_ws(",", F.col("item").cast("array<string>"))))
+    for name, some in (("all", texts), ("once", [t for t in texts if t[0] in (1, 3, 4, 5)])):
+        spark.createDataFrame(some, "doc_id long, text string").write.parquet(f"{tmp_path}/{name}/documents.parquet")
+        for clash in (False, True):  # a first seed that gives two tokens one hash
+            real = W.token_hash
+            monkeypatch.setattr(W, "token_hash", lambda t, seed: F.length(t).cast("long") if clash and seed == 0 else real(t, seed))
+            found = W.doc_sets(spark, f"{tmp_path}/{name}")
+            monkeypatch.setattr(W, "token_hash", real)
+            assert ("hashpartitioning" in found._jdf.queryExecution().executedPlan().toString()) == (name == "all")
+            assert rows(found.select(F.coalesce("id", F.lit(-1)), F.concat_ws(",", F.col("item").cast("array<string>")))) == want(f"{tmp_path}/{name}")
